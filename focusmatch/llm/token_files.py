@@ -155,13 +155,14 @@ def write_token_files(docs: DataFrame, tokenizer_path: str, folder: str, end_id:
     """Encode every text and write one file per range of ids; returns the manifest.
 
     Ids ascend within a file and from file to file, nulls last; equal ids stay
-    next to each other, ordered by text.  A null text is empty; with ``end_id``
+    next to each other, ordered by a hash of the text.  A null text is empty; with ``end_id``
     every document ends in that id, so even an empty one has a token.
     A task writes under a name of its own, so a repeated task spoils nothing and
     the manifest names the copy that counts.
     """
     fields = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    ordered = fields.repartitionByRange(F.asc_nulls_last("doc_id"), F.asc("text")).sortWithinPartitions(F.asc_nulls_last("doc_id"), F.asc("text"))
+    order = [F.asc_nulls_last("doc_id"), F.xxhash64("text")]
+    ordered = fields.repartitionByRange(*order).sortWithinPartitions(*order)
 
     def write(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -172,15 +173,15 @@ def write_token_files(docs: DataFrame, tokenizer_path: str, folder: str, end_id:
         writer = stream = None
         docs_n = tokens_n = 0
         for batch in batches:
-            for doc_id, text in zip(batch.column(0), batch.column(1)):
+            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()):
                 if writer is None:
                     files, root = _open(folder)
                     files.create_dir(root, recursive=True)
                     name = f"part-{part:06d}-{uuid.uuid4().hex}.tok.zst"
                     stream = files.open_output_stream(f"{root}/{name}", compression=None)
                     writer = TokenFileWriter(stream)
-                raw = encode(text.as_py()).tobytes() + tail
-                writer.add(doc_id.as_py(), raw)
+                raw = encode(text).tobytes() + tail
+                writer.add(doc_id, raw)
                 docs_n += 1
                 tokens_n += len(raw) // 4
         if writer is not None:

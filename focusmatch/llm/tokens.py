@@ -22,39 +22,56 @@ class WordEndEncoder:
     """Ids of a BPE file with word ends that lower-cases and drops white space.
 
     No pre-token holds white space, so a text splits at ASCII white space into
-    words that encode on their own.  Words come back often: their ids are kept,
-    at most ``most`` of them, and the memo starts anew when it is full.  New words
-    go to the library in one call, parted by a NUL that is a token of its own.
-    Texts with a NUL or a special token's opening are encoded whole.
+    words that encode on their own, and a word of letters and trailing ASCII marks
+    into these two; the case of A-Z means nothing.  Words come back often: their
+    ids are kept, at most ``most`` of them, and the memo starts anew when it is
+    full.  New words go to the library in one call, parted by a NUL that is a token
+    of its own.  Texts with a NUL or a special token's opening are encoded whole.
     """
 
-    _odd = re.compile("<\\||\x00").search
-    _words = re.compile(r"\S+", re.ASCII).findall
+    _odd = re.compile(b"<\\||\x00").search
+    _marks = b".,;:!?*#$%&|)"
 
-    def __init__(self, path: str, most: int = 800_000):
+    def __init__(self, path: str, most: int = 1_000_000):
         self.tokenizer, self.most = load(path), most
-        self.memo: dict[str, bytes] = {}
+        self.memo: dict[bytes, bytes] = {}
         mark = self.tokenizer.encode("\x00", add_special_tokens=False).ids
         self.mark = mark[0] if len(mark) == 1 else None
 
     def _ids(self, text: str) -> np.ndarray:
         return np.asarray(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, dtype="<u4")
 
-    def _learn(self, words: list[str]) -> None:
-        ids = self._ids(" \x00 ".join(words))
-        ends = np.append(np.flatnonzero(ids == self.mark), len(ids)) * 4
-        raw, start = ids.tobytes(), 0
-        for word, end in zip(words, ends.tolist(), strict=True):
-            self.memo[word] = raw[start:end]
-            start = end + 4
-
-    def encode(self, text: str | None) -> np.ndarray:
-        """Ids of one text; null counts as empty."""
+    def _learn(self, words: list[bytes]) -> None:
+        """Put the words into the memo, those that end in marks by way of their parts."""
+        memo, parted, new = self.memo, [], set()
+        for word in words:
+            base = word.rstrip(self._marks)
+            if len(base) < len(word) and base and 97 <= base[-1] <= 122:
+                marks = word[len(base) :]
+                parted.append((word, base, marks))
+                if base not in memo:
+                    new.add(base)
+                if marks not in memo:
+                    new.add(marks)
+            else:
+                new.add(word)
+        if new:
+            ids = self._ids(b" \x00 ".join(new).decode())
+            ends = np.append(np.flatnonzero(ids == self.mark), len(ids)) * 4
+            raw, start = ids.tobytes(), 0
+            for word, end in zip(new, ends.tolist(), strict=True):
+                memo[word] = raw[start:end]
+                start = end + 4
+        for word, base, marks in parted:
+            memo[word] = memo[base] + memo[marks]
+
+    def encode(self, text: bytes | None) -> np.ndarray:
+        """Ids of one UTF-8 text; null counts as empty."""
         if not text:
             return EMPTY
         if self.mark is None or self._odd(text):
-            return self._ids(text)
-        words, memo = self._words(text), self.memo
+            return self._ids(text.decode())
+        words, memo = text.lower().split(), self.memo
         new = {w for w in words if w not in memo}
         if new:
             if len(memo) + len(new) > self.most:

@@ -9,7 +9,7 @@ from focusmatch.llm.token_files import TokenFileReader, TokenFileWriter, read_to
 from focusmatch.llm.tokens import RankEncoder, WordEndEncoder
 from focusmatch.runtime import fresh_path
 
-ODD = ["", "a", " a  b\n\nc ", "it's 'sS <|endoftext|> x", "é́ßİΣ\xa0\x85 \x1c日本", "x\x00y \x00", "z" * 5000, " " * 3000, "a\tb\r\n" * 50, "'s", "nb\xa0sp  !!"]
+ODD = ["", "a", " a  b\n\nc ", "it's 'sS <|endoftext|> x", "é́ßİΣ\xa0\x85 \x1c日本", "x\x00y \x00", "z" * 5000, " " * 3000, "a\tb\r\n" * 50, "'s", "nb\xa0sp  !!", "WORD!! word, it's. x'. é, É., a1. ?! İ Á. ..."]
 
 
 class Source(io.BytesIO):
@@ -22,7 +22,7 @@ def test_encoders_equal_library(kind):
     e = WordEndEncoder(tokenizer_file("word_bpe_49k.json"), most=40) if kind == "word" else RankEncoder(tokenizer_file("byte_bpe_50k.json"), tokenizer_file("byte_bpe_50k.tiktoken"))
     texts = ODD + [f"a{chr(i)} {chr(i)}{chr(i + 1)}'{chr(i)} 1{chr(i)}\n" for i in range(0, 0x2100)]
     for text, x in zip(texts, e.tokenizer.encode_batch(texts, add_special_tokens=False)):
-        assert e.encode(text).tolist() == x.ids, repr(text)
+        assert e.encode(text.encode() if kind == "word" else text).tolist() == x.ids, repr(text)
     assert len(e.encode(None)) == 0
 
 
