@@ -21,9 +21,9 @@ from pyspark.sql import Column, DataFrame, functions as F
 WINDOW = 7
 #: Letters a signature is meant to have at its block size.
 LETTERS = 64
-SMALLEST = 4
+SMALLEST = 1
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
-#: Common run of letters without which two signatures count as unlike.
+#: Common run of letters without which two signatures count as unlike (half the shorter one, if that is less).
 COMMON = 5
 _POWERS = [pow(0x9E3779B1, k + 1, 1 << 32) for k in range(WINDOW)]
 
@@ -76,8 +76,10 @@ def likeness(a: Column, b: Column) -> Column:
     size_a, size_b = F.get(pa_, 0).cast("long"), F.get(pb, 0).cast("long")
 
     def of(x: Column, y: Column) -> Column:
+        run = F.greatest(F.lit(1), F.least(F.lit(COMMON), (F.least(F.length(x), F.length(y)) / 2).cast("int")))
+
         def grams(s: Column) -> Column:
-            return F.transform(F.sequence(F.lit(1), F.greatest(F.length(s) - COMMON + 1, F.lit(1))), lambda k: F.substring(s, k, COMMON))
+            return F.transform(F.sequence(F.lit(1), F.greatest(F.length(s) - run + 1, F.lit(1))), lambda k: F.substr(s, k, run))
 
         alike = 1 - F.levenshtein(x, y) / F.greatest(F.length(x), F.length(y))
         return F.when((F.length(x) > 0) & (F.length(y) > 0) & F.arrays_overlap(grams(x), grams(y)), alike).otherwise(F.lit(0.0))
