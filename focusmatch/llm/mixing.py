@@ -43,12 +43,13 @@ def weights(shares: DataFrame, exponent: float) -> DataFrame:
     return shares.crossJoin(F.broadcast(total)).withColumn("weight", F.round(power / F.col("total"), PLACES)).drop("total")  # one row
 
 
-def find_exponent(shares: DataFrame, entropy: float | None = None, repeats: float | None = None, budget: float = 1.0) -> float:
+def find_exponent(shares: DataFrame, entropy: float | None = None, repeats: float | None = None, budget: float | None = 1.0) -> float:
     """Exponent by bisection.
 
     ``entropy``: largest exponent whose weights have at least this share of the
     entropy of even weights.  ``repeats``: smallest exponent at which no source is
-    seen more than so many times, when ``budget`` times all tokens are drawn.  Both
+    seen more than so many times, when ``budget`` times all tokens (None: enough for
+    the source drawn least to be seen once) are drawn.  Both
     given: the larger of the two, as the limit on repeats must hold.  Each pass over the sources tries the
     63 exponents that the next six halvings might need, so six passes make 36.
     """
@@ -61,9 +62,9 @@ def find_exponent(shares: DataFrame, entropy: float | None = None, repeats: floa
             grid = [low + (high - low) * k / 2**AT_ONCE for k in range(1, 2**AT_ONCE)]
             tried = live.select("share", F.explode(F.array(*map(F.lit, grid))).alias("t")).select("t", "share", F.pow("share", "t").alias("w"))
             sums = tried.groupBy("t").agg(
-                F.sum("w").alias("z"), F.sum(F.col("w") * F.col("t") * F.log("share")).alias("wl"), F.max(F.col("w") / F.col("share")).alias("top"), F.count("*").alias("n")
+                F.sum("w").alias("z"), F.sum(F.col("w") * F.col("t") * F.log("share")).alias("wl"), F.max(F.col("w") / F.col("share")).alias("top"), F.min(F.col("w") / F.col("share")).alias("least"), F.count("*").alias("n")
             )
-            fits = {r.t: holds(r) for r in sums.select("t", (F.log("z") - F.col("wl") / F.col("z")).alias("h"), F.log("n").alias("even"), (F.col("top") / F.col("z")).alias("seen")).collect()}
+            fits = {r.t: holds(r) for r in sums.select("t", (F.log("z") - F.col("wl") / F.col("z")).alias("h"), F.log("n").alias("even"), (F.col("top") / F.col("z")).alias("seen"), (F.col("top") / F.col("least")).alias("spread")).collect()}
             width = 2**AT_ONCE
             a, b = 0, width
             for _ in range(AT_ONCE):
@@ -78,7 +79,7 @@ def find_exponent(shares: DataFrame, entropy: float | None = None, repeats: floa
     if entropy is not None:
         found.append(bisect(lambda r: r.h >= entropy * r.even, True))
     if repeats is not None:
-        found.append(bisect(lambda r: r.seen * budget <= repeats, False))
+        found.append(bisect(lambda r: (r.spread if budget is None else r.seen * budget) <= repeats, False))
     return max(found) if found else 1.0
 
 
@@ -87,45 +88,71 @@ def _order(*parts) -> Column:
     return F.md5(F.concat_ws("|", *[p if isinstance(p, Column) else F.lit(str(p)) for p in parts]))
 
 
-def draw(docs: DataFrame, shares: DataFrame, budget_tokens: int, seed: int = 0, id_col: str = "doc_id", source_col: str = "source", tokens_col: str = "n_tokens") -> DataFrame:
-    """``id, source, n_tokens, block, copies`` of every document, ``shares`` having ``weight``.
+def block_of(key: Column, blocks: Column) -> Column:
+    return F.pmod(F.conv(F.substring(key, 1, 8), 16, 10).cast("long"), blocks)
 
-    ``copies`` sums to the quota of the source, but for the last document that would
-    exceed it.  A source of no tokens is not drawn.  Documents of equal id and
-    tokens are told apart by nothing and share their fate.
+
+def drawing_plan(docs: DataFrame, shares: DataFrame, budget_tokens: Column, seed: int = 0, id_col: str = "doc_id", source_col: str = "source", tokens_col: str = "n_tokens") -> DataFrame:
+    """One row a source that settles every document: ``s, blocks, passes, end_turn, end_key``.
+
+    The quota is ``passes`` whole passes, then all blocks before ``end_turn`` in the
+    order of turns, then of that block all documents up to ``end_key``.
     """
-    quota = F.floor(F.col("weight") * F.lit(float(budget_tokens))).cast("long")
-    plan = shares.select(
-        F.col("source").alias("s"), "docs", "tokens", F.when(F.col("tokens") > 0, quota).otherwise(0).alias("quota"),
-    ).select(
+    quota = F.floor(F.col("weight") * budget_tokens).cast("long")
+    plan = shares.select(F.col("source").alias("s"), "docs", "tokens", F.when(F.col("tokens") > 0, quota).otherwise(0).alias("quota")).select(
         "s", F.greatest(F.lit(1), F.least(F.lit(MOST_BLOCKS), F.ceil(F.col("docs") / BLOCK_DOCS))).cast("long").alias("blocks"),
-        F.when(F.col("tokens") > 0, F.expr("quota div tokens")).otherwise(0).alias("passes"), F.when(F.col("tokens") > 0, F.expr("quota % tokens")).otherwise(0).alias("rest"),
+        F.when(F.col("tokens") > 0, F.expr("quota div tokens")).otherwise(0).cast("int").alias("passes"),
+        F.when(F.col("tokens") > 0, F.expr("quota % tokens")).otherwise(0).alias("rest"),
     )
     plan = materialise(plan, "plan")
-    rows = docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), F.col(tokens_col).alias("n_tokens"))
-    rows = rows.withColumn("key", _order("d", F.coalesce(F.col("id").cast("string"), F.lit("")), seed))
-    # a source name repeats on a share of all rows, so the plan goes to the rows where it is small
-    rows = rows.join(plan, F.col("source").eqNullSafe(F.col("s"))).drop("s")
-    rows = rows.withColumn("block", F.pmod(F.conv(F.substring("key", 1, 8), 16, 10).cast("long"), "blocks"))
-    rows = materialise(rows, "drawn")
-    blocks = rows.groupBy("source", "block").agg(F.sum("n_tokens").alias("n"), F.first("rest").alias("rest"))
-    blocks = blocks.withColumn("turn", _order("b", F.coalesce("source", F.lit("")), F.col("block").cast("string"), seed))
+    rows = _keyed(docs.select(F.col(id_col).alias("id"), F.col(source_col).alias("source"), F.col(tokens_col).alias("n_tokens")), plan, "id", "source", seed)
+    rows = materialise(rows.select("source", "block", "turn", "key", "n_tokens", "rest"), "keyed")
+    blocks = rows.groupBy("source", "block").agg(F.sum("n_tokens").alias("n"), F.first("rest").alias("rest"), F.first("turn").alias("turn"))
     by_source = Window.partitionBy("source").orderBy("turn", "block").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # MOST_BLOCKS rows at most
-    blocks = blocks.withColumn("upto", F.sum("n").over(by_source)).select(
-        F.col("source").alias("s"), F.col("block").alias("b"), (F.col("upto") <= F.col("rest")).alias("whole"),
-        F.when((F.col("upto") > F.col("rest")) & (F.col("upto") - F.col("n") < F.col("rest")), F.col("rest") - F.col("upto") + F.col("n")).alias("left"),
-    )
-    blocks = materialise(blocks, "blocks")
-    rows = rows.join(blocks, F.col("source").eqNullSafe(F.col("s")) & (F.col("block") == F.col("b"))).drop("s", "b")
-    in_block = Window.partitionBy("source", "block").orderBy("key", "n_tokens").rangeBetween(Window.unboundedPreceding, Window.currentRow)
-    ended = rows.where("left is not null").withColumn("extra", (F.sum("n_tokens").over(in_block) <= F.col("left")).cast("int"))
-    others = rows.where("left is null").withColumn("extra", F.col("whole").cast("int"))
-    return ended.unionByName(others).select("id", "source", "n_tokens", "block", (F.col("passes") + F.col("extra")).cast("int").alias("copies"))
+    over = blocks.withColumn("upto", F.sum("n").over(by_source)).where("upto > rest")
+    ends = over.groupBy("source").agg(F.min(F.struct("turn", "block", (F.col("rest") - F.col("upto") + F.col("n")).alias("room"))).alias("e"))
+    ends = materialise(ends.select(F.col("source").alias("s"), F.col("e.turn").alias("end_turn"), F.col("e.block").alias("b"), F.col("e.room").alias("room")), "ends")
+    in_block = Window.partitionBy("source").orderBy("key", "n_tokens").rangeBetween(Window.unboundedPreceding, Window.currentRow)  # one block a source
+    last = rows.join(ends, F.col("source").eqNullSafe(F.col("s")) & (F.col("block") == F.col("b"))).withColumn("upto", F.sum("n_tokens").over(in_block))
+    keys = last.where("upto <= room").groupBy(F.col("source").alias("s2")).agg(F.max("key").alias("end_key"))
+    plan = plan.join(ends.select(F.col("s").alias("s1"), "end_turn"), F.col("s").eqNullSafe(F.col("s1")), "left").drop("s1")
+    plan = plan.join(keys, F.col("s").eqNullSafe(F.col("s2")), "left").drop("s2", "rest")
+    return materialise(plan, "plan")
+
+
+def _keyed(rows: DataFrame, plan: DataFrame, id_col: str, source_col: str, seed: int) -> DataFrame:
+    """Rows with their source's plan, their key, block and the block's turn."""
+    rows = rows.withColumn("key", _order("d", F.coalesce(F.col(id_col).cast("string"), F.lit("")), seed))
+    rows = rows.join(plan, F.col(source_col).eqNullSafe(F.col("s"))).withColumn("block", block_of(F.col("key"), F.col("blocks")))
+    return rows.withColumn("turn", _order("b", F.coalesce(F.col(source_col), F.lit("")), F.col("block").cast("string"), seed))
+
+
+def draw(docs: DataFrame, plan: DataFrame, seed: int = 0, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
+    """Add ``block`` and ``copies`` to every row of ``docs``.
+
+    Copies times tokens sum to the source's quota, short of at most a document.  A
+    row's fate follows from its id and the plan's row for its source, so texts
+    are not moved; repeated ids share it.
+    """
+    kept = docs.columns
+    keyed = _keyed(docs.select(F.struct(*kept).alias("row"), F.col(id_col).alias("id"), F.col(source_col).alias("source")), plan, "id", "source", seed)
+    extra = (F.col("turn") < F.col("end_turn")) | ((F.col("turn") == F.col("end_turn")) & (F.col("key") <= F.col("end_key")))
+    copies = (F.col("passes") + F.coalesce(extra, F.lit(False)).cast("int")).alias("copies")
+    return keyed.select("row", "block", copies).select(*[F.col("row").getField(c).alias(c) for c in kept if c not in ("block", "copies")], "block", "copies")
+
 
+def mixing_plan(docs: DataFrame, entropy: float | None = None, repeats: float | None = None, budget: float | None = 1.0, seed: int = 0, id_col: str = "doc_id", source_col: str = "source", tokens_col: str = "n_tokens") -> DataFrame:
+    """Plan to draw ``budget`` times all tokens at the weights of the exponent found.
 
-def mix(docs: DataFrame, entropy: float | None = None, repeats: float | None = None, budget: float = 1.0, seed: int = 0, id_col: str = "doc_id", source_col: str = "source", tokens_col: str = "n_tokens") -> DataFrame:
-    """Draw ``budget`` times all tokens of ``docs`` at the weights of the exponent found."""
+    ``budget`` None: as many tokens as let the source drawn least be seen once, so
+    that no document is left out.
+    """
     shares = materialise(source_shares(docs, source_col, tokens_col), "shares")
+    weighted = weights(shares, find_exponent(shares, entropy, repeats, budget))
     total = shares.agg(F.sum("tokens")).first()[0] or 0
-    exponent = find_exponent(shares, entropy, repeats, budget)
-    return draw(docs, weights(shares, exponent), int(total * budget), seed, id_col, source_col, tokens_col)
+    if budget is None:
+        least = weighted.where("share > 0").agg(F.min(F.col("weight") / F.col("share"))).first()[0] or 1.0
+        amount = F.lit(float(total) / least) * (1 + 1e-6)
+    else:
+        amount = F.lit(float(int(total * budget)))
+    return drawing_plan(docs, weighted, amount, seed, id_col, source_col, tokens_col)

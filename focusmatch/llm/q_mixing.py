@@ -13,8 +13,7 @@ ENTROPY, REPEATS = 0.97, 4.0
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     counted = materialise(docs.select("doc_id", "source", M.word_count(F.col("text")).alias("n_tokens")), "counted")
-    drawn = M.mix(counted, entropy=ENTROPY, repeats=REPEATS)
-    return drawn.select(F.col("id").alias("doc_id"), "source", "n_tokens", "block", "copies")
+    return M.draw(counted, M.mixing_plan(counted, entropy=ENTROPY, repeats=REPEATS))
 
 
 _HALVE = """

@@ -45,7 +45,7 @@ def test_quotas_are_met(spark, monkeypatch):
     monkeypatch.setattr(M, "BLOCK_DOCS", 20)
     rows = [(i, "big" if i % 3 else ("small" if i % 2 else None), 1 + i % 50) for i in range(3000)]
     docs = spark.createDataFrame(rows, "doc_id long, source string, n_tokens long")
-    got = M.mix(docs, entropy=1.0, repeats=4.0).collect()
+    got = M.draw(docs, M.mixing_plan(docs, entropy=1.0, repeats=4.0)).collect()
     assert len(got) == 3000
     drawn, total = {}, sum(r[2] for r in rows)
     for r in got:
@@ -55,9 +55,19 @@ def test_quotas_are_met(spark, monkeypatch):
         assert total / 3 - 60 < n <= total / 3 + 1
 
 
+def test_cover_leaves_no_document_out(spark):
+    rows = [(i, "big" if i % 5 else "small", 1 + i % 50) for i in range(3000)]
+    docs = spark.createDataFrame(rows, "doc_id long, source string, n_tokens long")
+    got = M.draw(docs, M.mixing_plan(docs, repeats=1.5, budget=None)).collect()
+    assert min(r.copies for r in got) == 1
+    small = [r for r in got if r.source == "small"]
+    assert sum(r.copies * r.n_tokens for r in small) / sum(r.n_tokens for r in small) == pytest.approx(1.5, abs=0.02)
+
+
 def test_nulls_and_empty(spark):
     docs = spark.createDataFrame([(1, None, 0, "a"), (None, "x", 5, "a"), (None, "x", 5, "a"), (2, "", 3, "b")], "doc_id long, source string, n_tokens long, block string")
-    assert len(M.mix(docs, entropy=0.9).collect()) == 4
-    assert M.mix(docs.limit(0), entropy=0.9, repeats=2.0).collect() == []
+    assert len(M.draw(docs, M.mixing_plan(docs, entropy=0.9)).collect()) == 4
+    none = docs.limit(0)
+    assert M.draw(none, M.mixing_plan(none, entropy=0.9, repeats=2.0)).collect() == []
     texts = spark.createDataFrame([(None,), ("",), (" a  b\n",), ("x",)], "t string")
     assert [r[0] for r in texts.select(M.word_count(texts.t)).collect()] == [0, 0, 2, 1]
