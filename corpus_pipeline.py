@@ -1,12 +1,56 @@
-"""A corpus pipeline: each stage reads what the one before it wrote."""
+"""A corpus pipeline: each stage reads what the one before it wrote.
+
+Low-quality documents go, one document of each group of near-duplicates stays,
+secrets are cut out of the texts, sources are mixed so that minor ones are seen
+up to half as often again as the largest, and the result is packed into sequences.
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from focusmatch.llm.mixing import draw, mixing_plan, word_count
+from focusmatch.llm.q_packing import pack_documents
+from focusmatch.llm.q_quality import ACCEPT
+from focusmatch.llm.quality import score_documents, train
+from focusmatch.llm.secrets import redact_documents
+from focusmatch.llm.simhash import keep_one_of_each_group
 from focusmatch.runtime import materialise
 
-STAGES: list = []
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+#: How much more often the least of the sources may be seen than the largest.
+REPEATS = 1.5
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the classifier accepts."""
+    model = train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return score_documents(docs, model).where(F.col("score") >= ACCEPT).select(*COLUMNS)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group that is alike in at least 0.8 of its five-word shingles."""
+    return keep_one_of_each_group(docs.select(*COLUMNS))
+
+
+def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with their secrets cut out."""
+    return redact_documents(docs.select(*COLUMNS))
+
+
+def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Every document at least once, those of minor sources more often (sources without tokens once); one drawn twice is two rows."""
+    counted = materialise(docs.select("doc_id", "source", word_count(F.col("text")).alias("n_tokens")), "counted")
+    drawn = draw(docs.select(*COLUMNS), mixing_plan(counted, repeats=REPEATS, budget=None))
+    return drawn.withColumn("copy", F.explode(F.sequence(F.lit(1), F.greatest("copies", F.lit(1))))).select(*COLUMNS)
+
+
+def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of all documents with their places in sequences."""
+    return pack_documents(docs)
+
+
+STAGES = [("quality", quality), ("near_duplicates", near_duplicates), ("secrets", secrets), ("mixing", mixing), ("packing", packing)]
 
 #: No SQL: the first stage is a trained model.
 ORACLE_SQL = None

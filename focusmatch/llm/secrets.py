@@ -194,6 +194,40 @@ def joined(spans: str) -> F.Column:
     return F.concat_ws(",", F.transform(spans, lambda s: F.concat_ws(":", F.get(names, s["kind"]), s["start"].cast("string"), s["end"].cast("string"))))
 
 
+def redact_documents(docs: DataFrame, mark: str = "<secret>", rate: float = 0.001, text_col: str = "text", length_col: str | None = "n_chars") -> DataFrame:
+    """``docs`` with every span replaced by ``mark``; ``length_col`` then counts the new text.
+
+    The first pass counts the chances of all tokens; the second finds the spans
+    again where the text is, so texts are not moved.  Rows without spans stay as
+    they are.
+    """
+    least = discovery_bins(scan(docs.select(F.lit(None).cast("long").alias("doc_id"), text_col), text_col=text_col), rate)
+    names = docs.columns
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at = names.index(text_col)
+        size_at = names.index(length_col) if length_col in names else None
+        for batch in batches:
+            texts, sizes = batch.column(at).to_pylist(), None if size_at is None else batch.column(size_at).to_pylist()
+            for k, text in enumerate(texts):
+                if not text:
+                    continue
+                base = base_spans(text)
+                spans = [(s, e) for s, _, e in base]
+                spans += [(s, e) for s, e, band, b in candidate_spans(text, base) if band in least and b >= least[band]]
+                if spans:
+                    texts[k] = redact(text, spans, mark)
+                    if sizes is not None:
+                        sizes[k] = len(texts[k])
+            columns = list(batch.columns)
+            columns[at] = pa.array(texts, columns[at].type)
+            if sizes is not None:
+                columns[size_at] = pa.array(sizes, columns[size_at].type)
+            yield pa.RecordBatch.from_arrays(columns, names)
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def redact(text: str | None, spans: list[tuple[int, int]], mark: str) -> str | None:
     """The text with every union of overlapping spans replaced by ``mark``."""
     if not text or not spans:

@@ -247,3 +247,15 @@ def sketch_similarity(a: bytes, b: bytes, most: int) -> float:
     twice = both[1:] == both[:-1]
     union = np.concatenate([both[:1], both[1:][~twice]])[:most]
     return np.count_nonzero(both[1:][twice] <= union[-1]) / len(union) if len(union) else 1.0
+
+
+def keep_one_of_each_group(docs: DataFrame, **settings) -> DataFrame:
+    """``docs`` with one row of each group of :func:`near_duplicate_groups`, that of the least id.
+
+    Of rows that share an id one stays as well, and null ids stand for themselves:
+    rows are numbered in a written copy first.
+    """
+    number = "_row_number"
+    rows = materialise(docs.withColumn(number, F.monotonically_increasing_id()), "numbered")
+    groups = materialise(near_duplicate_groups(rows.select(number, "text"), id_col=number, **settings).where("doc_id = group_id").select(F.col("doc_id").alias(number)), "kept")
+    return rows.join(groups, number, "left_semi").drop(number)
