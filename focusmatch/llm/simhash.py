@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from focusmatch.llm.shingles import shingle_hashes, simhash
 from focusmatch.plans.components import connected_components
-from focusmatch.runtime import materialise
+from focusmatch.runtime import drop_table, materialise
 
 
 class BKTree:
@@ -122,18 +122,22 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def shard_links(members: DataFrame, radius: int, alike: Callable[[bytes, bytes], bool] | None = None, part: int = 2048) -> DataFrame:
+def shard_links(members: DataFrame, radius: int, alike: Callable[[bytes, bytes], bool] | None = None, loads: DataFrame | None = None, part: int = 2048) -> DataFrame:
     """Links ``(a, b)`` that join all members within ``radius`` of each other in some shard.
 
-    ``members``: ``shard, node, print`` and, with ``alike``, ``least``, on which a pair
-    must also agree.  A tree's members that are joined already are not joined again,
+    ``members``: ``shard, node, print``.  With ``alike`` a pair must also agree by its
+    ``least``, which ``loads`` (``node, least``) gives; these go only to the members
+    that share a shard with another.  A tree's members that are joined already are not joined again,
     and the links of a group make a tree of eight branches, so links are as many
     as members and no node gets many of them.
     """
     carried = ["least"] if alike else []
     size = members.groupBy("shard").agg(F.count("*").alias("n")).where("n > 1")
     size = materialise(size, "shards")
-    kept = members.join(size, "shard").withColumn("parts", F.ceil(F.col("n") / part).cast("int"))
+    kept = members.join(size.hint("merge"), "shard")
+    if alike:
+        kept = materialise(kept, "members").join(loads.hint("merge"), "node")
+    kept = kept.withColumn("parts", F.ceil(F.col("n") / part).cast("int"))
     kept = kept.withColumn("own", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
     # a tree goes to its own part and to every later one, whose members search it
     as_tree = kept.withColumn("to", F.explode(F.sequence(F.col("own"), F.col("parts") - 1))).select("shard", F.col("own").alias("tree"), F.col("to").alias("searchers"), F.lit(0).alias("role"), "node", "print", *carried)
@@ -210,13 +214,13 @@ def fingerprint_components(prints: DataFrame, radius: int = 2, blocks: int = 4)
     return prints.join(materialise(table, "components"), "print")
 
 
-def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 20, keys: int = 8, sketch: int = 256, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 20, keys: int = 6, sketch: int = 256, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, group_id`` where texts of ``similarity`` or more on shingles are one group.
 
     At such a similarity fingerprints of 64 bits differ by up to a third of their
     bits, far beyond what equal blocks can find, so here the shards are the
     min-hashes of the shingles: two texts share each of ``keys`` with a chance equal
-    to their similarity (0.8: all but 3 pairs in a million share one).  BK-trees
+    to their similarity (0.8: all but one pair in 15,000 share one).  BK-trees
     search within ``radius``, and a pair counts if its shingle sets agree, by the
     ``sketch`` least hashes of both (all of them for short texts).
     Groups bear their smallest doc_id; empty texts are one group.
@@ -224,18 +228,20 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.
     rows = materialise(print_frame(docs, size, id_col, text_col, keys, sketch), "prints")
     node = F.xxhash64("print", "least")
     nodes = materialise(rows.groupBy(node.alias("node")).agg(F.min("doc_id").alias("first"), F.first("print").alias("print"), F.first("mins").alias("mins"), F.first("least").alias("least")), "nodes")
-    members = nodes.select("node", "print", "least", F.posexplode("mins").alias("k", "low"))
-    members = members.select(F.struct("k", "low").alias("shard"), "node", "print", "least")
+    members = nodes.select("node", "print", F.posexplode("mins").alias("k", "low")).select(F.struct("k", "low").alias("shard"), "node", "print")
 
     def alike(a: bytes, b: bytes) -> bool:
         return sketch_similarity(a, b, sketch) >= similarity
 
-    labels = connected_components(shard_links(members, radius, alike, 512))
+    labels = connected_components(shard_links(members, radius, alike, nodes.select("node", "least"), 1024))
     named = materialise(nodes.join(labels, "node").select("node", "first", "component"), "named")
     first = named.groupBy("component").agg(F.min("first").alias("group_id"))
     linked = materialise(named.join(materialise(first, "first"), "component").select("node", "group_id"), "linked")
     table = materialise(nodes.join(linked, "node", "left").select("node", F.coalesce("group_id", "first").alias("group_id")), "groups")
-    return rows.select("doc_id", node.alias("node")).join(table, "node").select("doc_id", "group_id")
+    out = materialise(rows.select("doc_id", node.alias("node")).join(table, "node").select("doc_id", "group_id"), "groups")
+    drop_table(rows)
+    drop_table(nodes)
+    return out
 
 
 def sketch_similarity(a: bytes, b: bytes, most: int) -> float:
@@ -257,5 +263,5 @@ def keep_one_of_each_group(docs: DataFrame, **settings) -> DataFrame:
     """
     number = "_row_number"
     rows = materialise(docs.withColumn(number, F.monotonically_increasing_id()), "numbered")
-    groups = materialise(near_duplicate_groups(rows.select(number, "text"), id_col=number, **settings).where("doc_id = group_id").select(F.col("doc_id").alias(number)), "kept")
-    return rows.join(groups, number, "left_semi").drop(number)
+    groups = near_duplicate_groups(rows.select(number, "text"), id_col=number, **settings).where("doc_id = group_id").select(F.col("doc_id").alias(number))
+    return rows.join(groups.hint("merge"), number, "left_semi").drop(number)  # as many ids as documents: never broadcast
