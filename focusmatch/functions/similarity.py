@@ -29,29 +29,27 @@ def edit_similarity(a: Column, b: Column, form: str = "reciprocal") -> Column:
 
 
 def allowed_operations(threshold: float, longest: Column, form: str = "reciprocal") -> Column:
-    """Upper bound of the operations at which the similarity can exceed ``threshold``."""
+    """Most operations with which the similarity can still exceed ``threshold``."""
     share = 1 / threshold - 1 if form == "reciprocal" else 1 - threshold
-    return F.ceil(longest * F.lit(share)).cast("int")
+    return (F.ceil(longest * F.lit(share) + F.lit(1e-9)) - 1).cast("int")
 
 
 def edit_similarity_over(a: Column, b: Column, threshold: float, form: str = "reciprocal") -> Column:
     """The edit similarity where it exceeds ``threshold``, else null.
 
-    The lengths alone rule out most pairs; the rest stop counting operations at
-    the bound.  The exact value is tested at last, so the answer is that of the
-    plain expression.
+    The lengths alone rule out most pairs; for the rest, counting stops at the most
+    operations that matter.  The exact value is tested at last, so the answer is
+    that of the plain expression.
     """
-    la, lb = F.length(a), F.length(b)
-    longest = F.greatest(la, lb)
+    longest = F.greatest(F.length(a), F.length(b))
     if threshold <= 0:
         s = edit_similarity(a, b, form)
         return F.when(s > threshold, s)
-    near = F.abs(la - lb) <= allowed_operations(threshold, longest, form)
-    # the bound of the built-in is a constant, so it is taken for the longest label of a length class
-    ops = F.levenshtein(a, b)
+    most = F.greatest(allowed_operations(threshold, longest, form), F.lit(0))
+    ops = F.call_function("levenshtein", a, b, most)
     d = F.when(longest == 0, F.lit(0.0)).otherwise(ops / longest)
     s = 1 / (1 + d) if form == "reciprocal" else 1 - d
-    return F.when(near, F.when(s > threshold, s))
+    return F.when((F.abs(F.length(a) - F.length(b)) <= most) & (ops >= 0), F.when(s > threshold, s))
 
 
 def blend(edit: Column, tree: Column) -> Column:

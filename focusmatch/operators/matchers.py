@@ -62,12 +62,12 @@ class Steps:
     extra: dict = field(default_factory=dict)
 
 
-def _big_labels(big: Ontology) -> DataFrame:
+def big_labels(big: Ontology) -> DataFrame:
     return big.concepts.select(F.col("concept_id").alias("big_id"), "label", "lang")
 
 
 def lexical_pairs(small: Small, big: Ontology, p: Settings) -> DataFrame:
-    return S.pair_similarity(_big_labels(big), small.concepts, p.alpha, p.scorer, p.lang_policy)
+    return S.pair_similarity(big_labels(big), small.concepts, p.alpha, p.scorer, p.lang_policy)
 
 
 def find_focus(small: Small, big: Ontology, p: Settings = Settings(), pairs: DataFrame | None = None) -> Steps:

@@ -25,55 +25,66 @@ def distinct_labels(df: DataFrame, name: str) -> DataFrame:
 def label_pairs(big: DataFrame, small: DataFrame, alpha: float, scorer: str | Callable[[Column, Column], Column] = "edit", strategy: str = "auto") -> DataFrame:
     """``big_label, small_label, s`` with s > alpha, over distinct labels of both sides.
 
-    ``nested``: the small labels, counted and few, go to every task and the large
-    side is not shuffled.  ``grams``: both sides meet by pieces of labels, for
-    small sides beyond that; only for edit similarity.  ``auto`` counts and picks.
+    ``parts``: both sides meet by equal parts of labels, for edit similarity above a
+    threshold that rules pairs out.  ``nested``: every pair is looked at.  ``auto``
+    takes parts where it can.  Small labels are counted: up to ``BROADCAST_LABELS``
+    they, or their parts, go to every task and the large side is not shuffled;
+    beyond that both sides are shuffled by part (``nested`` then refuses).
     """
     b, s = distinct_labels(big, "big_label"), materialise(distinct_labels(small, "small_label"), "labels")
     edit = scorer in ("edit", "complement")
-    if strategy == "auto":
-        strategy = "nested" if not edit or s.count() <= BROADCAST_LABELS else "grams"
     form = "reciprocal" if scorer == "edit" else "complement"
-    if strategy == "nested":
-        both = b.join(F.broadcast(s) if edit else s, _near(alpha, form) if edit else F.lit(True))
+    ruled = edit and alpha > (0.5 if form == "reciprocal" else 0)
+    few = s.count() <= BROADCAST_LABELS
+    if strategy == "auto":
+        strategy = "parts" if ruled else "nested"
+    if strategy == "parts":
+        both = _by_parts(b, s, alpha, form, few)
+    elif few:
+        both = b.join(F.broadcast(s), _near(alpha, form) if ruled else F.lit(True))
     else:
-        both = _by_parts(b, s, alpha, form)
-    score = edit_similarity_over(F.col("big_label"), F.col("small_label"), alpha, form) if edit else (SCORERS.get(scorer) if isinstance(scorer, str) else scorer)(F.col("big_label"), F.col("small_label"))
-    return both.select("big_label", "small_label", score.cast("double").alias("s")).where(F.col("s") > alpha)
+        raise ValueError("the small side is too large to look at every pair; choose edit similarity and a higher alpha")
+    score = edit_similarity_over(F.col("big_label"), F.col("small_label"), alpha, form) if edit else (SCORERS[scorer] if isinstance(scorer, str) else scorer)(F.col("big_label"), F.col("small_label"))
+    found = both.select("big_label", "small_label", score.cast("double").alias("s")).where(F.col("s") > alpha)
+    return found.distinct() if strategy == "parts" else found
 
 
 def _near(alpha: float, form: str) -> Column:
     """Lengths at which the similarity can exceed alpha at all."""
     a, b = F.length("big_label"), F.length("small_label")
-    if alpha <= (0.5 if form == "reciprocal" else 0):
-        return F.lit(True)
     return F.abs(a - b) <= allowed_operations(alpha, F.greatest(a, b), form)
 
 
-def _by_parts(b: DataFrame, s: DataFrame, alpha: float, form: str) -> DataFrame:
+def _by_parts(b: DataFrame, s: DataFrame, alpha: float, form: str, few: bool) -> DataFrame:
     """Candidates by equal parts: with k operations one of k + 1 even parts of the small label is whole in the large one.
 
     A part may be shifted by k places at most, so the large label gives its
     substrings of the part's length near the part's place.  The parts are cut for
-    the k that the larger of both lengths allows; every length within reach has its
-    own parts.  Labels too short to be cut into k + 1 parts meet by length alone.
+    the k that the larger of both lengths allows, for every length within reach.
+    Labels too short to be cut so meet by length alone.
     """
     share = 1 / alpha - 1 if form == "reciprocal" else 1 - alpha
-    near = lambda n: F.sequence(F.floor(n * (1 - share)).cast("int"), F.ceil(n / (1 - share) if share < 1 else n * 2).cast("int") + 1)
-    s2 = s.withColumn("ls", F.length("small_label")).withColumn("lb", F.explode(near(F.col("ls")))).where("lb >= 0")
-    s2 = s2.withColumn("k", F.ceil(F.greatest("ls", "lb") * F.lit(share)).cast("int")).where(F.abs(F.col("ls") - F.col("lb")) <= F.col("k"))
-    b2 = b.withColumn("lb", F.length("big_label")).withColumn("ls", F.explode(near(F.col("lb")))).where("ls >= 0")
-    b2 = b2.withColumn("k", F.ceil(F.greatest("ls", "lb") * F.lit(share)).cast("int")).where(F.abs(F.col("ls") - F.col("lb")) <= F.col("k"))
-    part = lambda i: F.floor(i * F.col("ls") / (F.col("k") + 1)).cast("int")
+
+    def with_lengths(df: DataFrame, label: str, own: str, other: str) -> DataFrame:
+        n = F.col(own)
+        reach = F.sequence(F.floor(n * (1 - min(share, 1))).cast("int"), F.ceil(n / (1 - share) if share < 1 else n * 2).cast("int") + 1)
+        rows = df.withColumn(own, F.length(label)).withColumn(other, F.explode(reach)).where(F.col(other) >= 0)
+        rows = rows.withColumn("k", F.greatest(allowed_operations(alpha, F.greatest("ls", "lb"), form), F.lit(0)))
+        return rows.where(F.abs(F.col("ls") - F.col("lb")) <= F.col("k"))
+
+    small, big = with_lengths(s, "small_label", "ls", "lb"), with_lengths(b, "big_label", "lb", "ls")
+    edge = lambda i: F.floor(i * F.col("ls") / (F.col("k") + 1)).cast("int")
     cut = F.col("ls") >= F.col("k") + 1
-    s_parts = s2.where(cut).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("k"))))
-    s_parts = s_parts.withColumn("part", F.substr("small_label", part(F.col("i")) + 1, part(F.col("i") + 1) - part(F.col("i"))))
-    b_parts = b2.where(cut).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("k"))))
-    b_parts = b_parts.withColumn("at", F.explode(F.sequence(part(F.col("i")) - F.col("k"), part(F.col("i")) + F.col("k")))).where("at >= 0 and at < lb")
-    b_parts = b_parts.withColumn("part", F.substr("big_label", F.col("at") + 1, part(F.col("i") + 1) - part(F.col("i"))))
-    met = s_parts.join(b_parts.select("big_label", "ls", "lb", "i", "part"), ["ls", "lb", "i", "part"]).select("big_label", "small_label")
-    short = s2.where(~cut).join(b2.where(~cut).select("big_label", "ls", "lb"), ["ls", "lb"]).select("big_label", "small_label")
-    return met.unionByName(short).distinct()
+    size = edge(F.col("i") + 1) - edge(F.col("i"))
+    small_parts = small.where(cut).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("k")))).withColumn("part", F.substr("small_label", edge(F.col("i")) + 1, size))
+    big_parts = big.where(cut).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("k"))))
+    big_parts = big_parts.withColumn("at", F.explode(F.sequence(edge(F.col("i")) - F.col("k"), edge(F.col("i")) + F.col("k")))).where("at >= 0 and at < lb")
+    big_parts = big_parts.withColumn("part", F.substr("big_label", F.col("at") + 1, size)).select("big_label", "ls", "lb", "i", "part")
+    small_parts, short = small_parts.select("small_label", "ls", "lb", "i", "part"), small.where(~cut).select("small_label", "ls", "lb")
+    if few:
+        small_parts, short = F.broadcast(small_parts), F.broadcast(short)
+    met = big_parts.join(small_parts, ["ls", "lb", "i", "part"]).select("big_label", "small_label")
+    return met.unionByName(big.where(~cut).select("big_label", "ls", "lb").join(short, ["ls", "lb"]).select("big_label", "small_label"))
 
 
 def pair_similarity(big: DataFrame, small: DataFrame, alpha: float, scorer: str | Callable = "edit", lang_policy: str = "any", strategy: str = "auto") -> DataFrame:

@@ -311,9 +311,9 @@ def pair_scores_over_alpha(spark, sf):
 
 
 @query(_with(_ONE, "select task, big_id, small_id, round(s, 6) as s from pairs"))
-def pair_scores_by_parts(spark, sf):
+def pair_scores_nested(spark, sf):
     p = wd(spark, sf)
-    return L.pair_similarity(M._big_labels(p.big), p.small.concepts, M.Settings().alpha, strategy="grams").withColumns(_r("s"))
+    return L.pair_similarity(M.big_labels(p.big), p.small.concepts, M.Settings().alpha, strategy="nested").withColumns(_r("s"))
 
 
 @query(_with(_ONE, "select task, concept_id, round(s, 6) as s from raw"))

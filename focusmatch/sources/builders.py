@@ -22,15 +22,16 @@ def words_of(df: DataFrame, text: Column, lang: Column, doc: Column) -> DataFram
 
 
 def word_pairs_of(df: DataFrame, text: Column, lang: Column, doc: Column) -> DataFrame:
-    """``doc, lang, word, next``: neighbouring words of a text, each pair once a text.
+    """``doc, lang, pair``: neighbouring words of a text, each pair once a text, as "word next".
 
-    Taken inside the row's own array of words, so no text is shuffled to order them.
+    Taken inside the row's own array of words, so no text is shuffled to order them;
+    as strings, so that telling them apart takes a hash and not every other pair.
     """
     found = F.filter(F.regexp_extract_all(fold(F.coalesce(text, F.lit(""))), F.lit("[a-z]+"), F.lit(0)), lambda w: F.length(w) >= SHORTEST)
     rows = df.select(doc.alias("doc"), F.coalesce(lang, F.lit("und")).alias("lang"), found.alias("words"))
-    pairs = F.array_distinct(F.arrays_zip(F.col("words").alias("word"), F.slice("words", F.lit(2), F.greatest(F.size("words"), F.lit(1))).alias("next")))
-    rows = rows.select("doc", "lang", F.explode(pairs).alias("p")).select("doc", "lang", F.col("p").getField("word").alias("word"), F.col("p").getField("next").alias("next"))
-    return rows.where("next is not null and word <> next")
+    following = F.slice("words", F.lit(2), F.greatest(F.size("words"), F.lit(1)))
+    pairs = F.array_distinct(F.zip_with("words", following, lambda a, b: F.when(a != b, F.concat(a, F.lit(" "), b))))
+    return rows.select("doc", "lang", F.explode(pairs).alias("pair")).where("pair is not null")
 
 
 def lexicon_concepts(words: DataFrame, name: str, min_count: int = 2) -> DataFrame:
@@ -52,8 +53,9 @@ def narrows(concepts: DataFrame) -> DataFrame:
 
 def precedes(pairs: DataFrame, concepts: DataFrame, min_docs: int) -> DataFrame:
     """Each word to the next of the same text, where at least ``min_docs`` texts have the pair."""
-    often = pairs.groupBy("lang", "word", "next").agg(F.count("*").alias("docs")).where(F.col("docs") >= min_docs)
-    rows = often.select(F.concat_ws(":", "lang", "word").alias("src"), F.concat_ws(":", "lang", "next").alias("dst"))
+    often = pairs.groupBy("lang", "pair").agg(F.count("*").alias("docs")).where(F.col("docs") >= min_docs)
+    ends = F.split("pair", " ")
+    rows = often.select(F.concat_ws(":", "lang", F.get(ends, 0)).alias("src"), F.concat_ws(":", "lang", F.get(ends, 1)).alias("dst"))
     known = concepts.select("concept_id")
     rows = rows.join(known.withColumnRenamed("concept_id", "src"), "src", "left_semi").join(known.withColumnRenamed("concept_id", "dst"), "dst", "left_semi")
     return rows.select("src", "dst", F.lit("precedes").alias("rel"), F.lit("associative").alias("family"), F.lit(1.0).alias("weight"))
