@@ -17,9 +17,9 @@ def fold(text: Column) -> Column:
 
 
 def edit_distance(a: Column, b: Column) -> Column:
-    """Edit operations over the longer length; 0 for two empty strings."""
+    """Edit operations over the longer length; 0 for two empty strings, null with a null."""
     longest = F.greatest(F.length(a), F.length(b))
-    return F.when(longest == 0, F.lit(0.0)).otherwise(F.levenshtein(a, b) / longest)
+    return F.when(F.length(a) + F.length(b) == 0, F.lit(0.0)).otherwise(F.levenshtein(a, b) / longest)
 
 
 def edit_similarity(a: Column, b: Column, form: str = "reciprocal") -> Column:
@@ -47,7 +47,7 @@ def edit_similarity_over(a: Column, b: Column, threshold: float, form: str = "re
         return F.when(s > threshold, s)
     most = F.greatest(allowed_operations(threshold, longest, form), F.lit(0))
     ops = F.call_function("levenshtein", a, b, most)
-    d = F.when(longest == 0, F.lit(0.0)).otherwise(ops / longest)
+    d = F.when(F.length(a) + F.length(b) == 0, F.lit(0.0)).otherwise(ops / longest)
     s = 1 / (1 + d) if form == "reciprocal" else 1 - d
     return F.when((F.abs(F.length(a) - F.length(b)) <= most) & (ops >= 0), F.when(s > threshold, s))
 
