@@ -33,24 +33,29 @@ def stream_words(texts: DataFrame, text_col: str = "text", lang_col: str = "lang
     return texts.select(F.coalesce(lang_col, F.lit("und")).alias("lang"), F.explode(words).alias("label")).select(F.concat_ws(":", "lang", "label").alias("big_id"), "label")
 
 
-def windowed_event_graph(events: DataFrame, size: str = "1 hour", slide: str | None = None, late: str = "2 hours") -> DataFrame:
-    """Event types of one user in one window, as pairs: ``window, src, dst, users``; later rows than ``late`` are dropped."""
+def _marked(events: DataFrame, late: str | None) -> DataFrame:
+    """Rows later than ``late`` are dropped; None keeps the watermark that the stream has already."""
+    return events if late is None else events.withWatermark("ts", late)
+
+
+def windowed_event_graph(events: DataFrame, size: str = "1 hour", slide: str | None = None, late: str | None = "2 hours") -> DataFrame:
+    """Event types of one user in one window, as pairs: ``window, user_id, src, dst``."""
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
-    kinds = events.withWatermark("ts", late).groupBy(w, "user_id").agg(F.array_sort(F.collect_set("event_type")).alias("kinds"))  # a handful of types
+    kinds = _marked(events, late).groupBy(w, "user_id").agg(F.array_sort(F.collect_set("event_type")).alias("kinds"))  # a handful of types
     pairs = F.flatten(F.transform("kinds", lambda a: F.transform(F.filter("kinds", lambda b: b > a), lambda b: F.struct(a.alias("src"), b.alias("dst")))))
     return kinds.select("window", "user_id", F.explode(pairs).alias("p")).select("window", "user_id", "p.src", "p.dst")
 
 
-def stream_sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:
+def stream_sessions(events: DataFrame, gap: str = "30 minutes", late: str | None = "1 hour") -> DataFrame:
     """``user_id, started, ended, n`` of sessions as they close."""
     w = F.session_window("ts", gap)
-    rows = events.withWatermark("ts", late).groupBy("user_id", w).agg(F.count("*").alias("n"), F.min("ts").alias("started"), F.max("ts").alias("ended"))
+    rows = _marked(events, late).groupBy("user_id", w).agg(F.count("*").alias("n"), F.min("ts").alias("started"), F.max("ts").alias("ended"))
     return rows.select("user_id", "started", "ended", "n")
 
 
-def deduplicated(events: DataFrame, key: str = "event_id", late: str = "1 hour") -> DataFrame:
+def deduplicated(events: DataFrame, key: str = "event_id", late: str | None = "1 hour") -> DataFrame:
     """The first row of every key within the watermark."""
-    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark([key])
+    return _marked(events, late).dropDuplicatesWithinWatermark([key])
 
 
 def keep_focus(concepts: DataFrame, refresh: Callable[[DataFrame, int], None], checkpoint: str) -> StreamingQuery:
