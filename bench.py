@@ -15,7 +15,7 @@ from pyspark.sql import SparkSession
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-HEADLINE = ["match_lexical", "match_one_pass", "match_focused_one_pass", "match_focused_flood", "match_full_flood_k1", "focus_ratio", "overall_weighted", "toy_matches"]
+HEADLINE = ["match_lexical", "match_one_pass", "match_focused_one_pass", "match_focused_flood", "match_full_flood_k1", "match_focused_tuned", "focus_ratio", "overall_weighted", "toy_matches"]
 
 
 def main() -> None:

@@ -78,14 +78,16 @@ def _messages_factored(small_rel: DataFrame, big_rel: DataFrame):
 
 def flood(
     small_rel: DataFrame, big_rel: DataFrame, initial: DataFrame, rounds: int = 3, eps: float | None = None, normalise: str = "max", restart: str = "none",
-    layout: str = "stored", delta: str = "max", scheme: str = "out_degree", pieces: DataFrame | None = None,
+    layout: str = "stored", delta: str = "max", scheme: str = "out_degree", pieces: DataFrame | None = None, damping: float = 0.1,
 ) -> DataFrame:
     """Scores after propagation: ``task, small_id, big_id, s``.
 
     ``normalise``: ``max`` divides by the task's largest score each round (without it
     scores only grow), ``component_max`` by the largest of the pair's piece (``pieces``:
     ``task, concept_id, piece_id`` of the large side), ``none`` leaves them.  ``restart``:
-    ``base`` adds the initial score each round, ``mixed`` propagates their sum.
+    ``base`` adds the initial score each round, ``mixed`` propagates their sum,
+    ``damped`` takes the initial score and ``damping`` times what neighbours send, over
+    the task's largest such sum, so that structure decides between near equals.
     ``layout``: ``stored`` keeps the pair edges, ``factored`` never makes them.
     It stops after ``rounds``, or when no task's change (``delta``: ``max`` or ``l2``)
     exceeds ``eps``.
@@ -97,6 +99,12 @@ def flood(
         source = scores
         if restart == "mixed":
             source = materialise(scores.unionByName(base).groupBy(*PAIR).agg(F.sum("s").alias("s")), "mixed")
+        if restart == "damped":
+            sent = materialise(send(source).groupBy(*PAIR).agg(F.sum("s").alias("s")), "sent")
+            top = sent.groupBy("task").agg(F.max("s").alias("top"))
+            sent = sent.join(F.broadcast(top), "task").select(*PAIR, (F.col("s") / F.col("top") * F.lit(damping)).alias("s"))  # one row a task
+            scores = materialise(base.unionByName(sent).groupBy(*PAIR).agg(F.sum("s").alias("s")), "scores")
+            continue
         parts = source.unionByName(send(source))
         if restart == "base":
             parts = parts.unionByName(base)

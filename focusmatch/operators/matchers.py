@@ -15,7 +15,7 @@ from focusmatch.runtime import materialise
 
 @dataclass(frozen=True)
 class Settings:
-    """Every threshold and choice; the defaults come from the tuning pool alone."""
+    """Every threshold and choice; by default the method as published, with thresholds from the tuning pool alone."""
 
     alpha: float = 0.8
     beta: float = 0.0
@@ -29,6 +29,7 @@ class Settings:
     normalise_relevance: bool = True
     normalise_flood: str = "max"
     restart: str = "none"
+    damping: float = 0.1
     influencers: str = "all"
     initial: str = "over"
     scorer: str = "edit"
@@ -39,6 +40,10 @@ class Settings:
     use_focus: bool = True
 
 
+#: Chosen on the tuning pool: no candidate is cut, and structure decides between labels that are nearly as alike.
+TUNED = Settings(gamma=0.0, tau=None, restart="damped", damping=0.05)
+
+
 @dataclass
 class Small:
     """A batch of small ontologies: concepts (``task, small_id, label``) and relations (``task, src, dst, rel``)."""
@@ -105,7 +110,7 @@ def one_pass_match(small: Small, big: Ontology, p: Settings = Settings(), budget
 
 def full_flood_match(small: Small, big: Ontology, p: Settings = Settings()) -> DataFrame:
     """Propagation in full over the whole large ontology, in the factored form."""
-    scores = P.flood(small.relations, big.relations, lexical_pairs(small, big, p), p.rounds, p.eps, p.normalise_flood, p.restart, "factored")
+    scores = P.flood(small.relations, big.relations, lexical_pairs(small, big, p), p.rounds, p.eps, p.normalise_flood, p.restart, "factored", damping=p.damping)
     return select_matches(scores, p.select, p.threshold)
 
 
@@ -126,7 +131,7 @@ def focused_match(small: Small, big: Ontology, p: Settings = Settings(), fine: s
         scores = fine(small, labels, steps.focus_relations, base)
     else:
         rounds = 1 if fine == "one_pass" else p.rounds
-        scores = P.flood(small.relations, steps.focus_relations, base, rounds, p.eps, p.normalise_flood, p.restart, layout, pieces=steps.pieces)
+        scores = P.flood(small.relations, steps.focus_relations, base, rounds, p.eps, p.normalise_flood, p.restart, layout, pieces=steps.pieces, damping=p.damping)
     return select_matches(scores, p.select, p.threshold)
 
 

@@ -249,3 +249,23 @@ def accuracy(source: str, name: str = "acc") -> str:
 
 
 F1 = "case when precision > 0 and recall > 0 then 2 / (1 / recall + 1 / precision) else 0.0 end"
+
+
+def damped_rounds(k: int, damping: float) -> str:
+    return "".join(
+        f""",
+d{i} as (
+  select m.task, m.small_id, m.big_id, sum(f.s * m.w) as s from f{i - 1} f join msg m on m.task = f.task and m.fs = f.small_id and m.fb = f.big_id group by all
+),
+f{i} as materialized (
+  select task, small_id, big_id, sum(s) as s from (select * from f0 union all
+    select task, small_id, big_id, s / max(s) over (partition by task) * {damping} from d{i}) group by all
+)"""
+        for i in range(1, k + 1)
+    )
+
+
+#: The focus where nothing is cut: all candidates.
+OPEN_FOCUS = """
+focus as materialized (select task, concept_id from cand),
+focus_r as materialized (select a.task, d_r.src, d_r.dst, d_r.rel from d_r join focus a on a.concept_id = src join focus b on b.concept_id = dst and a.task = b.task)"""

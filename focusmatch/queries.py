@@ -531,6 +531,26 @@ def matcher_agreement(spark, sf):
     return out
 
 
+_TUNED = f"{_ONE},{O.OPEN_FOCUS},{O.GRAPH}{O.damped_rounds(M.TUNED.rounds, M.TUNED.damping)},{O.ranked(f'f{M.TUNED.rounds}')}"
+
+
+@query(_with(_TUNED, _BEST))
+def match_focused_tuned(spark, sf):
+    p = wd(spark, sf)
+    make = lambda: M.focused_match(p.small, p.big, M.TUNED, steps=M.find_focus(p.small, p.big, M.TUNED, steps(spark, sf).pairs))
+    return _once(spark, sf, "match tuned", lambda: materialise(make(), "matches")).withColumns(_r("score"))
+
+
+@query(
+    _with(
+        f"{_TUNED},{O.accuracy('(select * from m where rank = 1)')}",
+        f"select round(precision, 6) as precision, round(recall, 6) as recall, round({O.F1}, 6) as f1 from (select sum(n_gold * precision) / sum(n_gold) as precision, sum(n_gold * recall) / sum(n_gold) as recall from acc)",
+    )
+)
+def overall_tuned(spark, sf):
+    return Q.overall(Q.accuracy(match_focused_tuned(spark, sf), wd(spark, sf).gold)).withColumns(_r("precision", "recall", "f1"))
+
+
 # --- measures and reports -----------------------------------------------------------------------------------------
 
 _KINDS = {"lexical": "lx", "one_pass": "op", "focused_one_pass": "fp", "focused_flood": "ff"}

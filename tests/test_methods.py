@@ -177,7 +177,7 @@ def test_tree_similarity(spark):
 # --- propagation
 
 
-def dense_flood(small, big, start, rounds, restart="none"):
+def dense_flood(small, big, start, rounds, restart="none", damping=0.1):
     edges = {((a, x), (b, y), r) for a, b, r in small for x, y, s in big if r == s}
     out = defaultdict(int)
     for p, _, _ in edges:
@@ -185,7 +185,7 @@ def dense_flood(small, big, start, rounds, restart="none"):
     s = dict(start)
     for _ in range(rounds):
         source = {k: s.get(k, 0) + start.get(k, 0) for k in {*s, *start}} if restart == "mixed" else s
-        new = defaultdict(float, source)
+        new = defaultdict(float, {} if restart == "damped" else source)
         for p, q, _ in edges:
             new[q] += source.get(p, 0) / out[p]
             new[p] += source.get(q, 0) / out[p]
@@ -194,10 +194,12 @@ def dense_flood(small, big, start, rounds, restart="none"):
                 new[k] += v
         top = max(new.values())
         s = {k: v / top for k, v in new.items() if v}
+        if restart == "damped":
+            s = {k: start.get(k, 0) + damping * s.get(k, 0) for k in {*start, *s}}
     return s
 
 
-@pytest.mark.parametrize("restart", ["none", "base", "mixed"])
+@pytest.mark.parametrize("restart", ["none", "base", "mixed", "damped"])
 def test_flood_stored_factored_and_dense(spark, restart):
     small, big = sorted(set(random_graph(5, 6, 10))), sorted(set(random_graph(6, 12, 25)))
     rnd = random.Random(7)
