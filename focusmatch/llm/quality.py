@@ -1,7 +1,7 @@
 """Quality classifier by attention-based multiple-instance learning.
 
 A document is a bag of passages.  Every passage is encoded from counts of its
-byte triples, gated attention learned from document labels weighs the passages,
+byte triples and of triples of byte kinds, and from how far triples repeat; gated attention learned from document labels weighs the passages,
 and the weighted mean of their codes is scored.  Training runs on a bounded,
 balanced sample of the labelled documents; scoring covers all passages of all
 documents, a batch of passages at a time.
@@ -18,14 +18,30 @@ from pyspark.sql import DataFrame, functions as F, types as T
 
 #: Bytes of a passage, hashed triples a passage is counted by, width of a code and of the attention.
 PASSAGE, TRIPLES, CODE, ATTENTION = 512, 512, 32, 16
+#: Kinds of bytes: lower, upper, digit, blank, mark, beyond ASCII.
+KINDS = 6
+FEATURES = TRIPLES + KINDS**3 + 2
+#: Least length that counts are scaled by, so that the few triples of a short passage weigh little.
+LEAST = 6.0
+
+
+def _kinds() -> np.ndarray:
+    kind = np.full(256, 4, np.uint32)
+    kind[128:] = 5
+    kind[ord("a") : ord("z") + 1], kind[ord("A") : ord("Z") + 1], kind[ord("0") : ord("9") + 1] = 0, 1, 2
+    kind[[9, 10, 11, 12, 13, 32]] = 3
+    return kind
+
+
+KIND_OF = _kinds()
 
 
 def passage_features(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """Features of all passages of the texts, and the number of passages of each.
 
     Passages are consecutive runs of ``PASSAGE`` bytes, the last one shorter; an
-    empty text has one passage without triples.  Features are log counts of unit
-    length.
+    empty text has one passage without triples.  Features are log counts over their
+    length, at least ``LEAST``.
     """
     n = np.array([max(1, -(-len(t) // PASSAGE)) for t in texts])
     data = np.frombuffer(b"".join(texts) + b"\0\0", np.uint8).astype(np.uint32)
@@ -37,9 +53,18 @@ def passage_features(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     within = np.arange(sizes.sum()) - np.repeat(starts, sizes)
     passage = np.repeat(first, sizes) + within // PASSAGE
     inside = within < np.repeat(sizes, sizes) - 2  # no triple reaches into the next text
-    flat = np.bincount(passage[inside] * TRIPLES + triple[inside], minlength=int(n.sum()) * TRIPLES)
-    x = np.log1p(flat.reshape(-1, TRIPLES).astype(np.float32))
-    x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-9)
+    row, total = passage[inside], int(n.sum())
+    kinds = KIND_OF[data]
+    shape = (kinds[:-2] * KINDS + kinds[1:-1]) * KINDS + kinds[2:]
+    x = np.zeros((total, FEATURES), np.float32)
+    for low, width, code in ((0, TRIPLES, triple), (TRIPLES, KINDS**3, shape)):
+        counts = np.bincount(row * width + code[inside], minlength=total * width).reshape(total, width)
+        logs = np.log1p(counts.astype(np.float32))
+        x[:, low : low + width] = logs / np.maximum(np.linalg.norm(logs, axis=1, keepdims=True), LEAST)
+        if not low:  # how many triples differ, and how many there are
+            size = counts.sum(axis=1)
+            x[:, -2] = np.count_nonzero(counts, axis=1) / np.maximum(np.minimum(size, TRIPLES), 16)
+            x[:, -1] = np.log1p(size) / 6
     return x, n
 
 
@@ -63,7 +88,7 @@ class AttentionModel:
     def start(cls, seed: int = 11) -> AttentionModel:
         rng = np.random.default_rng(seed)
         r = lambda *s: (rng.standard_normal(s) / np.sqrt(s[0])).astype(np.float32)
-        return cls(r(TRIPLES, CODE) * 3, np.zeros(CODE, np.float32), r(CODE, ATTENTION), r(CODE, ATTENTION), r(ATTENTION), r(CODE), np.zeros(1, np.float32))
+        return cls(r(FEATURES, CODE) * 3, np.zeros(CODE, np.float32), r(CODE, ATTENTION), r(CODE, ATTENTION), r(ATTENTION), r(CODE), np.zeros(1, np.float32))
 
     def parts(self) -> list[np.ndarray]:
         return [self.w, self.b, self.v, self.u, self.a, self.c, self.d]
@@ -126,7 +151,7 @@ def training_bags(docs: DataFrame, labels: DataFrame, most: int = 1500, passages
 
     The sample takes the first by a hash of the id, never held-out rows.  Of a
     document with more, ``passages`` evenly spaced passages are learned from; the
-    driver thus gets 2 * most * passages * TRIPLES half-size numbers at most.
+    driver thus gets 2 * most * passages * FEATURES half-size numbers at most.
     """
     one = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality")).where(~held_out())
     sample = None
@@ -151,8 +176,8 @@ def training_bags(docs: DataFrame, labels: DataFrame, most: int = 1500, passages
     # 2 * most rows, whatever the corpus
     joined = docs.join(F.broadcast(sample), "doc_id").select("doc_id", "text", F.col("quality").cast("int"))
     rows = sorted(joined.mapInArrow(run, "doc_id long, label int, x binary").collect())
-    bags = [np.frombuffer(r.x, np.float16).reshape(-1, TRIPLES) for r in rows]
-    x = np.concatenate(bags) if bags else np.zeros((0, TRIPLES), np.float16)
+    bags = [np.frombuffer(r.x, np.float16).reshape(-1, FEATURES) for r in rows]
+    x = np.concatenate(bags) if bags else np.zeros((0, FEATURES), np.float16)
     return x, np.array([len(b) for b in bags], np.int64), np.array([r.label for r in rows], np.float32)
 
 

@@ -25,7 +25,7 @@ def test_gradients():
     rng = np.random.default_rng(0)
     model = Q.AttentionModel(*[p.astype(np.float64) for p in Q.AttentionModel.start().parts()])
     n, y = np.array([3, 1, 4]), np.array([1.0, 0.0, 1.0])
-    x = np.abs(rng.standard_normal((8, Q.TRIPLES)))
+    x = np.abs(rng.standard_normal((8, Q.FEATURES)))
     x /= np.linalg.norm(x, axis=1, keepdims=True)
     loss = lambda: -np.mean(np.log(np.where(y == 1, model.score(x, n), 1 - model.score(x, n))))
     for p, g in zip(model.parts(), model.gradients(x, n, y)):
