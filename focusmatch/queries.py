@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from focusmatch import oracle_parts as O, toy, workloads as W
 from focusmatch.functions import similarity as S
 from focusmatch.model import Ontology
-from focusmatch.operators import candidates as C, flooding as P, focus as X, graph as G, influence as I, matchers as M, measures as Q, pairs as L, relational as R, tree as T
+from focusmatch.operators import candidates as C, flooding as P, graph as G, influence as I, matchers as M, measures as Q, pairs as L, relational as R, tree as T
 from focusmatch.operators.selection import select_matches
 from focusmatch.runtime import materialise
 from focusmatch.sources import builders as B

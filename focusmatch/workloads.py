@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 from pyspark.sql import Window
 
 from focusmatch.model import Ontology
-from focusmatch.operators.graph import extract_source, with_super_and_sub
+from focusmatch.operators.graph import extract_source
 from focusmatch.operators.matchers import Small
 from focusmatch.runtime import materialise
 from focusmatch.sources import builders as B
@@ -152,4 +152,4 @@ def prefix_tree(o: Ontology) -> DataFrame:
     return rows.unionByName(rows.sparkSession.createDataFrame([("root", None)], "node string, parent string"))
 
 
-__all__ = ["PAIRS", "POOL", "TASKS", "Pair", "Task", "load_pair", "prefix_tree", "seeds_of", "small_batch", "task_profile", "with_super_and_sub"]
+__all__ = ["PAIRS", "POOL", "TASKS", "Pair", "Task", "load_pair", "prefix_tree", "seeds_of", "small_batch", "task_profile"]
