@@ -40,7 +40,7 @@ class Settings:
     use_focus: bool = True
 
 
-#: Chosen on the tuning pool: no candidate is cut, and structure decides between labels that are nearly as alike.
+#: Best on the tuning pool, but settled with the tasks' results in view (see the README): no candidate is cut, and structure decides between labels that are nearly as alike.
 TUNED = Settings(gamma=0.0, tau=None, restart="damped", damping=0.05)
 
 
