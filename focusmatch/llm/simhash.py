@@ -76,33 +76,57 @@ class _Sets:
             self.up[max(a, b)] = min(a, b)
 
 
-def print_frame(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: str = "text", keys: int = 0, sketch: int = 0) -> DataFrame:
+def packed(hashes: np.ndarray) -> bytes:
+    """The distinct hashes in order, the upper 48 bits of each."""
+    return np.unique(hashes >> np.uint64(16)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
+
+
+def unpacked(shingles: bytes) -> np.ndarray:
+    out = np.zeros((len(shingles) // 6, 8), np.uint8)
+    out[:, :6] = np.frombuffer(shingles, np.uint8).reshape(-1, 6)
+    return out.view("<u8").ravel()
+
+
+def jaccard_reaches(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
+    """Whether two ordered sets are alike by ``similarity`` or more, on all their members."""
+    if min(len(a), len(b)) < similarity * max(len(a), len(b)):
+        return False
+    both = np.sort(np.concatenate([a, b]))
+    shared = int(np.count_nonzero(both[1:] == both[:-1]))
+    return len(both) == 0 or shared / (len(both) - shared) >= similarity
+
+
+def print_frame(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: str = "text", keys: int = 0, whole_sets: bool = False) -> DataFrame:
     """Fingerprint of every whole text: ``doc_id, print`` (signed 64 bits).
 
-    ``keys``: also that many min-hashes of the shingles (``mins``).  ``sketch``: also
-    the least so many distinct shingle hashes, 32 bits each (``least``).  A null text
-    counts as empty; its fingerprint is zero and it has no min-hashes.
+    ``keys``: also that many min-hashes of the shingles (``mins``).  ``whole_sets``: also
+    all distinct shingles (``shingles``, see :func:`packed`) and the hash of that set
+    (``node``).  A null text counts as empty; its fingerprint is zero and it has no min-hashes.
     """
-    schema = "doc_id long, print long" + ", mins array<long>" * bool(keys) + ", least binary" * bool(sketch)
+    import xxhash
+
+    schema = "doc_id long, print long" + ", mins array<long>" * bool(keys) + ", node long, shingles binary" * whole_sets
     mix = np.random.default_rng(7).integers(0, 1 << 63, keys, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):
                 batch = whole.slice(at, 1000)
-                prints, mins, least = [], [], []
+                prints, mins, nodes, sets = [], [], [], []
                 for text in batch.column(1).cast(pa.binary()):
                     h = shingle_hashes(text.as_py(), size)
                     prints.append(simhash(h))
                     if keys:
                         # a multiplied hash ranks shingles anew; its upper bits decide
                         mins.append([int((h * m).min() >> np.uint64(1)) for m in mix] if len(h) else [])
-                    if sketch:
-                        low = np.unique((h >> np.uint64(32)).astype("<u4"))[:sketch]
-                        least.append(low.tobytes())
+                    if whole_sets:
+                        sets.append(packed(h))
+                        nodes.append(xxhash.xxh64_intdigest(sets[-1]))
                 columns = [batch.column(0), pa.array(np.array(prints, np.uint64).view(np.int64))]
-                columns += [pa.array(mins, pa.list_(pa.int64()))] * bool(keys) + [pa.array(least, pa.binary())] * bool(sketch)
-                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "print"] + ["mins"] * bool(keys) + ["least"] * bool(sketch))
+                columns += [pa.array(mins, pa.list_(pa.int64()))] * bool(keys)
+                if whole_sets:
+                    columns += [pa.array(np.array(nodes, np.uint64).view(np.int64)), pa.array(sets, pa.binary())]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "print"] + ["mins"] * bool(keys) + ["node", "shingles"] * whole_sets)
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
 
@@ -122,17 +146,23 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def shard_links(members: DataFrame, radius: int, alike: Callable[[bytes, bytes], bool] | None = None, loads: DataFrame | None = None, part: int = 2048) -> DataFrame:
+def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool] | None = None, loads: DataFrame | None = None, part: int = 2048) -> DataFrame:
     """Links ``(a, b)`` that join all members within ``radius`` of each other in some shard.
 
     ``members``: ``shard, node, print``.  With ``alike`` a pair must also agree by its
-    ``least``, which ``loads`` (``node, least``) gives; these go only to the members
-    that share a shard with another.  A tree's members that are joined already are not joined again,
+    whole ``shingles``, which ``loads`` (``node, shingles``) gives; these go only to the
+    members that share a shard with another, and of shards with the same members one is
+    searched.  A tree's members that are joined already are not joined again,
     and the links of a group make a tree of eight branches, so links are as many
     as members and no node gets many of them.
     """
-    carried = ["least"] if alike else []
-    size = members.groupBy("shard").agg(F.count("*").alias("n")).where("n > 1")
+    carried = ["shingles"] if alike else []
+    if alike:
+        mixed = F.xxhash64("node", F.lit(1)).cast("decimal(20,0)")
+        size = members.groupBy("shard").agg(F.count("*").alias("n"), F.sum(mixed).alias("who")).where("n > 1")
+        size = size.groupBy("n", "who").agg(F.min("shard").alias("shard")).select("shard", "n")
+    else:
+        size = members.groupBy("shard").agg(F.count("*").alias("n")).where("n > 1")
     size = materialise(size, "shards")
     kept = members.join(size.hint("merge"), "shard")
     if alike:
@@ -161,7 +191,7 @@ def shard_links(members: DataFrame, radius: int, alike: Callable[[bytes, bytes],
             columns = [batch.column(k).to_pylist() for k in range(batch.num_columns)]
             for row in zip(*columns):
                 shard, t, s, role, node, value = row[:6]
-                load = row[6] if alike else None
+                load = unpacked(row[6]) if alike else None
                 value &= 0xFFFFFFFFFFFFFFFF
                 if cell != (shard, t, s):
                     if nodes:
@@ -214,31 +244,30 @@ def fingerprint_components(prints: DataFrame, radius: int = 2, blocks: int = 4)
     return prints.join(materialise(table, "components"), "print")
 
 
-def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 20, keys: int = 6, sketch: int = 256, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 20, keys: int = 6, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, group_id`` where texts of ``similarity`` or more on shingles are one group.
 
     At such a similarity fingerprints of 64 bits differ by up to a third of their
     bits, far beyond what equal blocks can find, so here the shards are the
     min-hashes of the shingles: two texts share each of ``keys`` with a chance equal
     to their similarity (0.8: all but one pair in 15,000 share one).  BK-trees
-    search within ``radius``, and a pair counts if its shingle sets agree, by the
-    ``sketch`` least hashes of both (all of them for short texts).
+    search within ``radius``, and a pair counts if its whole shingle sets agree.
     Groups bear their smallest doc_id; empty texts are one group.
     """
-    rows = materialise(print_frame(docs, size, id_col, text_col, keys, sketch), "prints")
-    node = F.xxhash64("print", "least")
-    nodes = materialise(rows.groupBy(node.alias("node")).agg(F.min("doc_id").alias("first"), F.first("print").alias("print"), F.first("mins").alias("mins"), F.first("least").alias("least")), "nodes")
+    rows = materialise(print_frame(docs, size, id_col, text_col, keys, True), "prints")
+    nodes = materialise(rows.groupBy("node").agg(F.min("doc_id").alias("first"), F.first("print").alias("print"), F.first("mins").alias("mins")), "nodes")
+    loads = rows.groupBy("node").agg(F.first("shingles").alias("shingles"))
     members = nodes.select("node", "print", F.posexplode("mins").alias("k", "low")).select(F.struct("k", "low").alias("shard"), "node", "print")
 
-    def alike(a: bytes, b: bytes) -> bool:
-        return sketch_similarity(a, b, sketch) >= similarity
+    def alike(a: np.ndarray, b: np.ndarray) -> bool:
+        return jaccard_reaches(a, b, similarity)
 
-    labels = connected_components(shard_links(members, radius, alike, nodes.select("node", "least"), 1024))
+    labels = connected_components(shard_links(members, radius, alike, loads, 1024))
     named = materialise(nodes.join(labels, "node").select("node", "first", "component"), "named")
     first = named.groupBy("component").agg(F.min("first").alias("group_id"))
     linked = materialise(named.join(materialise(first, "first"), "component").select("node", "group_id"), "linked")
     table = materialise(nodes.join(linked, "node", "left").select("node", F.coalesce("group_id", "first").alias("group_id")), "groups")
-    out = materialise(rows.select("doc_id", node.alias("node")).join(table, "node").select("doc_id", "group_id"), "groups")
+    out = materialise(rows.select("doc_id", "node").join(table, "node").select("doc_id", "group_id"), "groups")
     drop_table(rows)
     drop_table(nodes)
     return out

@@ -118,3 +118,17 @@ def test_sketch_is_exact_for_small_sets():
     a, b = np.arange(0, 60, dtype="<u4"), np.arange(10, 90, dtype="<u4")
     assert sketch_similarity(a.tobytes(), b.tobytes(), 256) == pytest.approx(50 / 90)
     assert simhash(shingle_hashes(None, 3)) == 0
+
+
+def test_long_texts_are_judged_on_all_shingles(spark):
+    rnd = random.Random(3)
+    texts, want = {}, {}
+    for k in range(60):  # unions of about 1,000 shingles, similarities close to either side of 0.8
+        words = [f"w{rnd.randrange(10**9)}" for _ in range(1000)]
+        other = words[: 886 + k % 9] + [f"x{rnd.randrange(10**9)}" for _ in range(114 - k % 9)]
+        texts[2 * k], texts[2 * k + 1] = " ".join(words), " ".join(other)
+        a, b = (set(shingle_hashes(texts[i].encode(), 5).tolist()) for i in (2 * k, 2 * k + 1))
+        want[2 * k + 1] = 2 * k if len(a & b) / len(a | b) >= 0.8 else 2 * k + 1
+    assert 15 < sum(want[i] % 2 for i in want) < 45
+    got = {r.doc_id: r.group_id for r in near_duplicate_groups(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
+    assert {i: got[i] for i in want} == want
