@@ -10,6 +10,7 @@ most ``part`` members, so a shard of any size is shared out among tasks.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable, Iterable, Iterator
 from itertools import combinations
 
@@ -22,6 +23,10 @@ from focusmatch.plans.components import connected_components
 from focusmatch.runtime import drop_table, materialise
 
 
+#: Bits, as a power of two, of the map of ids whose texts are hashed again.
+SLOTS = 25
+
+
 class BKTree:
     """Fingerprints by Hamming distance; the values are positions in a list."""
 
@@ -96,23 +101,57 @@ def jaccard_reaches(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
     return len(both) == 0 or shared / (len(both) - shared) >= similarity
 
 
-def print_frame(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: str = "text", keys: int = 0, whole_sets: bool = False) -> DataFrame:
+def prefix_length(size: int, similarity: float) -> int:
+    """So many least members of a set, in any order: sets alike by ``similarity`` share one of these."""
+    return size - math.ceil(similarity * size - 1e-9) + 1 if size else 0
+
+
+def prefix_of(shingles: np.ndarray, similarity: float, common: np.ndarray) -> np.ndarray:
+    """The first shingles (32 bits each) in an order that puts the ``common`` ones last, else goes by hash."""
+    if len(common):
+        at = np.minimum(np.searchsorted(common, shingles), len(common) - 1)
+        late = common[at] == shingles
+        shingles = np.concatenate([shingles[~late], shingles[late]])
+    return (shingles[: prefix_length(len(shingles), similarity)] >> np.uint64(16)).astype(np.uint32).view(np.int32)
+
+
+def common_shingles(docs: DataFrame, size: int, text_col: str, sample: int = 4000, most: int = 50_000) -> list[int]:
+    """Shingles that a sample shows to be in many texts, at most ``most``.
+
+    They only order the shingles, and any order gives the same links: it decides how many pairs are looked at.
+    """
+    total = docs.count()
+    seen = docs.select(F.col(text_col).alias("text")).sample(min(1.0, sample / max(total, 1)), 3)
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for text in batch.column(0).cast(pa.binary()):
+                h = np.unique(shingle_hashes(text.as_py(), size) >> np.uint64(16)).astype(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(h)], ["h"])
+
+    often = seen.mapInArrow(run, "h long").groupBy("h").count().where("count > 2").orderBy(F.desc("count"), "h").limit(most)
+    return [r.h for r in often.collect()]  # bounded by ``most``
+
+
+def print_frame(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: str = "text", keys: int = 0, similarity: float | None = None, common: list[int] | None = None) -> DataFrame:
     """Fingerprint of every whole text: ``doc_id, print`` (signed 64 bits).
 
-    ``keys``: also that many min-hashes of the shingles (``mins``).  ``whole_sets``: also
-    all distinct shingles (``shingles``, see :func:`packed`) and the hash of that set
-    (``node``).  A null text counts as empty; its fingerprint is zero and it has no min-hashes.
+    ``keys``: also that many min-hashes of the shingles (``mins``).  ``similarity``: also
+    the hash of the set of shingles (``node``), its ``size`` and its prefix (``prefix``, see
+    :func:`prefix_of`).  A null text counts as empty; its fingerprint is zero and it has no min-hashes.
     """
     import xxhash
 
-    schema = "doc_id long, print long" + ", mins array<long>" * bool(keys) + ", node long, shingles binary" * whole_sets
+    whole_sets = similarity is not None
+    ranks = np.sort(np.array(common or [], np.uint64))
+    schema = "doc_id long, print long" + ", mins array<long>" * bool(keys) + ", node long, size int, prefix array<int>" * whole_sets
     mix = np.random.default_rng(7).integers(0, 1 << 63, keys, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for at in range(0, whole.num_rows, 1000):
                 batch = whole.slice(at, 1000)
-                prints, mins, nodes, sets = [], [], [], []
+                prints, mins, nodes, sizes, starts = [], [], [], [], []
                 for text in batch.column(1).cast(pa.binary()):
                     h = shingle_hashes(text.as_py(), size)
                     prints.append(simhash(h))
@@ -120,17 +159,51 @@ def print_frame(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: st
                         # a multiplied hash ranks shingles anew; its upper bits decide
                         mins.append([int((h * m).min() >> np.uint64(1)) for m in mix] if len(h) else [])
                     if whole_sets:
-                        sets.append(packed(h))
-                        nodes.append(xxhash.xxh64_intdigest(sets[-1]))
+                        shingles = packed(h)
+                        nodes.append(xxhash.xxh64_intdigest(shingles))
+                        sizes.append(len(shingles) // 6)
+                        starts.append(prefix_of(unpacked(shingles), similarity, ranks))
                 columns = [batch.column(0), pa.array(np.array(prints, np.uint64).view(np.int64))]
                 columns += [pa.array(mins, pa.list_(pa.int64()))] * bool(keys)
                 if whole_sets:
-                    columns += [pa.array(np.array(nodes, np.uint64).view(np.int64)), pa.array(sets, pa.binary())]
-                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "print"] + ["mins"] * bool(keys) + ["node", "shingles"] * whole_sets)
+                    columns += [pa.array(np.array(nodes, np.uint64).view(np.int64)), pa.array(sizes, pa.int32()), pa.array(starts, pa.list_(pa.int32()))]
+                yield pa.RecordBatch.from_arrays(columns, ["doc_id", "print"] + ["mins"] * bool(keys) + ["node", "size", "prefix"] * whole_sets)
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
 
 
+def shingle_sets(docs: DataFrame, needed: DataFrame, size: int, id_col: str, text_col: str) -> DataFrame:
+    """``node, shingles`` of the nodes in ``needed`` (``node, first``), from the texts, which are hashed again.
+
+    Sets are larger than anything else here, so they are not written with the
+    fingerprints; a bitmap of the hashed ids lets other texts go before they are read.
+    """
+    import xxhash
+
+    slot = lambda id_: F.pmod(F.xxhash64(id_), F.lit(1 << SLOTS))
+    place = slot(F.col("first")) + 1  # buckets count from one
+    maps = needed.where("first is not null").groupBy(F.bitmap_bucket_number(place).alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place)).alias("bits"))
+    bits = np.zeros(1 << SLOTS >> 3, np.uint8)
+    for r in maps.collect():  # 4 MB in all, whatever the corpus
+        part = np.frombuffer(bytes(r.bits), np.uint8)
+        bits[(r.k - 1) * 4096 : r.k * 4096] = part
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = batch.column(0).to_numpy(zero_copy_only=False)
+            wanted = at < 0
+            wanted |= bits[np.maximum(at, 0) >> 3] >> (np.maximum(at, 0) & 7).astype(np.uint8) & 1 == 1
+            texts = batch.column(1).filter(pa.array(wanted)).cast(pa.binary())
+            for k in range(0, len(texts), 500):
+                sets = [packed(shingle_hashes(t.as_py(), size)) for t in texts[k : k + 500]]
+                nodes = np.array([xxhash.xxh64_intdigest(x) for x in sets], np.uint64).view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(nodes), pa.array(sets, pa.binary())], ["node", "shingles"])
+
+    number = F.col(id_col).cast("long")
+    found = docs.select(F.when(number.isNull(), -1).otherwise(slot(number)).alias("slot"), F.col(text_col).alias("text")).mapInArrow(run, "node long, shingles binary")
+    return found.join(needed.select("node").hint("merge"), "node").groupBy("node").agg(F.first("shingles").alias("shingles"))
+
+
 def block_keys(radius: int, blocks: int) -> list[tuple[int, int]]:
     """(number, bit mask) of every choice of blocks that may stay equal.
 
@@ -146,11 +219,11 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool] | None = None, loads: DataFrame | None = None, part: int = 2048) -> DataFrame:
+def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool] | None = None, loads: Callable[[DataFrame], DataFrame] | None = None, part: int = 2048) -> DataFrame:
     """Links ``(a, b)`` that join all members within ``radius`` of each other in some shard.
 
     ``members``: ``shard, node, print``.  With ``alike`` a pair must also agree by its
-    whole ``shingles``, which ``loads`` (``node, shingles``) gives; these go only to the
+    whole ``shingles``, which ``loads`` gives for a frame of nodes (``node, shingles``); these go only to the
     members that share a shard with another, and of shards with the same members one is
     searched.  A tree's members that are joined already are not joined again,
     and the links of a group make a tree of eight branches, so links are as many
@@ -166,7 +239,8 @@ def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np
     size = materialise(size, "shards")
     kept = members.join(size.hint("merge"), "shard")
     if alike:
-        kept = materialise(kept, "members").join(loads.hint("merge"), "node")
+        kept = materialise(kept, "members")
+        kept = kept.join(loads(kept.select("node").distinct()).hint("merge"), "node")
     kept = kept.withColumn("parts", F.ceil(F.col("n") / part).cast("int"))
     kept = kept.withColumn("own", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
     # a tree goes to its own part and to every later one, whose members search it
@@ -224,6 +298,75 @@ def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np
     return cells.mapInArrow(run, "a long, b long")
 
 
+def prefix_pairs(nodes: DataFrame, similarity: float) -> DataFrame:
+    """Pairs ``(a, b)`` of different components that may be alike by ``similarity``; none that is gets lost.
+
+    ``nodes``: ``node, component, size, prefix``.  Of two sets that are so alike let A's
+    prefix end first: what they share up to there is in both prefixes, and A has
+    only ``size - prefix`` further members, so the count of common prefix members
+    has a lower bound, which unlike texts with a few common passages do not reach.
+    """
+    rows = nodes.select(F.explode("prefix").alias("token"), "node", "component", "size").repartition("token").sortWithinPartitions("token", "node")
+
+    def pairs(token: np.ndarray, node: np.ndarray, component: np.ndarray, size: np.ndarray) -> Iterator[pa.RecordBatch]:
+        edges = np.flatnonzero(np.concatenate([[True], token[1:] != token[:-1], [True]]))
+        starts, ends = edges[:-1], edges[1:]
+        mixed = np.minimum.reduceat(component, starts) != np.maximum.reduceat(component, starts)
+        found_a, found_b, held = [], [], 0
+        for start, end in zip(starts[mixed].tolist(), ends[mixed].tolist()):
+            order = np.argsort(size[start:end], kind="stable") + start
+            n, sizes, comps = node[order], size[order], component[order]
+            last = np.searchsorted(sizes, np.floor(sizes / similarity + 1e-9), "right")  # longer ones are too long
+            for k in range(len(n) - 1):
+                others = n[k + 1 : last[k]][comps[k + 1 : last[k]] != comps[k]]
+                if len(others):
+                    found_a.append(np.minimum(n[k], others))
+                    found_b.append(np.maximum(n[k], others))
+                    held += len(others)
+                if held > 1 << 16:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], ["a", "b"])
+                    found_a, found_b, held = [], [], 0
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found_a)), pa.array(np.concatenate(found_b))], ["a", "b"])
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kept = None
+        for batch in batches:
+            columns = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(4)]
+            if kept is not None:
+                columns = [np.concatenate(c) for c in zip(kept, columns)]
+            if not len(columns[0]):
+                continue
+            cut = int(np.searchsorted(columns[0], columns[0][-1]))  # the last token may go on in the next batch
+            if cut:
+                yield from pairs(*[c[:cut] for c in columns])
+            kept = [c[cut:] for c in columns]
+        if kept is not None:
+            yield from pairs(*kept)
+
+    counted = materialise(rows.mapInArrow(run, "a long, b long").groupBy("a", "b").agg(F.count("*").alias("shared")), "pairs")
+    size = nodes.select("node", "size", F.size("prefix").alias("start"))
+    for end in ("a", "b"):
+        counted = counted.join(size.select(F.col("node").alias(end), F.col("size").alias(f"size_{end}"), F.col("start").alias(f"start_{end}")), end)
+    needed = F.ceil((F.col("size_a") + F.col("size_b")) * (similarity / (1 + similarity)) - 1e-6)
+    return counted.where(F.col("shared") + F.greatest(F.col("size_a") - F.col("start_a"), F.col("size_b") - F.col("start_b")) >= needed).select("a", "b")
+
+
+def exact_links(pairs: DataFrame, loads: Callable[[DataFrame], DataFrame], similarity: float) -> DataFrame:
+    """Those of the pairs ``(a, b)`` whose whole ``shingles`` are alike by ``similarity``."""
+    pairs = materialise(pairs, "pairs")
+    ends = materialise(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "ends")
+    sets = materialise(loads(ends), "sets")
+    whole = pairs.join(sets.select(F.col("node").alias("a"), F.col("shingles").alias("set_a")), "a").join(sets.select(F.col("node").alias("b"), F.col("shingles").alias("set_b")), "b")
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = [jaccard_reaches(unpacked(x.as_py()), unpacked(y.as_py()), similarity) for x, y in zip(batch.column(2), batch.column(3))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    return whole.select("a", "b", "set_a", "set_b").mapInArrow(run, "a long, b long")
+
+
 def fingerprint_components(prints: DataFrame, radius: int = 2, blocks: int = 4) -> DataFrame:
     """``doc_id, print, component_id`` of a frame of ``doc_id, print``.
 
@@ -247,22 +390,30 @@ def fingerprint_components(prints: DataFrame, radius: int = 2, blocks: int = 4)
 def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 20, keys: int = 6, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, group_id`` where texts of ``similarity`` or more on shingles are one group.
 
-    At such a similarity fingerprints of 64 bits differ by up to a third of their
-    bits, far beyond what equal blocks can find, so here the shards are the
-    min-hashes of the shingles: two texts share each of ``keys`` with a chance equal
-    to their similarity (0.8: all but one pair in 15,000 share one).  BK-trees
-    search within ``radius``, and a pair counts if its whole shingle sets agree.
+    Most links are found where texts share one of ``keys`` min-hashes and BK-trees
+    show their fingerprints to be within ``radius``, which joins large groups at
+    little cost but can miss pairs.  What is left between their components is
+    found by an exact filter on the first shingles in a common order.  A pair
+    counts if its whole shingle sets agree, in both steps.
     Groups bear their smallest doc_id; empty texts are one group.
     """
-    rows = materialise(print_frame(docs, size, id_col, text_col, keys, True), "prints")
-    nodes = materialise(rows.groupBy("node").agg(F.min("doc_id").alias("first"), F.first("print").alias("print"), F.first("mins").alias("mins")), "nodes")
-    loads = rows.groupBy("node").agg(F.first("shingles").alias("shingles"))
+    common = common_shingles(docs, size, text_col)
+    rows = materialise(print_frame(docs, size, id_col, text_col, keys, similarity, common), "prints")
+    nodes = materialise(rows.groupBy("node").agg(F.min("doc_id").alias("first"), F.first("print").alias("print"), F.first("mins").alias("mins"), F.first("size").alias("size"), F.first("prefix").alias("prefix")), "nodes")
+
+    def loads(ends: DataFrame) -> DataFrame:
+        return shingle_sets(docs, materialise(nodes.select("node", "first").join(ends, "node"), "needed"), size, id_col, text_col)
+
     members = nodes.select("node", "print", F.posexplode("mins").alias("k", "low")).select(F.struct("k", "low").alias("shard"), "node", "print")
 
     def alike(a: np.ndarray, b: np.ndarray) -> bool:
         return jaccard_reaches(a, b, similarity)
 
-    labels = connected_components(shard_links(members, radius, alike, loads, 1024))
+    quick = materialise(shard_links(members, radius, alike, loads, 1024), "links")
+    labels = connected_components(quick)
+    placed = materialise(nodes.join(labels, "node", "left").select("node", F.coalesce("component", "node").alias("component"), "size", "prefix"), "placed")
+    rest = materialise(exact_links(prefix_pairs(placed, similarity), loads, similarity), "links")
+    labels = connected_components(quick.unionByName(rest))
     named = materialise(nodes.join(labels, "node").select("node", "first", "component"), "named")
     first = named.groupBy("component").agg(F.min("first").alias("group_id"))
     linked = materialise(named.join(materialise(first, "first"), "component").select("node", "group_id"), "linked")
@@ -270,6 +421,7 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.
     out = materialise(rows.select("doc_id", "node").join(table, "node").select("doc_id", "group_id"), "groups")
     drop_table(rows)
     drop_table(nodes)
+    drop_table(placed)
     return out
 
 

@@ -132,3 +132,47 @@ def test_long_texts_are_judged_on_all_shingles(spark):
     assert 15 < sum(want[i] % 2 for i in want) < 45
     got = {r.doc_id: r.group_id for r in near_duplicate_groups(spark.createDataFrame(list(texts.items()), "doc_id long, text string")).collect()}
     assert {i: got[i] for i in want} == want
+
+
+def test_no_pair_is_lost_before_its_similarity_is_taken(spark):
+    rnd = random.Random(6)
+    texts = {}
+    while len(texts) < 80:  # four of five shingles the same, fingerprints over 20 bits apart
+        words = [f"w{rnd.randrange(10**9)}" for _ in range(9)]
+        a, b = " ".join(words[:8]), " ".join(words)
+        if (simhash(shingle_hashes(a.encode(), 5)) ^ simhash(shingle_hashes(b.encode(), 5))).bit_count() > 20:
+            texts[len(texts)] = a
+            texts[len(texts)] = b
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    want = {i: i - i % 2 for i in texts}
+    assert {r.doc_id: r.group_id for r in near_duplicate_groups(docs).collect()} == want
+    assert {r.doc_id: r.group_id for r in near_duplicate_groups(docs, keys=1, radius=0).collect()} == want
+
+
+def test_exact_groups_by_brute_force(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    sets = {r.doc_id: frozenset(shingle_hashes((r.text or "").encode(), 5).tolist()) for r in docs.collect()}
+    where, shared = {}, {}
+    for i in sorted(sets):
+        counts = {}
+        for h in sets[i]:
+            for j in where.setdefault(h, []):
+                counts[j] = counts.get(j, 0) + 1
+            where[h].append(i)
+        shared |= {(j, i): n for j, n in counts.items()}
+    up = {i: i for i in sets}
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for (a, b), n in shared.items():
+        if n / (len(sets[a]) + len(sets[b]) - n) >= 0.8:
+            a, b = root(a), root(b)
+            up[max(a, b)] = min(a, b)
+    empty = [i for i in sorted(sets) if not sets[i]]
+    for i in empty:
+        up[i] = empty[0]
+    got = {r.doc_id: r.group_id for r in near_duplicate_groups(docs, keys=1, radius=2).collect()}
+    assert got == {i: root(i) for i in sets}
