@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from functools import reduce
+from itertools import count
 
 from pyspark.sql import Column, DataFrame, functions as F
 
@@ -50,14 +51,14 @@ def neighbourhood(edges: DataFrame, radius: int = 2, sources: DataFrame | None =
     return out.join(targets.select(*keys, "b"), [*keys, "b"], "left_semi").select(*keys, "a", "b", "dist") if targets is not None else out
 
 
-def distance(edges: DataFrame, a: str, b: str, cap: int = 20) -> int | None:
-    """Hops of a shortest path, or None if there is none of at most ``cap``."""
+def distance(edges: DataFrame, a: str, b: str, cap: int | None = None) -> int | None:
+    """Hops of a shortest path, or None if there is none (with ``cap``: none of at most so many hops)."""
     if a == b:
         return 0
     spark = edges.sparkSession
     seen = materialise(spark.createDataFrame([(a,)], "v string"), "front")
     front = seen
-    for d in range(1, cap + 1):
+    for d in count(1) if cap is None else range(1, cap + 1):
         new = front.join(edges.withColumnRenamed("a", "v"), "v").select(F.col("b").alias("v")).distinct().join(seen, "v", "left_anti")
         front = materialise(new, "front")
         if front.where(F.col("v") == b).limit(1).count():

@@ -312,3 +312,10 @@ def test_model_checks_columns(spark):
     up = spark.createDataFrame([("hasx", "has")], "rel string, parent_rel string")
     rolled = Ontology.from_rows(spark, [("a", "a")], [("a", "b", "hasx"), ("a", "c", "r")]).rolled_up(up)
     assert {r.rel for r in rolled.relations.collect()} == {"has", "r"}
+
+
+def test_distance_has_no_cap_unless_given(spark):
+    chain = [(f"c{k:02}", f"c{k + 1:02}") for k in range(22)]
+    edges = spark.createDataFrame(chain + [(b, a) for a, b in chain], "a string, b string")
+    assert G.distance(edges, "c00", "c22") == 22
+    assert G.distance(edges, "c00", "c03", 2) is None
