@@ -2,10 +2,12 @@
 
 A rolling hash of the last seven bytes decides where a text is cut, so an edit
 moves only the cuts near it.  A cut falls where the hash's lowest bits are all
-ones; the block size is two to the number of these bits.  Each chunk gives one
-letter, and a fingerprint holds the letters at a block size that fits the text's
-length and at twice that.  Fingerprints are compared by edit distance where they
-have a block size in common.
+ones; the block size is two to the number of these bits.  Of places that follow
+each other by less than an eighth of the block only the first counts, so a text
+that repeats itself has no more letters than any other of its length.  Each chunk
+gives one letter, and a fingerprint holds the letters at a block size that fits the
+text's length and at twice that.  Fingerprints are compared by edit distance where
+they have a block size in common.
 """
 
 from __future__ import annotations
@@ -16,12 +18,21 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, Window, functions as F
+
+from focusmatch.runtime import materialise
 
 WINDOW = 7
 #: Letters a signature is meant to have at its block size.
 LETTERS = 64
-SMALLEST = 1
+#: How often the block is halved at most where a text has few cuts.
+HALVINGS = 2
+#: Part of the block that parts two cuts at least; with ``HALVINGS`` it bounds a signature at 2 ** HALVINGS * LETTERS * APART letters and one.
+APART = 8
+#: Bytes whose rolling hashes are held at once.
+PIECE = 1 << 20
+#: Bytes of text a range of documents is meant to have.
+RANGE = 1 << 26
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
 #: Common run of letters without which two signatures count as unlike (half the shorter one, if that is less).
 COMMON = 5
@@ -38,29 +49,50 @@ def rolling(data: np.ndarray) -> np.ndarray:
     return out ^ (out >> np.uint32(13))
 
 
+def cut_places(text: bytes, levels: range) -> dict[int, list[int]]:
+    """Ends of chunks at each number of bits in ``levels``, the text's own end left out.
+
+    A place counts if no other place of its level is less than ``max(1, block //
+    APART)`` before it.  Hashes are held for a piece of the text at a time.
+    """
+    data = np.frombuffer(text, np.uint8)
+    found: dict[int, list[np.ndarray]] = {bits: [] for bits in levels}
+    last = {bits: -len(text) - (1 << bits) for bits in levels}
+    for at in range(0, len(data), PIECE):
+        before = min(at, WINDOW - 1)
+        marks = rolling(data[at - before : at + PIECE])[before:]
+        raw = np.arange(len(marks))
+        for bits in levels:
+            ones = (1 << bits) - 1
+            raw = raw[(marks[raw] & ones) == ones]  # a coarser level's places are among the finer one's
+            if len(raw):
+                places = raw + at
+                gaps = np.diff(places, prepend=last[bits])
+                last[bits] = int(places[-1])
+                found[bits].append(places[gaps >= max(1, (1 << bits) // APART)] + 1)
+    return {bits: [int(x) for part in parts for x in part if x != len(text)] for bits, parts in found.items()}
+
+
 def fingerprint(text: bytes) -> str:
-    """``block:letters:letters at twice the block``; an empty text has no letters."""
-    bits = SMALLEST.bit_length() - 1
-    while (LETTERS << bits) < len(text):
-        bits += 1
-    marks = rolling(np.frombuffer(text, np.uint8))
-    while True:
-        cuts = np.flatnonzero((marks & ((1 << bits) - 1)) == (1 << bits) - 1)
-        if len(cuts) >= LETTERS // 2 or (1 << bits) <= SMALLEST:
-            break
-        bits -= 1
-    coarse = cuts[(marks[cuts] >> np.uint32(bits)) & 1 == 1]
-    return f"{1 << bits}:{_letters(text, cuts)}:{_letters(text, coarse)}"
-
-
-def _letters(text: bytes, cuts: np.ndarray) -> str:
+    """``block:letters:letters at twice the block``; an empty text has no letters.
+
+    The block is the least power of two with ``LETTERS`` blocks or fewer to the text,
+    halved up to ``HALVINGS`` times while there are fewer than half of ``LETTERS`` cuts.
+    """
+    high = 0
+    while (LETTERS << high) < len(text):
+        high += 1
+    low = max(0, high - HALVINGS)
+    cuts = cut_places(text, range(low, high + 2))
+    bits = next((b for b in range(high, low, -1) if len(cuts[b]) >= LETTERS // 2), low)
+    return f"{1 << bits}:{_letters(text, cuts[bits])}:{_letters(text, cuts[bits + 1])}"
+
+
+def _letters(text: bytes, ends: list[int]) -> str:
     if not text:
         return ""
-    ends = (cuts + 1).tolist()
-    if not ends or ends[-1] != len(text):
-        ends.append(len(text))
     view, at, out = memoryview(text), 0, []
-    for end in ends:
+    for end in [*ends, len(text)]:
         out.append(ALPHABET[zlib.crc32(view[at:end]) & 63])
         at = end
     return "".join(out)
@@ -95,7 +127,7 @@ def likeness(a: Column, b: Column) -> Column:
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, fingerprint`` of every whole text (null: empty)."""
+    """``doc_id, fingerprint`` of every whole text (null: empty); repeated rows each have theirs, no rows give none."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -106,72 +138,73 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 EDITED = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, next_fingerprint string"
+DONE, FIRST, LAST = 0, 1, 2
+SWEPT = f"part int, role int, text string, {EDITED}"
+
+
+def _edited(doc_id: int | None, text: str, mark: str, following: str, following_mark: str) -> tuple:
+    k = len(text) // 3
+    edited = (text[: len(text) - k] + following[:k]).encode()
+    return doc_id, len(text), hashlib.sha256(edited).hexdigest(), mark, fingerprint(edited), following_mark
 
 
 def edited_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Fingerprints of every text, of its edited form and of the next text.
+    """Fingerprints of every text (null: empty), of its edited form and of the next text.
 
     The next document is that with the next smaller id; after the last comes the
-    first; nulls are smallest, and equal ids go by a hash of their text.  The edited text has its last third (rounded
-    down, code points) replaced by the first as many of the next text.
-
-    Rows are dealt out by ranges of ids, so neighbours meet in one task.  The one
-    document at the head of each range is also sent to the range before it: the
-    texts are shuffled once, and the driver sees one id a range.
+    first.  Null ids are smallest, equal ids go by a hash of their text, and rows
+    equal in both follow each other in any order, which leaves the answer as it is.  The
+    edited text has its last third (rounded down, code points) replaced by the
+    first as many of the next text.  A document that is alone follows itself; no rows
+    give none; further columns are left out.
+
+    Rows are dealt out by ranges of ids, as many as the bytes of all texts ask for, and
+    neighbours meet in one task.  The first and the last document of each range are
+    written with their texts, and a join of these two rows a range settles the rest.
     """
     spark = docs.sparkSession
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("tie", F.xxhash64("text"))
-    ranges = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    cuts = rows.stat.approxQuantile("doc_id", [k / ranges for k in range(1, ranges)], 0.1 / ranges) if ranges > 1 else []
-    cuts = sorted({int(c) for c in cuts}, reverse=True)
-    # range 0 has the largest ids
-    place = F.lit(len(cuts))
-    if cuts:
-        bounds = F.array(*[F.lit(c).cast("long") for c in reversed(cuts)])
-        place = F.when(F.col("doc_id").isNull(), len(cuts)).otherwise(len(cuts) - F.size(F.filter(bounds, lambda c: c <= F.col("doc_id"))))
-    rows = rows.withColumn("range", place.cast("int"))
-    top = F.max(F.struct(F.coalesce(F.col("doc_id"), F.lit(-(1 << 63))).alias("id"), F.col("tie").alias("tie")))
-    heads = {r.range: r.head for r in rows.groupBy("range").agg(top.alias("head")).collect()}  # one row a range
-    present = sorted(heads)
-    if not present:
-        return spark.createDataFrame([], EDITED)
-    before = {r: present[k - 1] for k, r in enumerate(present)}
-    guest = F.lit(None).cast("int")
-    for r in present:
-        is_head = (F.col("range") == r) & (F.coalesce("doc_id", F.lit(-(1 << 63))) == heads[r].id) & (F.col("tie") == heads[r].tie)
-        guest = F.when(is_head, before[r]).otherwise(guest)
-    sent = F.array_compact(F.array(F.struct(F.col("range").alias("to"), F.lit(0).alias("guest")), F.when(guest.isNotNull(), F.struct(guest.alias("to"), F.lit(1).alias("guest")))))
-    dealt = rows.withColumn("sent", F.explode(sent)).select(F.col("sent.to").alias("to"), F.col("sent.guest").alias("guest"), "doc_id", "tie", "text")
-    dealt = dealt.repartition(ranges, "to").sortWithinPartitions("to", "guest", F.desc_nulls_last("doc_id"), F.desc("tie"))
-
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out: list[tuple] = []
-        held = None  # range, id, text, bytes, fingerprint
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumns({"tie": F.xxhash64("text"), "row": F.monotonically_increasing_id()})
+    size = rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    ranges = max(int(spark.conf.get("spark.sql.shuffle.partitions")), size // RANGE + 1)
+    order = [F.desc_nulls_last("doc_id"), F.desc("tie"), F.desc("row")]  # the row parts ids and texts that come too often for one range
+    dealt = rows.repartitionByRange(ranges, *order).sortWithinPartitions(*order).select("doc_id", "text")
 
-        def pair(row: tuple, nxt: tuple) -> None:
-            _, doc_id, text, mark = row
-            k = len(text) // 3
-            edited = (text[: len(text) - k] + nxt[2][:k]).encode()
-            out.append((doc_id, len(text), hashlib.sha256(edited).hexdigest(), mark, fingerprint(edited), nxt[3]))
+    def sweep(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
 
+        part, out, held, size = TaskContext.get().partitionId(), [], None, 0
         for batch in batches:
-            columns = [batch.column(k).to_pylist() for k in (0, 1, 2, 4)]
-            for to, is_guest, doc_id, text in zip(*columns):
-                if is_guest and (held is None or held[0] != to):
-                    continue  # a repeated head
-                row = (to, doc_id, text, fingerprint(text.encode()))
-                if held is not None and held[0] == to:
-                    pair(held, row)
-                held = None if is_guest else row
+            for doc_id, text in zip(*(c.to_pylist() for c in batch.columns)):
+                mark = fingerprint(text.encode())
+                if held is None:
+                    out.append((part, FIRST, text, doc_id, len(text), None, mark, None, None))
+                else:
+                    out.append((part, DONE, None, *_edited(*held, text, mark)))
+                held = doc_id, text, mark
                 if len(out) >= 2048:
-                    yield _frame(out)
+                    yield _frame(out, SWEPT)
                     out = []
+        if held is not None:
+            out.append((part, LAST, held[1], held[0], len(held[1]), None, held[2], None, None))
         if out:
-            yield _frame(out)
+            yield _frame(out, SWEPT)
+
+    swept = materialise(dealt.mapInArrow(sweep, SWEPT), "swept")
+    by_part = Window.orderBy("part")  # one number a range
+    heads = swept.where(F.col("role") == FIRST)
+    turns = heads.select("part", F.coalesce(F.lead("part").over(by_part), F.min("part").over(Window.partitionBy())).alias("next"))
+    ends = swept.where(F.col("role") == LAST).join(turns, "part")
+    meeting = ends.join(heads.select(F.col("part").alias("next"), F.col("text").alias("following"), F.col("fingerprint").alias("following_mark")), "next")
+
+    def meet(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(batch.num_rows):  # whole texts: one pair at a time
+                yield _frame([_edited(*(c[0].as_py() for c in batch.slice(at, 1).columns))], EDITED)
 
-    return dealt.mapInArrow(run, EDITED)
+    return swept.where(F.col("role") == DONE).drop("part", "role", "text").unionByName(meeting.select("doc_id", "text", "fingerprint", "following", "following_mark").mapInArrow(meet, EDITED))
 
 
-def _frame(rows: list[tuple]) -> pa.RecordBatch:
-    kinds = [pa.int64(), pa.int64()] + [pa.string()] * 4
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], [f.split()[0] for f in EDITED.split(", ")])
+def _frame(rows: list[tuple], schema: str) -> pa.RecordBatch:
+    kinds = {"int": pa.int32(), "long": pa.int64(), "string": pa.string()}
+    names, types = zip(*(x.split() for x in schema.split(", ")))
+    return pa.RecordBatch.from_arrays([pa.array(c, kinds[t]) for c, t in zip(zip(*rows), types)], list(names))

@@ -8,6 +8,10 @@ from focusmatch.llm.piecewise import edited_fingerprints, likeness
 
 
 def op9_piecewise_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row a document, nulls and copies included: see :func:`edited_fingerprints` for order, ties and empty tables.
+
+    Signatures are bounded whatever the text, so the likenesses cost a bounded time a row.
+    """
     found = edited_fingerprints(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
     own = found["fingerprint"]
     near = {"near_edited": likeness(own, found["edited_fingerprint"]), "near_next": likeness(own, found["next_fingerprint"])}

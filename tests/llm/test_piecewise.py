@@ -1,8 +1,11 @@
 import hashlib
 import random
+import time
+import zlib
 
 import numpy as np
 
+from focusmatch.llm import piecewise as P
 from focusmatch.llm.piecewise import edited_fingerprints, fingerprint, fingerprints, likeness, rolling
 from focusmatch.llm.q_piecewise import op9_piecewise_fingerprints
 
@@ -33,6 +36,74 @@ def plain_likeness(a, b):
     return of(a1, b2) if sa == 2 * sb else of(a2, b1) if sb == 2 * sa else 0.0
 
 
+def plain_fingerprint(text):
+    """The definition, byte by byte in plain integers."""
+    hashes, place = [], 0
+    for place in range(len(text)):
+        h = 0
+        for k in range(min(7, place + 1)):
+            h += (text[place - k] + 1) * pow(0x9E3779B1, k + 1, 1 << 32)
+        h &= 0xFFFFFFFF
+        h ^= h >> 15
+        h = h * 0x85EBCA6B & 0xFFFFFFFF
+        hashes.append(h ^ h >> 13)
+
+    def chunks(block):
+        out, start, last = [], 0, None
+        for i, h in enumerate(hashes):
+            if h % block == block - 1:
+                if (last is None or i - last >= max(1, block // 8)) and i + 1 < len(text):
+                    out.append(text[start : i + 1])
+                    start = i + 1
+                last = i
+        return out + [text[start:]] * bool(text)
+
+    block = 1
+    while block * 64 < len(text):
+        block *= 2
+    least = max(1, block // 4)
+    while block > least and len(chunks(block)) - 1 < 32:
+        block //= 2
+    line = lambda b: "".join(P.ALPHABET[zlib.crc32(c) % 64] for c in chunks(b))
+    return f"{block}:{line(block)}:{line(block * 2)}"
+
+
+def test_fingerprint_against_its_definition(monkeypatch):
+    rnd = random.Random(5)
+    texts = [b"", b"a", b"aaaaaaaa", b"ab" * 700, "né".encode() * 900, b"a line that comes again\n" * 200, bytes(5000)]
+    texts += [bytes(rnd.choices(b"abcdefgh ", k=n)) for n in (7, 40, 64, 65, 129, 700, 4096, 9000)]
+    for piece in (P.PIECE, 100):  # hashes in pieces are those of the whole
+        monkeypatch.setattr(P, "PIECE", piece)
+        for text in texts:
+            assert fingerprint(text) == plain_fingerprint(text), text[:40]
+
+
+def test_long_repetitive_texts(spark):
+    n = 5_000_000
+    line = "the same line of a form, again and again 0123456789\n"
+    rows = [(1, "0" * n), (2, ("a phrase " * (n // 9 + 1))[:n]), (3, (line * (n // len(line) + 1))[:n]), (4, "z" * 40_000), (5, "=" * n)]
+    began = time.time()
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = edited_fingerprints(docs)
+    got = got.select("*", likeness(got.fingerprint, got.edited_fingerprint).alias("x"), likeness(got.fingerprint, got.next_fingerprint).alias("y")).collect()
+    assert time.time() - began < 60
+    most = P.LETTERS * P.APART * 2**P.HALVINGS + 1
+    assert len(got) == 5 and all(len(part) <= most for r in got for part in r.fingerprint.split(":")[1:])
+    assert all(0 <= r.x <= 1 and 0 <= r.y <= 1 for r in got)
+    for c in range(32, 127):
+        assert len(fingerprint(bytes([c]) * 100_000)) < 3 * most
+
+
+def test_null_and_equal_ids_in_many_ranges(spark):
+    rows = [(None, "the same text " * 20)] * 60 + [(7, f"text {k} " * 30) for k in range(60)] + [(k, f"other {k} " * 10) for k in range(100, 130)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    got = edited_fingerprints(docs).collect()
+    assert len(got) == 150
+    # the next texts are the same multiset as the texts: everyone follows someone
+    assert sorted(r.fingerprint for r in got) == sorted(r.next_fingerprint for r in got)
+    assert {r.doc_id: r.next_fingerprint for r in got}[100] in {fingerprint(t.encode()) for i, t in rows if i == 7}
+
+
 def test_query_against_brute_force(spark):
     sf = "/root/testdata/sf0.001"
     docs = sorted(((r.doc_id, r.text) for r in spark.read.parquet(f"{sf}/documents.parquet").collect()), reverse=True)
@@ -79,3 +150,4 @@ def test_nulls_ties_and_empty(spark):
     assert edited_fingerprints(docs.limit(0)).collect() == []
     assert len(edited_fingerprints(docs.where("doc_id = 1")).collect()) == 1
     assert {r.fingerprint for r in fingerprints(docs.where("doc_id < 3")).collect()} == {"1::"}
+    assert {r.fingerprint for r in edited_fingerprints(docs.where("doc_id = 1").select("doc_id", "text", docs.guest.alias("part"))).collect()} == {"1::"}
