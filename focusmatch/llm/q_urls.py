@@ -19,6 +19,7 @@ def page_outcomes(pages: DataFrame, labels: DataFrame) -> DataFrame:
 
 
 def op8_url_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A verdict for every page: see :func:`focusmatch.llm.urls.judge` for nulls, repeats and hosts without outcomes."""
     pages = spark.read.parquet(f"{sf_dir}/pages.parquet").select("page_id", "url")
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     return U.judge(pages, page_outcomes(pages, labels), RULES).select("page_id", "host", "path", "rule", "verdict")
@@ -42,6 +43,14 @@ def _level(name: str, above: str, keys: str) -> str:
 {name}_p as (select {keys}, rate as mean, rate - {U.BOUND} * sqrt(rate * (1 - rate) / (total + 1)) as low from {name}_r)"""
 
 
+_BARE = "regexp_replace(host, ':[0-9]*$', '')"
+_LAST = f"array_to_string(list_slice(string_split({_BARE}, '.'), -{{}}, -1), '.')"
+_IS_TWO = f"{_LAST.format(2)} in (" + ", ".join(f"'{x}'" for x in U.TWO_LABELS) + ")"
+_IS_ADDRESS = f"regexp_matches({_BARE}, '^[0-9]{{1,3}}([.][0-9]{{1,3}}){{3}}$')"
+_CUT = f"""
+    case when {_IS_ADDRESS} then {_BARE} when {_IS_TWO} then {_LAST.format(3)} else {_LAST.format(2)} end as domain,
+    case when {_IS_ADDRESS} then '' when {_IS_TWO} then {_LAST.format(2)} else {_LAST.format(1)} end as suffix"""
+
 ORACLE = (
     r"""
 with parts as (
@@ -56,14 +65,19 @@ known as (
   from parts join one on try_cast(regexp_extract(path, '^/[a-z]+/([0-9]{1,18})', 1) as bigint) = doc_id
   where bad is not null group by host
 ),
-hosts as (
-  select host, array_to_string(list_slice(string_split(host, '.'), -2, -1), '.') as domain, string_split(host, '.')[-1] as suffix, n, bad from known
-),
-top as (select sum(bad) / sum(n) as mean from hosts),"""
+hosts as (select host, n, bad, @cut from known),
+top as (select sum(bad) / sum(n) as mean from hosts),""".replace("@cut", _CUT)
     + ",".join([_level("suffix", "top", "suffix"), _level("domain", "suffix", "suffix, domain"), _level("host", "domain", "suffix, domain, host")])
     + ",\nrules(rule, verdict) as (values "
     + ", ".join(f"('{r}', '{v}')" for r, v in RULES.items())
     + f"""),
+new as (
+  select host, coalesce(d.mean, s.mean, t.mean) as m,
+    case when d.mean is not null then h.w / (h.w + 1) when s.mean is not null then h.w / (h.w + 1) * dw.w / (dw.w + 1) else h.w / (h.w + 1) * dw.w / (dw.w + 1) * sw.w / (sw.w + 1) end as keeps
+  from (select host, {_CUT} from (select distinct host from parts) where host not in (select host from host_p)) x
+  left join domain_p d using (suffix, domain) left join suffix_p s using (suffix) cross join top t cross join host_w h cross join domain_w dw cross join suffix_w sw
+),
+bounds as (select host, low from host_p union all select host, m - {U.BOUND} * sqrt(m * (1 - m) * (1 - keeps)) from new),
 fits as (
   select p.page_id, p.host, p.path, r.rule, r.verdict,
     row_number() over (partition by p.page_id order by length(r.rule) desc) as k
@@ -72,7 +86,7 @@ fits as (
 )
 select p.page_id, p.host, p.path, f.rule,
   coalesce(f.verdict, case when h.low > {U.LIMIT} then 'block' else 'allow' end) as verdict
-from parts p left join fits f on f.page_id = p.page_id and f.k = 1 left join host_p h on h.host = p.host
+from parts p left join fits f on f.page_id = p.page_id and f.k = 1 left join bounds h on h.host = p.host
 """
 )
 

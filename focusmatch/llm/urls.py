@@ -3,8 +3,9 @@
 Reputation comes from pages with known outcomes (bad or not).  Counts of hosts,
 registered domains and suffixes are shrunk one into the next: a level's posterior
 mean is the prior mean of the level below, with as much weight as a beta-binomial
-prior fitted to that level gives it.  A host is blocked when the lower bound of
-its posterior bad rate exceeds a limit.
+prior fitted to that level gives it.  A host without outcomes has the prior that its
+registered domain, else its suffix, else all pages give it.  A host is blocked when
+the lower bound of its posterior bad rate exceeds a limit.
 """
 
 from __future__ import annotations
@@ -32,13 +33,30 @@ def path_of(url: Column) -> Column:
     return F.when(url.contains("://"), F.regexp_extract(url, r"(?s)^.*?://[^/?#]*([^?#]*)", 1)).otherwise("")
 
 
-def domain_of(host: Column) -> Column:
-    """Last two labels, the registered domain where suffixes have one label."""
-    return F.substring_index(host, ".", -2)
+# fixed values: public suffixes of two labels under which anyone may register
+TWO_LABELS = (
+    "ac.uk", "co.uk", "gov.uk", "org.uk", "com.au", "net.au", "org.au", "co.nz", "org.nz", "co.jp", "ne.jp", "or.jp", "co.kr", "or.kr", "com.br", "org.br",
+    "com.cn", "net.cn", "org.cn", "com.tw", "com.hk", "com.sg", "co.in", "co.id", "co.za", "com.mx", "com.ar", "com.tr", "co.il", "github.io", "blogspot.com",
+)
+_ADDRESS = r"^[0-9]{1,3}([.][0-9]{1,3}){3}$"
+
+
+def _bare(host: Column) -> Column:
+    return F.regexp_replace(host, ":[0-9]*$", "")
 
 
 def suffix_of(host: Column) -> Column:
-    return F.substring_index(host, ".", -1)
+    """Last label, or last two where they are one of ``TWO_LABELS``; empty for an address of numbers.  Ports do not count."""
+    bare = _bare(host)
+    two = F.substring_index(bare, ".", -2)
+    return F.when(bare.rlike(_ADDRESS), "").when(two.isin(*TWO_LABELS), two).otherwise(F.substring_index(bare, ".", -1))
+
+
+def domain_of(host: Column) -> Column:
+    """The suffix and the label before it; an address of numbers is its own domain."""
+    bare = _bare(host)
+    two = F.substring_index(bare, ".", -2)
+    return F.when(bare.rlike(_ADDRESS), bare).when(two.isin(*TWO_LABELS), F.substring_index(bare, ".", -3)).otherwise(two)
 
 
 def rule_for(host: Column, path: Column, rules: dict[str, str]) -> tuple[Column, Column]:
@@ -78,42 +96,70 @@ def prior_weight(children: DataFrame, mean: Column) -> DataFrame:
     return sums.select(F.when((extra > 0) & (F.col("pages") > F.col("k")), F.greatest(F.lit(LIGHTEST), F.least(F.lit(HEAVIEST), weight))).otherwise(HEAVIEST).alias("weight"))
 
 
-def reputations(outcomes: DataFrame) -> DataFrame:
-    """``host, n, bad, rate, low``: posterior bad rate of every host with an outcome and its lower bound.
+def posteriors(outcomes: DataFrame) -> dict[str, DataFrame]:
+    """Tables ``all``, ``suffix``, ``domain`` and ``host``: the cells of a level with ``n``, ``bad``, posterior ``rate`` and its lower bound ``low``.
 
-    ``outcomes``: ``host`` and ``bad`` (0 or 1), one row a page; null outcomes and
-    hosts are left out.  Every level is counted with partial sums, so a host with
-    a third of all pages costs no more than another.  No outcomes: no rows.
+    Each has the level's prior weight in ``weight`` (``all`` has the mean alone, null
+    without outcomes).  ``outcomes``: ``host`` and ``bad`` (0 or 1), one row a page, repeats
+    counting each; null outcomes and hosts are left out.  Every level is counted with
+    partial sums, so a host with a third of all pages costs no more than another.
     """
     known = outcomes.where("host is not null and bad is not null").groupBy("host").agg(F.count("*").alias("n"), F.sum("bad").alias("bad"))
     hosts = materialise(known.select("host", domain_of(F.col("host")).alias("domain"), suffix_of(F.col("host")).alias("suffix"), "n", "bad"), "hosts")
-    above = hosts.agg((F.sum("bad") / F.sum("n")).alias("mean"))
-    level = None
-    for name in LEVELS:
-        cells = hosts.groupBy(*LEVELS[: LEVELS.index(name) + 1]).agg(F.sum("n").alias("n"), F.sum("bad").alias("bad"))
-        if level is None:
-            cells = cells.crossJoin(F.broadcast(above))  # one row
-        else:
-            cells = cells.join(level, list(LEVELS[: LEVELS.index(name)]))
-        cells = materialise(cells, name)
-        weight = prior_weight(cells, F.col("mean"))
+    out = {"all": hosts.agg((F.sum("bad") / F.sum("n")).alias("rate"))}
+    for k, name in enumerate(LEVELS):
+        keys, above = LEVELS[: k + 1], out[LEVELS[k - 1] if k else "all"]
+        cells = hosts.groupBy(*keys).agg(F.sum("n").alias("n"), F.sum("bad").alias("bad"))
+        means = above.select(*keys[:-1], F.col("rate").alias("mean"))
+        cells = materialise(cells.join(means, list(keys[:-1])) if k else cells.crossJoin(F.broadcast(means)), name)  # one row
         rate, low = _figures(F.col("n"), F.col("bad"), F.col("mean"), F.col("weight"))
-        cells = cells.crossJoin(F.broadcast(weight)).withColumns({"rate": rate, "low": low})  # one row
-        level = materialise(cells.select(*LEVELS[: LEVELS.index(name) + 1], F.col("rate").alias("mean"), "low", "n", "bad"), name)
-        last, level = level, level.select(*LEVELS[: LEVELS.index(name) + 1], "mean")
-    return last.select("host", "n", "bad", F.col("mean").alias("rate"), "low")
+        out[name] = materialise(cells.crossJoin(F.broadcast(prior_weight(cells, F.col("mean")))).select(*keys, "n", "bad", rate.alias("rate"), low.alias("low"), "weight"), name)  # one row
+    return out
+
+
+def reputations(outcomes: DataFrame) -> DataFrame:
+    """``host, n, bad, rate, low``: posterior bad rate of every host with an outcome and its lower bound; no outcomes: no rows."""
+    return posteriors(outcomes)["host"].select("host", "n", "bad", "rate", "low")
+
+
+def unseen(hosts: DataFrame, levels: dict[str, DataFrame]) -> DataFrame:
+    """``host, rate, low`` of hosts without outcomes: the prior that the levels above give them.
+
+    The mean is the posterior mean of the nearest level with outcomes.  Going down
+    from it, each level adds the spread of its prior, so that the variance is
+    mean * (1 - mean) * (1 - product of weight / (weight + 1) over the levels passed).
+    Without any outcomes rate and bound are null.
+    """
+    rows = hosts.select("host", domain_of(F.col("host")).alias("domain"), suffix_of(F.col("host")).alias("suffix"))
+    for name in ("domain", "suffix"):
+        keys = list(LEVELS[: LEVELS.index(name) + 1])
+        rows = rows.join(levels[name].select(*keys, F.col("rate").alias(f"{name}_rate")), keys, "left")
+    rows = rows.crossJoin(F.broadcast(levels["all"].select(F.col("rate").alias("all_rate"))))  # one row
+    for name in LEVELS:
+        rows = rows.crossJoin(F.broadcast(levels[name].agg(F.first(F.col("weight") / (F.col("weight") + 1)).alias(f"{name}_keeps"))))  # one row
+    at_host, at_domain, at_suffix = F.col("host_keeps"), F.col("host_keeps") * F.col("domain_keeps"), F.col("host_keeps") * F.col("domain_keeps") * F.col("suffix_keeps")
+    keeps = F.when(F.col("domain_rate").isNotNull(), at_host).when(F.col("suffix_rate").isNotNull(), at_domain).otherwise(at_suffix)
+    rate = F.coalesce("domain_rate", "suffix_rate", "all_rate")
+    return rows.select("host", rate.alias("rate"), (rate - BOUND * F.sqrt(rate * (1 - rate) * (1 - keeps))).alias("low"))
 
 
 def judge(pages: DataFrame, outcomes: DataFrame, rules: dict[str, str], url_col: str = "url", limit: float = LIMIT) -> DataFrame:
-    """Add ``host, path, rule, verdict`` to every page.
+    """Add ``host, path, rule, verdict`` to every page; columns of these names are replaced, all others stay.
 
-    A host without outcomes is allowed.  A null url, or one without ``://``, has an
-    empty host and path; the empty host has its reputation like any other.
+    A host without outcomes is judged by its prior (see :func:`unseen`); without any
+    outcomes it is allowed.  A null url, or one without ``://``, has an empty host and
+    path; the empty host has its reputation like any other.  Repeated pages are
+    judged each, and no pages give no rows.  Hosts that a page names are looked up
+    once each; of these only the blocked ones meet the pages again.
     """
     url = F.col(url_col)
     kept = [c for c in pages.columns if c not in ("host", "path", "rule", "verdict")]
-    parts = pages.select(*kept, host_of(url).alias("host"), path_of(url).alias("path"))
-    parts = parts.withColumns({"host": F.coalesce("host", F.lit("")), "path": F.coalesce("path", F.lit(""))})
-    blocked = materialise(reputations(outcomes).where(F.col("low") > limit).select("host", F.lit("block").alias("found")), "blocked")
+    parts = pages.select(F.struct(*kept).alias("row"), F.coalesce(host_of(url), F.lit("")).alias("host"), F.coalesce(path_of(url), F.lit("")).alias("path"))
+    levels = posteriors(outcomes)
+    named = materialise(parts.select("host").distinct(), "named")
+    bad = levels["host"].where(F.col("low") > limit).select("host")
+    new = unseen(named.join(levels["host"].select("host"), "host", "left_anti"), levels).where(F.col("low") > limit).select("host")
+    blocked = materialise(named.join(bad, "host", "left_semi").unionByName(new).withColumn("found", F.lit("block")), "blocked")
     rule, fixed = rule_for(F.col("host"), F.col("path"), rules)
-    return parts.join(blocked, "host", "left").select(*kept, "host", "path", rule.alias("rule"), F.coalesce(fixed, "found", F.lit("allow")).alias("verdict"))
+    found = parts.join(blocked, "host", "left")
+    return found.select(*[F.col("row").getField(c).alias(c) for c in kept], "host", "path", rule.alias("rule"), F.coalesce(fixed, "found", F.lit("allow")).alias("verdict"))

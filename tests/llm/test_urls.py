@@ -38,6 +38,8 @@ def test_parts_rules_and_odd_rows(spark):
         rule = max(fits, key=len, default=None)
         assert (r.rule, r.verdict) == (rule, RULES.get(rule, "allow"))
     assert U.judge(pages.limit(0), none, RULES).collect() == []
+    clash = pages.selectExpr("page_id", "url", "1 as found", "2 as row", "3 as low", "4 as domain", "5 as suffix")
+    assert U.judge(clash, none, RULES).where("found = 1 and row = 2 and low = 3 and domain = 4 and suffix = 5").count() == len(ODD) + 1
 
 
 def test_shrinkage_and_bound(spark):
@@ -51,3 +53,28 @@ def test_shrinkage_and_bound(spark):
     new = found["new.example.org"]  # one page weighs little against its domain
     assert new.rate < 0.8 and new.low < new.rate - 0.3
     assert len(found) == 33
+
+
+def test_hosts_without_outcomes_have_the_prior_of_what_is_above(spark):
+    # two hosts of one domain are bad throughout, the other domains of the suffix are good
+    rows = [(f"{h}.bad.org", 1) for h in ("a", "b") for _ in range(200)] + [(f"www.d{k}.org", int(i == 0)) for k in range(30) for i in range(40)]
+    # every domain of another suffix is bad
+    rows += [(f"www.d{k}.zz", int(i > 0)) for k in range(30) for i in range(40)]
+    # and this domain has bad and good hosts alike, so nothing follows for a third
+    rows += [(f"h{k}.mixed.net", k % 2) for k in range(40) for _ in range(20)] + [(f"www.m{k}.net", 0) for k in range(30) for i in range(40)]
+    outcomes = spark.createDataFrame(rows, "host string, bad int")
+    urls = ["http://c.bad.org/x", "http://www.new.org/", "http://www.new.zz/", "http://h99.mixed.net/", "http://a.bad.org/", "http://www.d3.org/", "no url"]
+    got = {r.url: r.verdict for r in U.judge(spark.createDataFrame([(u,) for u in urls], "url string"), outcomes, {}).collect()}
+    assert [got[u] for u in urls] == ["block", "allow", "block", "allow", "block", "allow", "allow"]
+    # the bound of an unseen host, by hand
+    levels = U.posteriors(outcomes)
+    w = levels["host"].first().weight
+    m = levels["domain"].where("domain = 'bad.org'").first().rate
+    low = U.unseen(spark.createDataFrame([("c.bad.org",)], "host string"), levels).first().low
+    assert abs(low - (m - U.BOUND * (m * (1 - m) / (w + 1)) ** 0.5)) < 1e-12
+
+
+def test_registered_domains(spark):
+    hosts = {"a.b.example.co.uk": ("example.co.uk", "co.uk"), "x.org:8080": ("x.org", "org"), "10.1.2.3:80": ("10.1.2.3", ""), "com": ("com", "com"), "": ("", "")}
+    df = spark.createDataFrame([(h,) for h in hosts], "host string")
+    assert {r[0]: (r[1], r[2]) for r in df.select("host", U.domain_of(df.host), U.suffix_of(df.host)).collect()} == hosts
