@@ -8,6 +8,7 @@ from focusmatch.llm.secrets import KINDS, joined, secret_spans
 
 
 def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts and spans of every document: see :func:`focusmatch.llm.secrets.secret_spans` for nulls, repeats and long texts."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     found = secret_spans(docs)
     kinds = F.col("base.kind")
