@@ -6,15 +6,17 @@ takes the smallest gap seen so far that holds it (its successor in size); what
 is left of the gap goes back into the sweep.  Pieces that found no gap in their
 own partition take gaps left over by partitions of larger sizes, the k-th such
 piece the k-th such gap, nearest sizes first; the ranks come from counts per
-partition alone.  Then the gaps are updated and the next round begins.  Pieces
-larger than half a sequence open one each before the first round, and where no
-gap is large enough for some pieces the largest of them open new ones.
+partition alone.  Then the gaps are updated, and where no gap is large enough for
+some pieces the first of them by size open new sequences, as many as these pieces
+need at the least.  So rounds go on, at every size of the input, until no piece
+is left.  Pieces larger than half a sequence open one each before the first round.
 """
 
 from __future__ import annotations
 
 import bisect
 from collections import defaultdict
+from functools import reduce
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -26,8 +28,8 @@ from focusmatch.runtime import materialise
 
 PIECES = "doc_id long, piece int, start long, length long, ids binary"
 SWEPT = "kind string, uid long, seq long, size int, at int, part int, rank long"
-#: Rows a sweep's task is meant to take; once no more are left the round is the last.
-PER_TASK = 20_000
+#: Rows a sweep's task is meant to take; the driver gets a few figures of each such part of the input.
+PER_TASK = 100_000
 
 
 def cut_pieces(docs: DataFrame, tokenizer_path: str, ranks_path: str, length: int = 1024, end_id: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -93,7 +95,7 @@ class _Gaps:
         return seq, found
 
 
-def _sweep(length: int, last: bool):
+def _sweep(length: int):
     """Sweep of one partition, sizes descending, gaps before pieces of their size.
 
     Gives ``placed`` (piece, sequence, offset), ``piece`` and ``gap`` left over, each
@@ -106,16 +108,11 @@ def _sweep(length: int, last: bool):
 
         part, gaps, out, left, size = TaskContext.get().partitionId(), _Gaps(), [], 0, 0
         for batch in batches:
-            rows = zip(*(batch.column(k).to_pylist() for k in range(3)))
-            if last:  # one task holds all: it sorts here
-                rows = sorted(rows, key=lambda r: (-r[2], r[0], r[1]))
-            for is_piece, uid, size in rows:
+            for is_piece, uid, size in zip(*(batch.column(k).to_pylist() for k in range(3))):
                 if not is_piece:
                     gaps.put(uid, size)
                     continue
                 found = gaps.take(size)
-                if found is None and last:
-                    found = uid, length
                 if found is None:
                     out.append(("piece", uid, None, size, None, part, left))
                     left += 1
@@ -126,7 +123,7 @@ def _sweep(length: int, last: bool):
                     yield _batch(out, SWEPT)
                     out = []
         rank, least = 0, size
-        for size in gaps.sizes if not last else ():
+        for size in gaps.sizes:
             for seq in gaps.of[size]:
                 out.append(("gap" if size >= least else "rest", None, seq, size, None, part, rank))
                 rank += size >= least
@@ -139,15 +136,6 @@ def _sweep(length: int, last: bool):
     return sweep
 
 
-def _one_batch(sweep):
-    def run(batches):
-        tables = [pa.Table.from_batches([b]) for b in batches]
-        if tables:
-            yield from sweep(pa.concat_tables(tables).combine_chunks().to_batches())
-
-    return run
-
-
 def match_ranks(pieces: dict[int, tuple[int, int]], gaps: dict[int, tuple[int, int]]) -> list[tuple[int, int, int, int, int, int]]:
     """Which left-over gaps go to which left-over pieces, from figures per partition.
 
@@ -175,58 +163,75 @@ def match_ranks(pieces: dict[int, tuple[int, int]], gaps: dict[int, tuple[int, i
     return plan
 
 
+def openings(sizes: list[tuple[int, int]], length: int) -> int:
+    """Sequences that pieces of these (size, number) need at the least, were they alone.
+
+    Either their sum asks for them, or for some j more than j of the larger ones never share a sequence.
+    """
+    total, above, most = 0, 0, 0
+    for size, n in sorted(sizes, reverse=True):
+        total += size * n
+        above += n
+        most = max(most, -(-above // (length // size)))
+    return max(most, -(-total // length))
+
+
 def pack(pieces: DataFrame, length: int = 1024, uid: str = "uid", size: str = "length") -> DataFrame:
     """Place every piece (``uid`` unique, 1 <= ``size`` <= ``length``) in a sequence.
 
     Returns ``uid, sequence_id, offset``: offsets of a sequence run gapless from 0.
     Sequences bear the uid of the piece that opened them.  Equal sizes go by uid.
-    No pieces give no rows.
+    No pieces give no rows; further columns are left out.
     """
-    spark = pieces.sparkSession
     items = pieces.select(F.col(uid).alias("uid"), F.col(size).cast("int").alias("size"))
     opens = F.col("size") * 2 > length
     placed = [items.where(opens).select("uid", F.col("uid").alias("seq"), F.lit(0).alias("at"))]
-    state = items.where(~opens).select(F.lit(1).alias("is_piece"), "uid", "size").unionByName(
-        items.where(opens & (F.col("size") < length)).select(F.lit(0).alias("is_piece"), "uid", (length - F.col("size")).alias("size"))
+    state = materialise(
+        items.where(~opens).select(F.lit(1).alias("is_piece"), "uid", "size").unionByName(
+            items.where(opens & (F.col("size") < length)).select(F.lit(0).alias("is_piece"), "uid", (length - F.col("size")).alias("size"))
+        ),
+        "pack",
     )
-    state = materialise(state, "pack")
-    while True:
-        n = {r.is_piece: (r.n, r.low) for r in state.groupBy("is_piece").agg(F.count("*").alias("n"), F.min("size").alias("low")).collect()}
-        if 1 not in n:
-            break
-        useful = state.where((F.col("is_piece") == 1) | (F.col("size") >= n[1][1]))
-        rows = useful.count()
-        if rows <= PER_TASK:
-            swept = materialise(useful.coalesce(1).mapInArrow(_one_batch(_sweep(length, True)), SWEPT), "pack")
-            placed.append(swept.where("kind = 'placed'").select("uid", "seq", "at"))
-            break
+    histogram = _histogram(state)
+    while histogram[1]:
+        least = min(histogram[1])
+        rows = sum(histogram[1].values()) + sum(n for s, n in histogram[0].items() if s >= least)
         order = [F.desc("size"), F.asc("is_piece"), F.asc("uid")]
+        useful = state.where((F.col("is_piece") == 1) | (F.col("size") >= least))
         ranged = useful.repartitionByRange(max(2, rows // PER_TASK), *order).sortWithinPartitions(*order)
-        swept = materialise(ranged.mapInArrow(_sweep(length, False), SWEPT), "pack")
+        swept = materialise(ranged.mapInArrow(_sweep(length), SWEPT), "pack")
         figures: dict[str, dict[int, tuple[int, int]]] = defaultdict(dict)
         for r in swept.where("kind in ('piece', 'gap')").groupBy("kind", "part").agg(F.count("*").alias("n"), F.min("size").alias("low"), F.max("size").alias("high")).collect():
             figures[r.kind][r.part] = (r.n, r.high if r.kind == "piece" else r.low)
-        matched = match_ranks(figures["piece"], figures["gap"])
-        state_after, across = _apply(swept, matched, length)
-        placed += [swept.where("kind = 'placed'").select("uid", "seq", "at"), across]
-        state, opened = _open_new(state_after, length)
-        if opened is not None:
-            placed.append(opened)
-    out = placed[0]
-    for more in placed[1:]:
-        out = out.unionByName(more)
+        after, left = _apply(swept, figures, length)
+        placed += [swept.where("kind = 'placed'").select("uid", "seq", "at"), after.where("kind = 'placed'").select("uid", "seq", "at")]
+        state, opened, histogram = _open_new(after, left, length)
+        placed.append(opened)
+    out = reduce(DataFrame.unionByName, placed)
     return out.select("uid", F.col("seq").alias("sequence_id"), F.col("at").cast("long").alias("offset"))
 
 
-def _apply(swept: DataFrame, matched: list[tuple], length: int) -> tuple[DataFrame, DataFrame]:
-    """Carry out ``matched``: pieces and gaps of the next round, and the pieces placed across partitions."""
+def _histogram(state: DataFrame) -> dict[int, dict[int, int]]:
+    """Number of gaps (0) and of pieces (1) by size: sizes are whole numbers up to the length of a sequence."""
+    out: dict[int, dict[int, int]] = {0: {}, 1: {}}
+    for r in state.groupBy("is_piece", "size").count().collect():
+        out[r.is_piece][r.size] = r["count"]
+    return out
+
+
+def _apply(swept: DataFrame, figures: dict[str, dict[int, tuple[int, int]]], length: int) -> tuple[DataFrame, list[tuple[int, int, int]]]:
+    """Match what the sweep left across partitions.
+
+    Returns rows of pieces, gaps and placed pieces, and (partition, first rank, end) of the pieces that are still left.
+    """
     spark = swept.sparkSession
+    matched = match_ranks(figures["piece"], figures["gap"])
     done: dict[int, int] = defaultdict(int)
     used: dict[int, int] = defaultdict(int)
     for part, low, high, source, first, each in matched:
         done[part] = max(done[part], high + 1)
         used[source] = max(used[source], first + -(-(high - low + 1) // each))
-    # a few rows a partition
+    # a few rows a partition of ``PER_TASK`` rows
     plan = F.broadcast(spark.createDataFrame(matched, "part int, low long, high long, gap_part int, first long, each long"))
     taken = F.broadcast(spark.createDataFrame([("piece", k, v) for k, v in done.items()] + [("gap", k, v) for k, v in used.items()], "kind string, part int, taken long"))
     wanted = swept.where("kind = 'piece'").join(plan, "part").where("rank between low and high")
@@ -238,49 +243,41 @@ def _apply(swept: DataFrame, matched: list[tuple], length: int) -> tuple[DataFra
     )
     filled = filled.select(
         F.lit("placed").alias("kind"), "uid", "seq", "size", (length - F.col("gap") + F.col("upto") - F.col("size")).cast("int").alias("at"),
-        F.when(F.col("upto") == F.col("all"), F.col("gap") - F.col("all")).cast("int").alias("rest"),
+        F.when(F.col("upto") == F.col("all"), F.col("gap") - F.col("all")).cast("int").alias("rest"), F.lit(None).cast("int").alias("part"), F.lit(None).cast("long").alias("rank"),
     )
     idle = swept.where("kind <> 'placed'").join(taken, ["kind", "part"], "left").where("rank >= coalesce(taken, 0)")
-    idle = idle.select("kind", "uid", "seq", "size", "at", F.lit(None).cast("int").alias("rest"))
-    after = materialise(filled.unionByName(idle), "pack")
-    state = after.where("kind = 'piece'").select(F.lit(1).alias("is_piece"), "uid", "size").unionByName(
-        after.where("kind in ('gap', 'rest') or rest > 0").select(F.lit(0).alias("is_piece"), F.col("seq").alias("uid"), F.coalesce("rest", "size").alias("size"))
-    )
-    return state, after.where("kind = 'placed'").select("uid", "seq", "at")
+    idle = idle.select("kind", "uid", "seq", "size", "at", F.lit(None).cast("int").alias("rest"), "part", "rank")
+    left = [(part, done[part], n) for part, (n, _) in sorted(figures["piece"].items()) if done[part] < n]
+    return materialise(filled.unionByName(idle), "pack"), left
 
 
-def _open_new(state: DataFrame, length: int) -> tuple[DataFrame, DataFrame | None]:
-    """Where pieces exceed every gap, the largest of them open as many sequences as all those fill.
+def _open_new(after: DataFrame, left: list[tuple[int, int, int]], length: int) -> tuple[DataFrame, DataFrame, dict[int, dict[int, int]]]:
+    """State of the next round, the pieces that open sequences, and the state's histogram.
 
-    Sizes are small integers, so their histogram is bounded.  Of the last size
-    class the first by uid open; where these are more than ``PER_TASK``, a share
-    by hash that falls short of them rather than beyond.
+    Pieces larger than every gap open as many sequences as they need at the least: the
+    first of all left pieces by size, then uid.  That order is the one of partitions
+    and ranks, so the last of them is known by its partition and rank alone.
     """
-    sizes = state.groupBy("is_piece", "size").count().collect()
-    widest = max((r.size for r in sizes if not r.is_piece), default=0)
-    stuck = sorted(((r.size, r["count"]) for r in sizes if r.is_piece and r.size > widest), reverse=True)
-    if not stuck:
-        return state, None
-    wanted = -(-sum(s * n for s, n in stuck) // length)
-    for floor, n in stuck:
-        if wanted <= n:
+    state = after.where("kind = 'piece'").select(F.lit(1).alias("is_piece"), "uid", "size", "part", "rank").unionByName(
+        after.where("kind in ('gap', 'rest') or rest > 0").select(F.lit(0).alias("is_piece"), F.col("seq").alias("uid"), F.coalesce("rest", "size").alias("size"), "part", "rank")
+    )
+    histogram = _histogram(state)
+    widest = max(histogram[0], default=0)
+    wanted = openings([(s, n) for s, n in histogram[1].items() if s > widest], length)
+    opens, still = F.lit(False), wanted
+    for part, first, end in left:
+        if still <= 0:
             break
+        last = min(end, first + still)
+        opens, still = (F.col("part") < part) | ((F.col("part") == part) & (F.col("rank") < last)), still - (last - first)
+    opens = (F.col("is_piece") == 1) & opens
+    for size in sorted(histogram[1], reverse=True):  # the same pieces, by size
+        n = min(wanted, histogram[1][size])
         wanted -= n
-    opens = (F.col("is_piece") == 1) & (F.col("size") >= floor)
-    in_last = opens & (F.col("size") == floor)
-    if wanted <= PER_TASK:
-        first = state.where(in_last).orderBy("uid").limit(wanted).select("uid", F.lit(True).alias("drawn"))
-        state = state.join(F.broadcast(materialise(first, "first")), "uid", "left")
-        drawn = (F.col("is_piece") == 1) & F.coalesce("drawn", F.lit(False))
-    else:
-        share = (wanted - 3 * wanted**0.5) / n
-        drawn = F.pmod(F.xxhash64("uid", F.lit(n)), F.lit(1 << 30)) < int(share * (1 << 30))
-    opens = opens & (~in_last | drawn)
-    new = materialise(
-        state.select(
-            F.when(opens, 0).otherwise(F.col("is_piece")).alias("is_piece"), "uid",
-            F.when(opens, length - F.col("size")).otherwise(F.col("size")).alias("size"), opens.alias("opened"),
-        ),
-        "pack",
-    )
-    return new.where("size > 0").drop("opened"), new.where("opened").select("uid", F.col("uid").alias("seq"), F.lit(0).alias("at"))
+        histogram[1][size] -= n
+        if n and size < length:
+            histogram[0][length - size] = histogram[0].get(length - size, 0) + n
+    histogram[1] = {s: n for s, n in histogram[1].items() if n}
+    opened = state.where(opens)
+    after_open = state.where(~opens).select("is_piece", "uid", "size").unionByName(opened.select(F.lit(0).alias("is_piece"), "uid", (length - F.col("size")).alias("size")).where("size > 0"))
+    return after_open, opened.select("uid", F.col("uid").alias("seq"), F.lit(0).alias("at")), histogram

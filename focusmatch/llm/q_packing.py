@@ -10,7 +10,12 @@ from focusmatch.runtime import materialise
 
 
 def pack_documents(docs: DataFrame, length: int = 1024) -> DataFrame:
-    """``doc_id, piece, start, length, ids_crc32, sequence_id, offset`` of every piece."""
+    """``doc_id, piece, start, length, ids_crc32, sequence_id, offset`` of every piece.
+
+    A null or empty text is one piece of its end id; repeated rows and null ids are
+    documents of their own; a text of any length is cut into pieces; no rows give
+    none; further columns are left out.
+    """
     pieces = cut_pieces(docs, tokenizer_file("byte_bpe_50k.json"), tokenizer_file("byte_bpe_50k.tiktoken"), length)
     # the row number is part of the written table, so it stays what it is
     pieces = pieces.select("doc_id", "piece", "start", "length", F.crc32("ids").alias("ids_crc32")).withColumn("uid", F.monotonically_increasing_id())
@@ -22,6 +27,7 @@ def pack_documents(docs: DataFrame, length: int = 1024) -> DataFrame:
 
 
 def op1_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents packed: see :func:`pack_documents`."""
     return pack_documents(spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text"))
 
 

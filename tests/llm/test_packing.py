@@ -38,7 +38,7 @@ def check_layout(rows, length=1024):
     return len(by)
 
 
-@pytest.mark.parametrize("name", ["uniform", "tiny", "third", "one_size", "mixed"])
+@pytest.mark.parametrize("name", ["uniform", "tiny", "third", "one_size", "mixed", "one_row"])
 def test_rounds_are_as_good_as_sequential(spark, monkeypatch, name):
     rnd = random.Random(3)
     n = 6000
@@ -47,6 +47,7 @@ def test_rounds_are_as_good_as_sequential(spark, monkeypatch, name):
         "tiny": lambda: rnd.randint(1, 12),
         "third": lambda: rnd.choice([341, 342, 200, 30]),
         "one_size": lambda: 400,
+        "one_row": lambda: 1024,
         "mixed": lambda: rnd.choice([rnd.randint(1, 20), rnd.randint(300, 900), 77]),
     }[name]
     sizes = [sizes() for _ in range(n)]
@@ -66,9 +67,19 @@ def test_match_ranks():
     assert packing.match_ranks({0: (3, 10)}, {}) == []
 
 
-def test_query(spark):
+def test_openings():
+    assert packing.openings([(400, 6000)], 1024) == 3000  # two to a sequence
+    assert packing.openings([(512, 4), (10, 3)], 1024) == 3
+    assert packing.openings([], 1024) == 0
+
+
+def test_query(spark, monkeypatch):
     sf = "/root/testdata/sf0.001"
+    sweeps = []
+    plain = packing._sweep
+    monkeypatch.setattr(packing, "_sweep", lambda length: (sweeps.append(1), plain(length))[1])
     got = op1_best_fit_packing(spark, sf).collect()
+    assert len(sweeps) >= 2  # small tables go through the rounds as well
     docs = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
     tok, by = load(tokenizer_file("byte_bpe_50k.json")), defaultdict(list)
     for r in got:
