@@ -9,6 +9,7 @@ from focusmatch.runtime import materialise
 
 
 def op4_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Five best of every fiftieth vector: see :func:`quantised` for vectors left out and :func:`top_k` for ties and repeats."""
     vectors = materialise(quantised(spark.read.parquet(f"{sf_dir}/embeddings.parquet")), "vectors")
     found = top_k(vectors.where("vec_id % 50 = 0"), vectors, 5)
     return found.select("query_id", "rank", F.col("id").alias("vec_id"), "score")
