@@ -10,6 +10,7 @@ ACCEPT = 0.7
 
 
 def op10_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Scores of every document; null and empty texts, repeated rows and null ids (never held out) have scores like any other."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     model = train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     scored = score_documents(docs, model)

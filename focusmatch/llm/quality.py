@@ -2,9 +2,9 @@
 
 A document is a bag of passages.  Every passage is encoded from counts of its
 byte triples and of triples of byte kinds, and from how far triples repeat; gated attention learned from document labels weighs the passages,
-and the weighted mean of their codes is scored.  Training runs on a bounded,
-balanced sample of the labelled documents; scoring covers all passages of all
-documents, a batch of passages at a time.
+and the weighted mean of their codes is scored.  Training runs on every passage of a
+bounded, balanced sample of the labelled documents; scoring covers all passages of
+all documents, a batch of passages at a time.
 """
 
 from __future__ import annotations
@@ -14,7 +14,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F, types as T
+from pyspark.sql import DataFrame, Window, functions as F, types as T
 
 #: Bytes of a passage, hashed triples a passage is counted by, width of a code and of the attention.
 PASSAGE, TRIPLES, CODE, ATTENTION = 512, 512, 32, 16
@@ -146,44 +146,46 @@ def held_out(doc_id: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string").cast("binary")) % 4 == 2, F.lit(False))
 
 
-def training_bags(docs: DataFrame, labels: DataFrame, most: int = 1500, passages: int = 12) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Features, passage counts and labels of at most ``most`` documents of either label.
+def training_sample(docs: DataFrame, labels: DataFrame, most: int = 1500, passages: int = 30_000) -> DataFrame:
+    """``doc_id, text, label`` of the documents to learn from, never held-out rows.
 
-    The sample takes the first by a hash of the id, never held-out rows.  Of a
-    document with more, ``passages`` evenly spaced passages are learned from; the
-    driver thus gets 2 * most * passages * FEATURES half-size numbers at most.
+    Of either label the first ``most`` labelled ids by a hash of the id, and of their
+    documents in that order as many as have ``passages`` passages together at most.
+    Each is taken with its whole text.  A document labelled twice has its larger
+    label; of documents that share an id any may be taken.  Null ids and other labels are left out.
     """
     one = labels.where("quality in (0, 1) and doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality")).where(~held_out())
-    sample = None
-    for label in (0, 1):
-        some = one.where(F.col("quality") == label).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most)
-        sample = some if sample is None else sample.unionByName(some)
+    ids = [one.where(F.col("quality") == label).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most) for label in (0, 1)]
+    # 2 * most rows, whatever the corpus
+    joined = docs.join(F.broadcast(ids[0].unionByName(ids[1])), "doc_id").select("doc_id", "text", F.col("quality").cast("int").alias("label"))
+    joined = joined.withColumn("n", F.greatest(F.lit(1), F.ceil(F.octet_length(F.coalesce("text", F.lit(""))) / PASSAGE)))
+    turn = Window.partitionBy("label").orderBy(F.xxhash64("doc_id"), "doc_id", "n")
+    first = joined.withColumn("turn", F.row_number().over(turn)).where(F.col("turn") <= most)
+    upto = F.sum("n").over(Window.partitionBy("label").orderBy("turn"))  # most rows a label
+    return first.withColumn("upto", upto).where(F.col("upto") <= passages).select("doc_id", "text", "label")
+
+
+def training_bags(docs: DataFrame, labels: DataFrame, most: int = 1500, passages: int = 30_000) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Features of every passage, passage counts and labels of :func:`training_sample`.
+
+    The driver thus gets 2 * passages * FEATURES half-size numbers at most.
+    """
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out = []
             for doc_id, text, label in zip(*(c.to_pylist() for c in (batch.column(0), batch.column(1).cast(pa.binary()), batch.column(2)))):
-                text = text or b""
-                count = max(1, -(-len(text) // PASSAGE))
-                if count > passages:
-                    text = b"".join(text[k * PASSAGE : (k + 1) * PASSAGE] for k in (np.arange(passages) * count // passages).tolist())
-                x, _ = passage_features([text])
-                out.append((doc_id, label, x.astype(np.float16).tobytes()))
-            if out:
-                a, b, c = zip(*out)
-                yield pa.RecordBatch.from_pydict({"doc_id": a, "label": pa.array(b, pa.int32()), "x": c})
+                x, _ = passage_features([text or b""])
+                yield pa.RecordBatch.from_pydict({"doc_id": [doc_id], "label": pa.array([label], pa.int32()), "x": [x.astype(np.float16).tobytes()]})
 
-    # 2 * most rows, whatever the corpus
-    joined = docs.join(F.broadcast(sample), "doc_id").select("doc_id", "text", F.col("quality").cast("int"))
-    rows = sorted(joined.mapInArrow(run, "doc_id long, label int, x binary").collect())
+    rows = sorted(training_sample(docs, labels, most, passages).repartition(8).mapInArrow(run, "doc_id long, label int, x binary").collect())
     bags = [np.frombuffer(r.x, np.float16).reshape(-1, FEATURES) for r in rows]
     x = np.concatenate(bags) if bags else np.zeros((0, FEATURES), np.float16)
     return x, np.array([len(b) for b in bags], np.int64), np.array([r.label for r in rows], np.float32)
 
 
-def train(docs: DataFrame, labels: DataFrame, most: int = 1500) -> AttentionModel:
+def train(docs: DataFrame, labels: DataFrame, most: int = 1500, passages: int = 30_000) -> AttentionModel:
     """A model of ``labels.quality``; without usable labels every score is near one half."""
-    return fit(*training_bags(docs.select(F.col("doc_id").cast("long"), "text"), labels.select(F.col("doc_id").cast("long"), "quality"), most))
+    return fit(*training_bags(docs.select(F.col("doc_id").cast("long"), "text"), labels.select(F.col("doc_id").cast("long"), "quality"), most, passages))
 
 
 def score_documents(docs: DataFrame, model: AttentionModel, text_col: str = "text") -> DataFrame:

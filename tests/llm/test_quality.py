@@ -57,3 +57,20 @@ def test_nulls_and_empty(spark):
     got = Q.score_documents(docs, model).collect()
     assert len(got) == 4 and all(0 <= r.score <= 1 for r in got)
     assert Q.score_documents(docs.limit(0), Q.train(docs.limit(0), labels.limit(0))).collect() == []
+
+
+def test_every_passage_of_sampled_documents_is_learned_from(spark):
+    long = next(i for i in range(9) if zlib.crc32(str(i).encode()) % 4 != 2)
+    rows = [(i, "word " * (100 * (1 + i % 7)) + "x" * (200_000 if i == long else 0)) for i in range(200)]
+    docs = spark.createDataFrame(rows + [(3, rows[3][1])], "doc_id long, text string").repartition(6)
+    labels = spark.createDataFrame([(i, i % 2) for i in range(200)], "doc_id long, quality int")
+    texts = {i: t.encode() for i, t in rows}
+    for most, passages in ((1500, 30_000), (20, 30_000), (1500, 100)):
+        got = Q.training_sample(docs, labels, most, passages).collect()
+        assert all(r.text.encode() == texts[r.doc_id] and r.label == r.doc_id % 2 for r in got)
+        assert not any(zlib.crc32(str(r.doc_id).encode()) % 4 == 2 for r in got)
+        for label in (0, 1):
+            n = [-(-len(texts[r.doc_id]) // Q.PASSAGE) for r in got if r.label == label]
+            assert 0 < len(n) <= most and sum(n) <= passages
+    x, n, y = Q.training_bags(docs, labels)
+    assert len(x) == n.sum() and len(n) == len(y) and n.max() > 390  # the long one as a whole
