@@ -8,6 +8,7 @@ from focusmatch.llm.simhash import fingerprint_components, print_frame
 
 
 def op3_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprint and component of every document: see :func:`fingerprint_components` for nulls, copies and empty tables."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
     found = fingerprint_components(print_frame(docs, 3), radius=2)
     return found.select("doc_id", F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")

@@ -1,17 +1,23 @@
 """SimHash near-duplicates, found with BK-trees over shards of fingerprints.
 
-Fingerprints that may be within the radius share a shard key, so every shard can
-be searched on its own.  A shard's members go into BK-trees of bounded size, a
-node's children keyed by their Hamming distance to it; each tree is sent to the
-tasks that hold a part of the shard's members, and every member walks each tree
-along the edges within the radius.  Trees and searchers are cut into parts of at
-most ``part`` members, so a shard of any size is shared out among tasks.
+Fingerprints that may be within the radius share a shard: their bits are equal in
+some choice of blocks.  A shard with many members is cut anew by the bits that are
+still free, so no shard grows beyond a bound and the work does not grow with the
+square of a hot one.  A shard's members go into one BK-tree, a node's children keyed
+by their Hamming distance to it.  Up to a counted number of members all trees are
+broadcast, and every fingerprint walks those of its shards along the edges within the
+radius; beyond it a tree is walked where it is built.
+
+Near-duplicate texts share a min-hash, and their shards cannot be cut by bits: these
+are dealt out in parts, one tree each, and one member of each group found goes into
+another round; an exact filter finds what remains.
 """
 
 from __future__ import annotations
 
 import math
 from collections.abc import Callable, Iterable, Iterator
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
@@ -25,6 +31,7 @@ from focusmatch.runtime import drop_table, materialise
 
 #: Bits, as a power of two, of the map of ids whose texts are hashed again.
 SLOTS = 25
+WHOLE = (1 << 64) - 1
 
 
 class BKTree:
@@ -65,6 +72,25 @@ class BKTree:
                 todo += [c for k, c in below.items() if low <= k <= high]
 
 
+    def packed(self) -> bytes:
+        """Fingerprints, then each node's parent and distance to it (0 for the root)."""
+        parent, edge = np.zeros(len(self.prints), "<i4"), np.zeros(len(self.prints), "u1")
+        for at, below in enumerate(self.children):
+            for d, child in below.items():
+                parent[child], edge[child] = at, d
+        return np.array(self.prints, "<u8").tobytes() + parent.tobytes() + edge.tobytes()
+
+    @classmethod
+    def unpacked(cls, raw: bytes) -> BKTree:
+        n, tree = len(raw) // 13, cls()
+        tree.prints = np.frombuffer(raw, "<u8", n).tolist()
+        tree.children = [{} for _ in range(n)]
+        for child, (at, d) in enumerate(zip(np.frombuffer(raw, "<i4", n, 8 * n).tolist(), np.frombuffer(raw, "u1", n, 12 * n).tolist())):
+            if child:
+                tree.children[at][d] = child
+        return tree
+
+
 class _Sets:
     def __init__(self, n: int):
         self.up = list(range(n))
@@ -219,7 +245,116 @@ def _signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool] | None = None, loads: Callable[[DataFrame], DataFrame] | None = None, part: int = 2048) -> DataFrame:
+def finer_keys(mask: int, radius: int, blocks: int) -> list[int]:
+    """Masks that fix further bits: of the bits free in ``mask``, cut into blocks, every choice that must be equal."""
+    free = [k for k in range(64) if not mask >> k & 1]
+    edges = [len(free) * k // blocks for k in range(blocks + 1)]
+    parts = [sum(1 << k for k in free[edges[k] : edges[k + 1]]) for k in range(blocks)]
+    return [mask | sum(parts[k] for k in keep) for keep in combinations(range(blocks), blocks - radius)]
+
+
+def bit_shards(nodes: DataFrame, radius: int, blocks: int, part: int) -> DataFrame:
+    """``shard, node, print`` of all shards with two members or more; none has more than ``part`` distinct fingerprints.
+
+    ``nodes``: a column ``print``, distinct.  ``shard`` is a mask and the bits under it.
+    A shard beyond ``part`` is replaced by finer ones; with few bits left free it cannot be that large.
+    """
+    spark = nodes.sparkSession
+    masks = [m for _, m in block_keys(radius, blocks)]
+    under = lambda mask: F.struct(mask.alias("mask"), F.col("print").bitwiseAND(mask).alias("bits"))
+    rows = nodes.select("print", F.explode(F.array(*[F.lit(_signed(m)) for m in masks])).alias("mask")).select("print", under(F.col("mask")).alias("shard"))
+    found = []
+    while True:
+        size = materialise(rows.groupBy("shard").agg(F.count("*").alias("n")).where("n > 1"), "shards")
+        rows = materialise(rows.join(size.hint("merge"), "shard"), "members")
+        found.append(rows.where(F.col("n") <= part))
+        hot = rows.where(F.col("n") > part)
+        if not hot.limit(1).count():
+            break
+        finer = {m: finer_keys(m, radius, blocks) for m in masks}
+        table = F.broadcast(spark.createDataFrame([(_signed(m), _signed(x)) for m in finer for x in finer[m]], "of long, mask long"))  # at most 6 to the number of cuts
+        rows = hot.select("print", F.col("shard.mask").alias("of")).join(table, "of").select("print", under(F.col("mask")).alias("shard")).distinct()
+        masks = sorted({x for m in finer for x in finer[m]})
+    return reduce(DataFrame.unionByName, found).select("shard", F.col("print").alias("node"), "print")
+
+
+def shard_trees(members: DataFrame) -> DataFrame:
+    """``mask, bits, tree``: one packed BK-tree a shard, of ``shard`` (mask and bits), ``node``, ``print``."""
+    rows = members.select("shard.mask", "shard.bits", "print").repartition("mask", "bits").sortWithinPartitions("mask", "bits", "print")
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, tree = None, BKTree()
+        for batch in batches:
+            out = []
+            for mask, bits, value in zip(*(c.to_pylist() for c in batch.columns)):
+                if at != (mask, bits):
+                    if at:
+                        out.append((*at, tree.packed()))
+                    at, tree = (mask, bits), BKTree()
+                tree.add(value & WHOLE)
+            if out:
+                yield pa.RecordBatch.from_pydict(dict(zip(("mask", "bits", "tree"), map(list, zip(*out)))))
+        if at:
+            yield pa.RecordBatch.from_pydict({"mask": [at[0]], "bits": [at[1]], "tree": [tree.packed()]})
+
+    return rows.mapInArrow(run, "mask long, bits long, tree binary")
+
+
+def broadcast_links(members: DataFrame, radius: int, block: int = 16_384) -> DataFrame:
+    """Links ``(a, b)`` that join all members within ``radius`` of each other in some shard.
+
+    All trees go to every task as one broadcast row; each fingerprint walks the trees of
+    its shards.  For members of a counted size (13 bytes each in the trees).
+    """
+    trees = materialise(shard_trees(members), "trees").agg(F.collect_list(F.struct("mask", "bits", "tree")).alias("trees"))
+    asked = members.select("print").distinct()
+
+    def blocks(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            prints = batch.column(0).to_numpy()
+            for at in range(0, len(prints), block):
+                yield pa.RecordBatch.from_pydict({"prints": [prints[at : at + block].astype("<i8").tobytes()]})
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        grown: dict[tuple[int, int], BKTree] = {}
+        place: dict[int, int] = {}
+        sets, masks = _Sets(0), []
+
+        def of(value: int) -> int:
+            if value not in place:
+                place[value] = len(sets.up)
+                sets.up.append(len(sets.up))
+            return place[value]
+
+        for batch in batches:
+            for at in range(batch.num_rows):
+                if not grown:
+                    for t in batch.column(1)[at].as_py():
+                        grown[t["mask"] & WHOLE, t["bits"] & WHOLE] = BKTree.unpacked(t["tree"])
+                    masks = sorted({m for m, _ in grown})
+                for value in np.frombuffer(batch.column(0)[at].as_py(), "<u8").tolist():
+                    for mask in masks:
+                        tree = grown.get((mask, value & mask))
+                        if tree is not None:
+                            for k in tree.within(value, radius):
+                                if tree.prints[k] != value:
+                                    sets.join(of(value), of(tree.prints[k]))
+        groups: dict[int, list[int]] = {}
+        for value, k in place.items():
+            groups.setdefault(sets.find(k), []).append(_signed(value))
+        out = [link for found in groups.values() for link in _branches(sorted(found))]
+        if out:
+            yield pa.RecordBatch.from_pydict({"a": [x for x, _ in out], "b": [y for _, y in out]})
+
+    return asked.mapInArrow(blocks, "prints binary").crossJoin(F.broadcast(trees)).mapInArrow(run, "a long, b long")  # one row
+
+
+def _branches(found: list[int]) -> list[tuple[int, int]]:
+    """Links that join all of ``found`` as a tree of eight branches: as many as members, few at any of them."""
+    return [(found[(k - 1) // 8], found[k]) for k in range(1, len(found))]
+
+
+def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool] | None = None, loads: Callable[[DataFrame], DataFrame] | None = None, part: int = 2048, across: bool = True, turn: int = 0) -> DataFrame:
     """Links ``(a, b)`` that join all members within ``radius`` of each other in some shard.
 
     ``members``: ``shard, node, print``.  With ``alike`` a pair must also agree by its
@@ -227,7 +362,8 @@ def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np
     members that share a shard with another, and of shards with the same members one is
     searched.  A tree's members that are joined already are not joined again,
     and the links of a group make a tree of eight branches, so links are as many
-    as members and no node gets many of them.
+    as members and no node gets many of them.  A shard beyond ``part`` members is dealt out in
+    parts by a hash that ``turn`` changes; without ``across`` only members of the same part are compared.
     """
     carried = ["shingles"] if alike else []
     if alike:
@@ -242,11 +378,17 @@ def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np
         kept = materialise(kept, "members")
         kept = kept.join(loads(kept.select("node").distinct()).hint("merge"), "node")
     kept = kept.withColumn("parts", F.ceil(F.col("n") / part).cast("int"))
-    kept = kept.withColumn("own", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+    kept = kept.withColumn("own", F.pmod(F.xxhash64("node", F.lit(turn)), F.col("parts")).cast("int"))
+    if not across:
+        return _search(kept.select("shard", F.col("own").alias("tree"), F.col("own").alias("searchers"), F.lit(0).alias("role"), "node", "print", *carried), radius, alike)
     # a tree goes to its own part and to every later one, whose members search it
     as_tree = kept.withColumn("to", F.explode(F.sequence(F.col("own"), F.col("parts") - 1))).select("shard", F.col("own").alias("tree"), F.col("to").alias("searchers"), F.lit(0).alias("role"), "node", "print", *carried)
     as_searcher = kept.where("own > 0").withColumn("tree", F.explode(F.sequence(F.lit(0), F.col("own") - 1))).select("shard", "tree", F.col("own").alias("searchers"), F.lit(1).alias("role"), "node", "print", *carried)
-    cells = as_tree.unionByName(as_searcher)
+    return _search(as_tree.unionByName(as_searcher), radius, alike)
+
+
+def _search(cells: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool] | None) -> DataFrame:
+    """Links of every cell (``shard, tree, searchers``): a tree of its members of role 0, walked by all of them."""
     cells = cells.repartition("shard", "tree", "searchers").sortWithinPartitions("shard", "tree", "searchers", "role", "node")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -258,15 +400,14 @@ def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np
             for k in range(len(nodes)):
                 groups.setdefault(sets.find(k), []).append(nodes[k])
             for root, found in groups.items():
-                found = sorted(set(found + hits.get(root, [])))
-                out.extend((found[(k - 1) // 8], found[k]) for k in range(1, len(found)))
+                out.extend(_branches(sorted(set(found + hits.get(root, [])))))
 
         for batch in batches:
             columns = [batch.column(k).to_pylist() for k in range(batch.num_columns)]
             for row in zip(*columns):
                 shard, t, s, role, node, value = row[:6]
                 load = unpacked(row[6]) if alike else None
-                value &= 0xFFFFFFFFFFFFFFFF
+                value &= WHOLE
                 if cell != (shard, t, s):
                     if nodes:
                         finish()
@@ -367,18 +508,23 @@ def exact_links(pairs: DataFrame, loads: Callable[[DataFrame], DataFrame], simil
     return whole.select("a", "b", "set_a", "set_b").mapInArrow(run, "a long, b long")
 
 
-def fingerprint_components(prints: DataFrame, radius: int = 2, blocks: int = 4) -> DataFrame:
+def fingerprint_components(prints: DataFrame, radius: int = 2, blocks: int = 4, part: int = 2048, most: int = 200_000) -> DataFrame:
     """``doc_id, print, component_id`` of a frame of ``doc_id, print``.
 
     Linked fingerprints differ in ``radius`` bits or fewer; a component's id is the
     smallest doc_id in it (null where it has only null ids).  Equal fingerprints
-    are one node from the start, so copies cost nothing further on.
+    are one node from the start, so copies cost nothing further on.  Repeated rows stay
+    repeated; no rows give none.  With up to ``most`` members of shards (2.6 MB) their
+    trees are broadcast, else each is walked where it is built; the answer is the same.
     """
     prints = materialise(prints, "prints")
     nodes = materialise(prints.groupBy("print").agg(F.min("doc_id").alias("first")), "nodes")
-    keys = F.array(*[F.struct(F.lit(n).alias("n"), F.col("print").bitwiseAND(_signed(mask)).alias("bits")) for n, mask in block_keys(radius, blocks)])
-    members = nodes.select(F.col("print").alias("node"), "print", F.explode(keys).alias("shard"))
-    links = shard_links(members, radius)
+    members = bit_shards(nodes, radius, blocks, part)
+    if members.count() <= most:
+        links = broadcast_links(members, radius)
+    else:
+        cells = members.select("shard", F.lit(0).alias("tree"), F.lit(0).alias("searchers"), F.lit(0).alias("role"), "node", "print")
+        links = _search(cells, radius, None)
     labels = connected_components(links)
     named = materialise(nodes.join(labels, nodes.print == labels.node).select("print", "first", "component"), "named")
     first = named.groupBy("component").agg(F.min("first").alias("component_id"))
@@ -395,7 +541,8 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.
     little cost but can miss pairs.  What is left between their components is
     found by an exact filter on the first shingles in a common order.  A pair
     counts if its whole shingle sets agree, in both steps.
-    Groups bear their smallest doc_id; empty texts are one group.
+    Groups bear their smallest doc_id (null ids give none); null and empty texts are one
+    group; repeated rows are copies; no rows give none; further columns are left out.
     """
     common = common_shingles(docs, size, text_col)
     rows = materialise(print_frame(docs, size, id_col, text_col, keys, similarity, common), "prints")
@@ -409,8 +556,7 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.
     def alike(a: np.ndarray, b: np.ndarray) -> bool:
         return jaccard_reaches(a, b, similarity)
 
-    quick = materialise(shard_links(members, radius, alike, loads, 1024), "links")
-    labels = connected_components(quick)
+    quick, labels = quick_links(members, radius, alike, loads)
     placed = materialise(nodes.join(labels, "node", "left").select("node", F.coalesce("component", "node").alias("component"), "size", "prefix"), "placed")
     rest = materialise(exact_links(prefix_pairs(placed, similarity), loads, similarity), "links")
     labels = connected_components(quick.unionByName(rest))
@@ -425,6 +571,32 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.
     return out
 
 
+def quick_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool], loads: Callable[[DataFrame], DataFrame], part: int = 1024) -> tuple[DataFrame, DataFrame]:
+    """Links between many of the members that are alike, and the components they make.
+
+    A shard beyond ``part`` members is dealt out in parts that are searched on their
+    own.  One member of each component then stays for it, and they are dealt out anew while that
+    leaves fewer by half: large groups of near copies come together in work that
+    grows with their size, and what is missed is left to an exact step.
+    """
+    links = materialise(shard_links(members, radius, alike, loads, part, across=False), "links")
+    labels, turn = connected_components(links), 0
+    hot = members.groupBy("shard").agg(F.count("*").alias("n")).where(F.col("n") > part).select("shard")
+    rest = materialise(members.join(hot.hint("merge"), "shard", "left_semi"), "hot")
+    before = rest.count()
+    while before:
+        turn += 1
+        rest = rest.join(labels.hint("merge"), "node", "left").groupBy("shard", F.coalesce("component", "node").alias("component")).agg(F.min(F.struct("node", "print")).alias("one"))
+        rest = materialise(rest.select("shard", "one.node", "one.print"), "hot")
+        now = rest.count()
+        if now * 2 > before:
+            break
+        before = now
+        links = links.unionByName(materialise(shard_links(rest, radius, alike, loads, part, across=False, turn=turn), "links"))
+        labels = connected_components(links)
+    return links, labels
+
+
 def sketch_similarity(a: bytes, b: bytes, most: int) -> float:
     """Jaccard similarity from the ``most`` least distinct hashes of two sets; exact if the union has no more."""
     if a == b:
@@ -440,9 +612,11 @@ def keep_one_of_each_group(docs: DataFrame, **settings) -> DataFrame:
     """``docs`` with one row of each group of :func:`near_duplicate_groups`, that of the least id.
 
     Of rows that share an id one stays as well, and null ids stand for themselves:
-    rows are numbered in a written copy first.
+    rows are numbered in a written copy first.  All columns stay, whatever their names.
     """
     number = "_row_number"
+    while number in docs.columns:
+        number += "_"
     rows = materialise(docs.withColumn(number, F.monotonically_increasing_id()), "numbered")
     groups = near_duplicate_groups(rows.select(number, "text"), id_col=number, **settings).where("doc_id = group_id").select(F.col("doc_id").alias(number))
     return rows.join(groups.hint("merge"), number, "left_semi").drop(number)  # as many ids as documents: never broadcast

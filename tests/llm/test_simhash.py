@@ -6,7 +6,7 @@ import xxhash
 
 from focusmatch.llm.q_simhash import op3_simhash_near_dedup
 from focusmatch.llm.shingles import shingle_hashes, simhash
-from focusmatch.llm.simhash import BKTree, block_keys, fingerprint_components, near_duplicate_groups, print_frame, shard_links, sketch_similarity
+from focusmatch.llm.simhash import BKTree, block_keys, fingerprint_components, finer_keys, keep_one_of_each_group, near_duplicate_groups, print_frame, shard_links, sketch_similarity
 
 import re
 
@@ -56,8 +56,9 @@ def test_close_prints_and_hot_shards(spark):
             p ^= 1 << rnd.randrange(64)
         prints[i] = p
     df = spark.createDataFrame([(i, p - (1 << 64) if p >> 63 else p) for i, p in prints.items()], "doc_id long, print long")
-    got = {r.doc_id: r.component_id for r in fingerprint_components(df).collect()}
-    assert got == plain_components(prints, 2)
+    want = plain_components(prints, 2)
+    for settings in ({}, {"most": 0}, {"part": 40}, {"part": 40, "most": 0}):  # broadcast or not, shards cut anew or not
+        assert {r.doc_id: r.component_id for r in fingerprint_components(df, **settings).collect()} == want
     members = df.selectExpr("1 as shard", "doc_id as node", "print")
     from focusmatch.plans.components import connected_components
 
@@ -84,6 +85,43 @@ def test_block_keys_miss_nothing():
         assert any(a & m == b & m for _, m in block_keys(2, 4))
 
 
+def test_finer_keys_miss_nothing():
+    rnd = random.Random(3)
+    for _ in range(300):
+        a = rnd.getrandbits(64)
+        b = a ^ (1 << rnd.randrange(64)) ^ (1 << rnd.randrange(64))
+        masks = [m for _, m in block_keys(2, 4)]
+        for free in (32, 16, 8, 4):
+            masks = [m for m in masks if a & m == b & m]
+            assert masks and all(64 - m.bit_count() == free for m in masks)
+            masks = [x for m in masks for x in finer_keys(m, 2, 4)]
+
+
+def test_packed_tree():
+    rnd = random.Random(4)
+    tree = BKTree()
+    for _ in range(200):
+        tree.add(rnd.getrandbits(64))
+    other = BKTree.unpacked(tree.packed())
+    assert (other.prints, other.children) == (tree.prints, tree.children)
+
+
+def test_hot_shard_of_near_copies(spark):
+    # 3,000 texts that differ in one word share most min-hashes; others have a passage in common
+    words = [f"w{k}" for k in range(60)]
+    texts = {k: " ".join(words[:30] + [f"x{k}"] + words[30:]) for k in range(3000)}
+    texts |= {k: " ".join([f"y{k}-{j}" for j in range(20)] + words[:12]) for k in range(3000, 3300)}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(8)
+    got = {r.doc_id: r.group_id for r in near_duplicate_groups(docs).collect()}
+    assert got == {k: 0 if k < 3000 else k for k in texts}
+
+
+def test_columns_with_clashing_names_stay(spark):
+    docs = spark.createDataFrame([(1, "a b c", 7, 8, 9), (2, "a b c", 7, 8, 9)], "doc_id long, text string, _row_number int, node int, group_id int")
+    got = keep_one_of_each_group(docs)
+    assert got.columns == docs.columns and [tuple(r) for r in got.collect()] == [(1, "a b c", 7, 8, 9)]
+
+
 def test_nulls_repeats_and_empty_table(spark):
     rows = [(1, None, 5), (2, "", 5), (3, " \n", 5), (None, "", 5), (4, "a", 5), (4, "a", 5), (5, "w " * 50_000, 5)]
     docs = spark.createDataFrame(rows, "doc_id long, text string, print int")
