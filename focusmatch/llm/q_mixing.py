@@ -11,6 +11,8 @@ ENTROPY, REPEATS = 0.97, 4.0
 
 
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How often every document is drawn: a null source is one of its own, a document without words takes part in its block
+    alone, repeated ids share their fate, and no rows give none."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     counted = materialise(docs.select("doc_id", "source", M.word_count(F.col("text")).alias("n_tokens")), "counted")
     return M.draw(counted, M.mixing_plan(counted, entropy=ENTROPY, repeats=REPEATS))

@@ -1,8 +1,8 @@
 """Token counts of a unigram vocabulary without making the tokens.
 
 An Aho-Corasick automaton lists every vocabulary piece in a word, and dynamic
-programming over places keeps, for the best way to each place, its score and its
-number of pieces.  Ties go the tokenizer's way: of equal scores the piece that
+programming over places carries, for the best way to each place, its score and its
+number of pieces, and nothing to walk back by.  Ties go the tokenizer's way: of equal scores the piece that
 begins first stays.  A character that no piece of one character covers is an
 unknown, at ten less than the least score; neighbouring unknowns fuse, and with
 byte fallback they count as their bytes.
@@ -38,70 +38,78 @@ class PieceCounter:
     counted on its own and its count kept, at most ``most`` of them.
     """
 
-    def __init__(self, pieces: list[tuple[str, float]], unknown_id: int = 0, byte_fallback: bool = True, most: int = 1_000_000):
+    def __init__(self, pieces: list[tuple[str, float]], byte_fallback: bool = True, most: int = 1_000_000):
         import ahocorasick
 
         self.lowest = min(s for _, s in pieces) - UNKNOWN
         self.byte_fallback = byte_fallback and all(f"<0x{k:02X}>" in {p for p, _ in pieces} for k in range(256))
         self.machine = ahocorasick.Automaton()
-        for k, (piece, score) in enumerate(pieces):
+        for piece, score in pieces:
             if piece:
-                self.machine.add_word(piece, (len(piece), score, k == unknown_id))
+                self.machine.add_word(piece, (len(piece), score))
         self.machine.make_automaton()
         self.most, self.memo = most, {}
         if any(SPACE in p[1:] and p.strip(SPACE) for p, _ in pieces):
             raise ValueError("pieces must not span words")
 
     def word(self, word: str) -> tuple[int, float]:
-        """Pieces and score of the best segmentation."""
-        n = len(word)
-        begins: list[list[tuple[int, float]]] = [[] for _ in range(n)]
-        for end, (size, score, _) in self.machine.iter(word):
-            begins[end - size + 1].append((end + 1, score))
-        best: list[float | None] = [0.0] + [None] * n
-        back = [0] * (n + 1)
-        known = [True] * (n + 1)
-        for at in range(n):
-            here, single = best[at], False
-            for to, score in sorted(begins[at]):
-                single |= to == at + 1
-                if best[to] is None or here + score > best[to]:
-                    best[to], back[to], known[to] = here + score, at, True
-            if not single and (best[at + 1] is None or here + self.lowest > best[at + 1]):
-                best[at + 1], back[at + 1], known[at + 1] = here + self.lowest, at, False
-        count, at, run = 0, n, 0
-        while at:
-            if known[at]:
-                count += 1 + bool(run) * (not self.byte_fallback)
-                run = 0
-            else:
-                run += 1
-                count += self.byte_fallback * len(word[back[at] : at].encode())
-            at = back[at]
-        return count + (bool(run) and not self.byte_fallback), best[n]
+        """Pieces and score of the best segmentation; no piece is made.
+
+        Matches come by their end, those that begin first before the others, so a later one
+        replaces the best way to its end only if its score is higher.
+        """
+        n, lowest, fallback = len(word), self.lowest, self.byte_fallback
+        score, count, known, single = [0.0] + [None] * n, [0] * (n + 1), [True] * (n + 1), [False] * (n + 1)
+        settled = 0
+
+        def settle(to: int) -> None:
+            """A place that no piece of one character ends at may be reached by an unknown character as well."""
+            s = score[to - 1] + lowest
+            if score[to] is None or s > score[to]:
+                added = len(word[to - 1].encode()) if fallback else int(known[to - 1])
+                score[to], count[to], known[to] = s, count[to - 1] + added, False
+
+        for end, (size, s) in self.machine.iter(word):
+            end += 1
+            while settled < end - 1:
+                settled += 1
+                if not single[settled]:
+                    settle(settled)
+            at = end - size
+            s += score[at]
+            old = score[end]
+            if old is None or s > old:
+                score[end], count[end], known[end] = s, count[at] + 1, True
+            if size == 1:
+                single[end] = True
+        while settled < n:
+            settled += 1
+            if not single[settled]:
+                settle(settled)
+        return count[n], score[n]
 
     def count(self, text: str | None) -> tuple[int, float]:
         """Pieces and score of a whole text; null or empty has none."""
         if not text:
             return 0, 0.0
-        memo, total, score = self.memo, 0, 0.0
+        memo = self.memo
         marked = text.replace(SPACE, " ")
         parts = marked.split(" ")
         if "" in parts:  # runs of spaces are words of marks
             parts = self._marked_words(marked)
         else:
             parts = [SPACE + p for p in parts]
-        for part in parts:
-            found = memo.get(part)
-            if found is None:
-                if len(memo) >= self.most:
-                    memo.clear()
-                found = self.word(part)
-                if len(part) < 200:
-                    memo[part] = found
-            total += found[0]
-            score += found[1]
-        return total, score
+        found = list(map(memo.get, parts))
+        if None in found:
+            if len(memo) >= self.most:
+                memo.clear()
+            for k, part in enumerate(parts):
+                if found[k] is None:
+                    found[k] = memo.get(part) or self.word(part)
+                    if len(part) < 200:
+                        memo[part] = found[k]
+        counts, scores = zip(*found)
+        return sum(counts), sum(scores)
 
     @staticmethod
     def _marked_words(text: str) -> list[str]:
@@ -119,7 +127,11 @@ _COUNTERS: dict[tuple, PieceCounter] = {}
 
 
 def token_counts(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, n_tokens, score`` of every whole text (null: empty)."""
+    """``doc_id, n_tokens, score`` of every whole text (null: empty, without tokens).
+
+    Repeated rows and null ids are counted each; of segmentations with equal scores the
+    tokenizer's is counted; no rows give none; further columns are left out.
+    """
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if model_path not in _COUNTERS:
