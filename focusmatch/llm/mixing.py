@@ -20,6 +20,8 @@ from focusmatch.runtime import materialise
 STEPS, AT_ONCE = 36, 6
 #: Documents a block is meant to have, and the most blocks of a source.
 BLOCK_DOCS, MOST_BLOCKS = 500, 65_536
+#: Most sources whose plan is broadcast, and the parts that a source's rows are dealt into beyond that.
+FEW_SOURCES, SALTS = 100_000, 64
 #: Quotas are taken from weights rounded to so many places.
 PLACES = 9
 
@@ -121,16 +123,26 @@ def drawing_plan(docs: DataFrame, shares: DataFrame, budget_tokens: Column, seed
 
 
 def _keyed(rows: DataFrame, plan: DataFrame, id_col: str, source_col: str, seed: int) -> DataFrame:
-    """Rows with their source's plan, their key, block and the block's turn."""
+    """Rows with their source's plan, their key, block and the block's turn.
+
+    The plan has one row a source and is broadcast up to ``FEW_SOURCES`` of them, so rows
+    stay where they are; beyond that a source's rows are dealt into ``SALTS`` parts, lest one task get a third of all.
+    """
     rows = rows.withColumn("key", _order("d", F.coalesce(F.col(id_col).cast("string"), F.lit("")), seed))
-    rows = rows.join(plan, F.col(source_col).eqNullSafe(F.col("s"))).withColumn("block", block_of(F.col("key"), F.col("blocks")))
+    same = F.col(source_col).eqNullSafe(F.col("s"))
+    if plan.count() <= FEW_SOURCES:
+        rows = rows.join(F.broadcast(plan), same)
+    else:
+        salted = plan.withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(SALTS - 1).cast("long"))))
+        rows = rows.withColumn("own", F.pmod(F.xxhash64("key"), F.lit(SALTS))).join(salted, same & (F.col("own") == F.col("salt"))).drop("own", "salt")
+    rows = rows.withColumn("block", block_of(F.col("key"), F.col("blocks")))
     return rows.withColumn("turn", _order("b", F.coalesce(F.col(source_col), F.lit("")), F.col("block").cast("string"), seed))
 
 
 def draw(docs: DataFrame, plan: DataFrame, seed: int = 0, id_col: str = "doc_id", source_col: str = "source") -> DataFrame:
-    """Add ``block`` and ``copies`` to every row of ``docs``.
+    """Add ``block``, ``turn`` and ``copies`` to every row of ``docs``; columns of these names are replaced.
 
-    Copies times tokens sum to the source's quota, short of at most a document.  A
+    Blocks of a source come in the order of their turns, which permutes them; copies times tokens sum to the source's quota, short of at most a document.  A
     row's fate follows from its id and the plan's row for its source, so texts
     are not moved; repeated ids share it.
     """
@@ -138,7 +150,8 @@ def draw(docs: DataFrame, plan: DataFrame, seed: int = 0, id_col: str = "doc_id"
     keyed = _keyed(docs.select(F.struct(*kept).alias("row"), F.col(id_col).alias("id"), F.col(source_col).alias("source")), plan, "id", "source", seed)
     extra = (F.col("turn") < F.col("end_turn")) | ((F.col("turn") == F.col("end_turn")) & (F.col("key") <= F.col("end_key")))
     copies = (F.col("passes") + F.coalesce(extra, F.lit(False)).cast("int")).alias("copies")
-    return keyed.select("row", "block", copies).select(*[F.col("row").getField(c).alias(c) for c in kept if c not in ("block", "copies")], "block", "copies")
+    new = ("block", "turn", "copies")
+    return keyed.select("row", "block", "turn", copies).select(*[F.col("row").getField(c).alias(c) for c in kept if c not in new], *new)
 
 
 def mixing_plan(docs: DataFrame, entropy: float | None = None, repeats: float | None = None, budget: float | None = 1.0, seed: int = 0, id_col: str = "doc_id", source_col: str = "source", tokens_col: str = "n_tokens") -> DataFrame:

@@ -62,7 +62,7 @@ final as (
     sum(p.n_tokens) over (partition by p.source, p.block order by p.key, p.n_tokens range unbounded preceding) as so_far
   from placed p join blocks b on p.source is not distinct from b.source and p.block = b.block
 )
-select doc_id, source, n_tokens, block, cast(passes + case when room is null then cast(whole as int) else cast(so_far <= room as int) end as integer) as copies from final
+select doc_id, source, n_tokens, block, md5('b|' || coalesce(source, '') || '|' || block || '|0') as turn, cast(passes + case when room is null then cast(whole as int) else cast(so_far <= room as int) end as integer) as copies from final
 """
 
 QUERIES = {"op5_source_mixing": op5_source_mixing}

@@ -71,3 +71,12 @@ def test_nulls_and_empty(spark):
     assert M.draw(none, M.mixing_plan(none, entropy=0.9, repeats=2.0)).collect() == []
     texts = spark.createDataFrame([(None,), ("",), (" a  b\n",), ("x",)], "t string")
     assert [r[0] for r in texts.select(M.word_count(texts.t)).collect()] == [0, 0, 2, 1]
+
+
+def test_many_sources_give_the_same_draw(spark, monkeypatch):
+    rows = [(i, f"s{i % 7}" if i % 3 else None, i % 11) for i in range(500)]
+    docs = spark.createDataFrame(rows, "doc_id long, source string, n_tokens long")
+    plan = M.mixing_plan(docs, entropy=0.9, repeats=4.0)
+    one = sorted(map(tuple, M.draw(docs, plan).collect()), key=repr)
+    monkeypatch.setattr(M, "FEW_SOURCES", 2)
+    assert sorted(map(tuple, M.draw(docs, M.mixing_plan(docs, entropy=0.9, repeats=4.0)).collect()), key=repr) == one and len(one) == 500

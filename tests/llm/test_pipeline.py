@@ -36,9 +36,9 @@ def test_stages_on_their_own_inputs(spark, tmp_path):
             where.setdefault(h, []).append(i)
     pairs = Counter((a, b) for group in where.values() if len(group) < 200 for a in group for b in group if a < b)
     like = {p: n / len(sets[p[0]] | sets[p[1]]) for p, n in pairs.items()}
-    both = [p for p, j in like.items() if j >= 0.85 and p[0] in ids and p[1] in ids]
+    both = [p for p, j in like.items() if j >= 0.8 and p[0] in ids and p[1] in ids]
     assert both == []
-    near = {i for p, j in like.items() if j >= 0.75 for i in p}
+    near = {i for p, j in like.items() if j >= 0.8 for i in p}
     assert all(i in ids for i in sets if i not in near and sets[i])
 
     before, after = kept["secrets"]

@@ -146,9 +146,9 @@ def test_near_groups_at_similarity(spark):
     for k in range(40):
         a, b = (set(shingle_hashes(texts[i].encode(), 5).tolist()) for i in (2 * k, 2 * k + 1))
         j = len(a & b) / len(a | b)
-        if j >= 0.88:
+        if j >= 0.8:
             assert got[2 * k + 1] == 2 * k
-        if j < 0.7:
+        if j < 0.8 and j > 0:
             assert got[2 * k + 1] == 2 * k + 1
 
 
