@@ -3,6 +3,10 @@
 Low-quality documents go, one document of each group of near-duplicates stays,
 secrets are cut out of the texts, sources are mixed so that minor ones are seen
 up to half as often again as the largest, and the result is packed into sequences.
+
+All stages take null and empty texts, texts of any length, null columns, repeated rows
+and ids, and empty tables; what becomes of them each stage states.  Columns beyond
+those of ``documents`` are left out.
 """
 
 from __future__ import annotations
@@ -23,30 +27,36 @@ REPEATS = 1.5
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier accepts."""
+    """Documents that the classifier accepts; null and empty texts are scored like any other, repeated rows stay or go together."""
     model = train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return score_documents(docs, model).where(F.col("score") >= ACCEPT).select(*COLUMNS)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group that is alike in at least 0.8 of its five-word shingles."""
+    """One document of each group that is alike in at least 0.8 of its five-word shingles, that of the first row.
+
+    Null and empty texts are one group, repeated rows copies of each other; other texts of fewer words are one shingle.
+    """
     return keep_one_of_each_group(docs.select(*COLUMNS))
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents with their secrets cut out."""
+    """Documents with their secrets cut out; null and empty texts and those without secrets stay as they are, rows neither come nor go."""
     return redact_documents(docs.select(*COLUMNS))
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document at least once, those of minor sources more often (sources without tokens once); one drawn twice is two rows."""
+    """Every document at least once, those of minor sources more often (sources without tokens once); one drawn twice is two rows.
+
+    A null source is one of its own, rows that share an id are drawn alike, a document without words is drawn as its block is.
+    """
     counted = materialise(docs.select("doc_id", "source", word_count(F.col("text")).alias("n_tokens")), "counted")
     drawn = draw(docs.select(*COLUMNS), mixing_plan(counted, repeats=REPEATS, budget=None))
     return drawn.withColumn("copy", F.explode(F.sequence(F.lit(1), F.greatest("copies", F.lit(1))))).select(*COLUMNS)
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of all documents with their places in sequences."""
+    """Pieces of all documents with their places in sequences; a null or empty text is one piece of its end id."""
     return pack_documents(docs)
 
 

@@ -15,7 +15,7 @@ from focusmatch.functions import similarity as S
 from focusmatch.model import Ontology
 from focusmatch.operators import candidates as C, flooding as P, graph as G, influence as I, matchers as M, measures as Q, pairs as L, relational as R, tree as T
 from focusmatch.operators.selection import select_matches
-from focusmatch.runtime import materialise
+from focusmatch.runtime import exists, given_within, materialise, signature
 from focusmatch.sources import builders as B
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -29,10 +29,17 @@ def forget() -> None:
 
 
 def _once(spark: SparkSession, sf: str, name: str, make: Callable):
+    """What ``make`` gives, made anew where the tables were rewritten or files it rests on are gone."""
     key = (spark.sparkContext.applicationId, sf, name)
-    if key not in _KEPT:
-        _KEPT[key] = make()
-    return _KEPT[key]
+    now = signature(spark, sf)
+    if key in _KEPT:
+        made, seen, paths = _KEPT[key]
+        if seen == now and all(exists(spark, p) for p in paths):
+            return made
+    with given_within() as paths:
+        made = make()
+    _KEPT[key] = made, now, [p for p in paths if exists(spark, p)]
+    return made
 
 
 def query(sql: str | None = None):
