@@ -29,6 +29,13 @@ def select_candidates(scores: DataFrame, beta: float) -> DataFrame:
     return scores.where(F.col("s") > beta)
 
 
+def candidates(big: DataFrame, small: DataFrame, alpha: float, beta: float = 0.0, normalise: bool = True, scorer: str = "edit") -> DataFrame:
+    """The whole step in one call: large concepts (``big_id, label``) whose score against the small ones (``task, small_id, label``) exceeds beta."""
+    from focusmatch.operators.pairs import pair_similarity
+
+    return select_candidates(scores_against(pair_similarity(big, small, alpha, scorer), normalise), beta)
+
+
 def fold_scores(big: DataFrame, small: DataFrame, alpha: float) -> DataFrame:
     """Scores of one task without any exchange: each large-side row folds over the small labels, sent as one array.
 

@@ -10,9 +10,11 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, functions as F
 
-from focusmatch.runtime import materialise
+from focusmatch.runtime import drop_table, materialise
 
 PAIR = ["task", "small_id", "big_id"]
+#: Most pair edges that ``auto`` stores.
+STORED = 20_000_000
 
 
 def pair_graph(small_rel: DataFrame, big_rel: DataFrame) -> DataFrame:
@@ -22,6 +24,13 @@ def pair_graph(small_rel: DataFrame, big_rel: DataFrame) -> DataFrame:
     return a.join(b, ["task", "rel"]).select("task", "src_small", "src_big", "rel", "dst_small", "dst_big")
 
 
+def pair_edges(small_rel: DataFrame, big_rel: DataFrame) -> int:
+    """Edges of the graph of pairs, counted without making them."""
+    a = small_rel.select("task", "src", "dst", "rel").distinct().groupBy("task", "rel").agg(F.count("*").alias("n"))
+    b = big_rel.select("task", "src", "dst", "rel").distinct().groupBy("task", "rel").agg(F.count("*").alias("m"))
+    return a.join(b, ["task", "rel"]).agg(F.sum(F.col("n") * F.col("m"))).first()[0] or 0
+
+
 def weighted(edges: DataFrame, scheme: str = "out_degree") -> DataFrame:
     """Add ``w``: one over the edges leaving the tail pair, or over those of the edge's label (``per_relation``)."""
     keys = ["task", "src_small", "src_big"] + ["rel"] * (scheme == "per_relation")
@@ -78,7 +87,7 @@ def _messages_factored(small_rel: DataFrame, big_rel: DataFrame):
 
 def flood(
     small_rel: DataFrame, big_rel: DataFrame, initial: DataFrame, rounds: int = 3, eps: float | None = None, normalise: str = "max", restart: str = "none",
-    layout: str = "stored", delta: str = "max", scheme: str = "out_degree", pieces: DataFrame | None = None, damping: float = 0.1,
+    layout: str = "auto", delta: str = "max", scheme: str = "out_degree", pieces: DataFrame | None = None, damping: float = 0.1, senders: DataFrame | None = None,
 ) -> DataFrame:
     """Scores after propagation: ``task, small_id, big_id, s``.
 
@@ -88,29 +97,45 @@ def flood(
     ``base`` adds the initial score each round, ``mixed`` propagates their sum,
     ``damped`` takes the initial score and ``damping`` times what neighbours send, over
     the task's largest such sum, so that structure decides between near equals.
-    ``layout``: ``stored`` keeps the pair edges, ``factored`` never makes them.
+    ``layout``: ``stored`` keeps the pair edges, ``factored`` never makes them, ``auto``
+    counts them first and keeps up to ``STORED`` of them.
     It stops after ``rounds``, or when no task's change (``delta``: ``max`` or ``l2``)
-    exceeds ``eps``.
+    exceeds ``eps``.  ``senders``: pairs that send in the first round in place of all.
     """
+    if layout == "auto":
+        layout = "stored" if scheme != "out_degree" or ("task" in big_rel.columns and pair_edges(small_rel, big_rel) <= STORED) else "factored"
     send = _messages_factored(small_rel, big_rel) if layout == "factored" else _messages_stored(weighted(pair_graph(small_rel, big_rel), scheme))
     base = materialise(initial.select(*PAIR, F.col("s").cast("double").alias("s")).where("s <> 0"), "base")
     scores = base
-    for _ in range(rounds):
+
+    def settled(new: DataFrame, old: DataFrame) -> bool:
+        if eps is None:
+            return False
+        gap = new.join(old.withColumnRenamed("s", "before"), PAIR, "full").select("task", F.abs(F.coalesce("s", F.lit(0.0)) - F.coalesce("before", F.lit(0.0))).alias("d"))
+        size = F.max("d") if delta == "max" else F.sqrt(F.sum(F.col("d") * F.col("d")))
+        largest = gap.groupBy("task").agg(size.alias("d")).agg(F.max("d")).first()[0]
+        return largest is None or largest <= eps
+
+    for turn in range(rounds):
         source = scores
         if restart == "mixed":
             source = materialise(scores.unionByName(base).groupBy(*PAIR).agg(F.sum("s").alias("s")), "mixed")
         if restart == "damped":
-            sent = materialise(send(source).groupBy(*PAIR).agg(F.sum("s").alias("s")), "sent")
+            sent = sent_table = materialise(send(source).groupBy(*PAIR).agg(F.sum("s").alias("s")), "sent")
             top = sent.groupBy("task").agg(F.max("s").alias("top"))
             sent = sent.join(F.broadcast(top), "task").select(*PAIR, (F.col("s") / F.col("top") * F.lit(damping)).alias("s"))  # one row a task
-            scores = materialise(base.unionByName(sent).groupBy(*PAIR).agg(F.sum("s").alias("s")), "scores")
+            old, scores = scores, materialise(base.unionByName(sent).groupBy(*PAIR).agg(F.sum("s").alias("s")), "scores")
+            done = settled(scores, old)
+            _forget(base, old, sent_table)
+            if done:
+                break
             continue
-        parts = source.unionByName(send(source))
+        parts = source.unionByName(send(senders.select(*PAIR, F.col("s").cast("double").alias("s")) if senders is not None and not turn else source))
         if restart == "base":
             parts = parts.unionByName(base)
-        new = parts.groupBy(*PAIR).agg(F.sum("s").alias("s"))
+        new, raw = parts.groupBy(*PAIR).agg(F.sum("s").alias("s")), None
         if normalise != "none":
-            new = materialise(new, "raw")
+            new = raw = materialise(new, "raw")
             keys = ["task"]
             if normalise == "component_max":
                 new = new.join(pieces.select("task", F.col("concept_id").alias("big_id"), "piece_id"), ["task", "big_id"])
@@ -119,21 +144,30 @@ def flood(
             new = new.join(F.broadcast(top) if normalise == "max" else top, keys).select(*PAIR, (F.col("s") / F.col("top")).alias("s"))
         new = materialise(new, "scores")
         old, scores = scores, new
-        if eps is not None:
-            gap = new.join(old.withColumnRenamed("s", "before"), PAIR, "full").select("task", F.abs(F.coalesce("s", F.lit(0.0)) - F.coalesce("before", F.lit(0.0))).alias("d"))
-            size = F.max("d") if delta == "max" else F.sqrt(F.sum(F.col("d") * F.col("d")))
-            largest = gap.groupBy("task").agg(size.alias("d")).agg(F.max("d")).first()[0]
-            if largest is None or largest <= eps:
-                break
+        done = settled(scores, old)
+        _forget(base, old, raw, source if restart == "mixed" else None)
+        if done:
+            break
     return scores
 
 
+def _forget(base: DataFrame, *tables: DataFrame | None) -> None:
+    """Delete the tables of a round that is over; the initial scores stay."""
+    for df in tables:
+        if df is not None and df is not base:
+            drop_table(df)
+
+
 def flood_once(small_rel: DataFrame, big_rel: DataFrame, initial: DataFrame, budget: int | None = None, normalise: str = "max", layout: str = "factored") -> DataFrame:
-    """The first round alone; with ``budget`` only each task's so many best pairs send."""
+    """The first round alone, from pairs in the order of their similarity, high to low.
+
+    As a round only adds what the pairs had before it, the order matters where it is cut: with
+    ``budget`` only each task's so many best pairs send, and all keep their own scores.
+    """
     if budget is None:
         return flood(small_rel, big_rel, initial, 1, None, normalise, layout=layout)
     from pyspark.sql import Window
 
     best = Window.partitionBy("task").orderBy(F.desc("s"), "small_id", "big_id")
     senders = initial.withColumn("k", F.row_number().over(best)).where(F.col("k") <= budget).drop("k")
-    return flood(small_rel, big_rel, senders, 1, None, normalise, layout=layout)
+    return flood(small_rel, big_rel, initial, 1, None, normalise, layout=layout, senders=materialise(senders, "senders"))

@@ -8,10 +8,12 @@ of one concept are its labels (languages, names): the best pair of labels counts
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from focusmatch.functions.similarity import SCORERS, allowed_operations, edit_similarity, edit_similarity_over
+from focusmatch.functions.similarity import SCORERS, allowed_operations, blend, edit_similarity, edit_similarity_over
+from focusmatch.operators.tree import tree_similarity
 from focusmatch.runtime import materialise
 
 #: Most distinct small-side labels that are broadcast.
@@ -28,22 +30,25 @@ def label_pairs(big: DataFrame, small: DataFrame, alpha: float, scorer: str | Ca
     ``parts``: both sides meet by equal parts of labels, for edit similarity above a
     threshold that rules pairs out.  ``nested``: every pair is looked at.  ``auto``
     takes parts where it can.  Small labels are counted: up to ``BROADCAST_LABELS``
-    they, or their parts, go to every task and the large side is not shuffled;
-    beyond that both sides are shuffled by part (``nested`` then refuses).
+    they, or their parts, go to every task and the large side is not shuffled.
+    Beyond that ``parts`` shuffles both sides by part, and ``nested`` sends the small
+    labels tile after tile, each of so many at most.
     """
     b, s = distinct_labels(big, "big_label"), materialise(distinct_labels(small, "small_label"), "labels")
     edit = scorer in ("edit", "complement")
     form = "reciprocal" if scorer == "edit" else "complement"
     ruled = edit and alpha > (0.5 if form == "reciprocal" else 0)
-    few = s.count() <= BROADCAST_LABELS
+    n = s.count()
+    few = n <= BROADCAST_LABELS
     if strategy == "auto":
         strategy = "parts" if ruled else "nested"
     if strategy == "parts":
         both = _by_parts(b, s, alpha, form, few)
-    elif few:
-        both = b.join(F.broadcast(s), _near(alpha, form) if ruled else F.lit(True))
     else:
-        raise ValueError("the small side is too large to look at every pair; choose edit similarity and a higher alpha")
+        meets = _near(alpha, form) if ruled else F.lit(True)
+        tiles = max(1, -(-n // max(1, BROADCAST_LABELS // 2)))  # a hash deals them evenly enough for half to stay below the whole
+        mine = lambda k: s if tiles == 1 or few else s.where(F.pmod(F.xxhash64("small_label"), F.lit(tiles)) == k)
+        both = reduce(DataFrame.unionByName, [b.join(F.broadcast(mine(k)), meets) for k in range(1 if few else tiles)])
     score = edit_similarity_over(F.col("big_label"), F.col("small_label"), alpha, form) if edit else (SCORERS[scorer] if isinstance(scorer, str) else scorer)(F.col("big_label"), F.col("small_label"))
     found = both.select("big_label", "small_label", score.cast("double").alias("s")).where(F.col("s") > alpha)
     return found.distinct() if strategy == "parts" else found
@@ -108,3 +113,25 @@ def focus_similarity(focus: DataFrame, small: DataFrame, scorer: str | Callable
     both = left.join(small.select("task", "small_id", F.col("label").alias("y")), "task")
     s = (edit_similarity if scorer == "edit" else score)(F.col("x"), F.col("y"))
     return both.groupBy("task", "big_id", "small_id").agg(F.max(s).alias("s"))
+
+
+def tree_pairs(big: DataFrame, small: DataFrame, tree: DataFrame, alpha: float, blended: bool = False) -> DataFrame:
+    """``task, big_id, small_id, s`` with s > alpha by similarity over a word tree (``node, parent, word``).
+
+    A label stands for the nodes that bear its word; of several the best pair counts.  With
+    ``blended`` the edit similarity takes part, and alone where a label has no node.  Pairs are
+    looked at all, so this is for labels of a counted number.
+    """
+    b, s = distinct_labels(big, "big_label"), materialise(distinct_labels(small, "small_label"), "labels")
+    if s.count() > BROADCAST_LABELS:
+        raise ValueError("a word tree compares every pair of labels, and the small side has too many")
+    both = materialise(b.join(F.broadcast(s), F.lit(True)), "both")
+    words = tree.where("word is not null").select("node", "word").distinct()
+    nodes = both.join(words.select(F.col("word").alias("big_label"), F.col("node").alias("x")), "big_label").join(words.select(F.col("word").alias("small_label"), F.col("node").alias("y")), "small_label")
+    found = tree_similarity(nodes.select("x", "y").distinct(), tree.select("node", "parent"))
+    best = nodes.join(found, ["x", "y"]).groupBy("big_label", "small_label").agg(F.max("tree_sim").alias("t"))
+    if blended:
+        best = both.join(best, ["big_label", "small_label"], "left").withColumn("t", blend(edit_similarity(F.col("big_label"), F.col("small_label")), F.col("t")))
+    best = best.where(F.col("t") > alpha)
+    rows = best.join(small.select("task", "small_id", F.col("label").alias("small_label")), "small_label").join(big.select("big_id", F.col("label").alias("big_label")), "big_label")
+    return rows.groupBy("task", "big_id", "small_id").agg(F.max("t").alias("s"))

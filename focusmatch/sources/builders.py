@@ -14,30 +14,35 @@ from focusmatch.runtime import materialise
 SHORTEST = 3
 
 
-def words_of(df: DataFrame, text: Column, lang: Column, doc: Column) -> DataFrame:
-    """``doc, lang, at, word``: the words of every whole text in order; a null language is ``und``."""
+def word_arrays(df: DataFrame, text: Column, lang: Column, doc: Column) -> DataFrame:
+    """``doc, lang, words``: the words of every whole text in order, as one array; a null language is ``und``."""
     found = F.filter(F.regexp_extract_all(fold(F.coalesce(text, F.lit(""))), F.lit("[a-z]+"), F.lit(0)), lambda w: F.length(w) >= SHORTEST)
-    rows = df.select(doc.alias("doc"), F.coalesce(lang, F.lit("und")).alias("lang"), found.alias("words"))
-    return rows.select("doc", "lang", F.posexplode("words").alias("at", "word"))
+    return df.select(doc.alias("doc"), F.coalesce(lang, F.lit("und")).alias("lang"), found.alias("words"))
+
+
+def words_of(df: DataFrame, text: Column, lang: Column, doc: Column) -> DataFrame:
+    """``doc, lang, at, word``: a row for every word of every text."""
+    return word_arrays(df, text, lang, doc).select("doc", "lang", F.posexplode("words").alias("at", "word"))
 
 
-def word_pairs_of(df: DataFrame, text: Column, lang: Column, doc: Column) -> DataFrame:
-    """``doc, lang, pair``: neighbouring words of a text, each pair once a text, as "word next".
+def counted_words(df: DataFrame, text: Column, lang: Column, doc: Column, min_count: int, min_docs: int) -> DataFrame:
+    """``lang, term, n``: words with their occurrences and pairs of neighbouring words ("word next") with their texts.
 
-    Taken inside the row's own array of words, so no text is shuffled to order them;
-    as strings, so that telling them apart takes a hash and not every other pair.
+    Both come from one pass over the texts and one count: pairs are taken inside a row's own
+    array, each once a text, so no text is shuffled to order its words.  What stays below
+    ``min_count`` and ``min_docs`` is left out.
     """
-    found = F.filter(F.regexp_extract_all(fold(F.coalesce(text, F.lit(""))), F.lit("[a-z]+"), F.lit(0)), lambda w: F.length(w) >= SHORTEST)
-    rows = df.select(doc.alias("doc"), F.coalesce(lang, F.lit("und")).alias("lang"), found.alias("words"))
     following = F.slice("words", F.lit(2), F.greatest(F.size("words"), F.lit(1)))
-    pairs = F.array_distinct(F.zip_with("words", following, lambda a, b: F.when(a != b, F.concat(a, F.lit(" "), b))))
-    return rows.select("doc", "lang", F.explode(pairs).alias("pair")).where("pair is not null")
+    pairs = F.filter(F.array_distinct(F.zip_with("words", following, lambda a, b: F.when(a != b, F.concat(a, F.lit(" "), b)))), lambda p: p.isNotNull())
+    terms = word_arrays(df, text, lang, doc).select("lang", F.explode(F.concat("words", pairs)).alias("term"))
+    least = F.when(F.col("term").contains(" "), F.lit(min_docs)).otherwise(F.lit(min_count))
+    return terms.groupBy("lang", "term").agg(F.count("*").alias("n")).where(F.col("n") >= least)
 
 
-def lexicon_concepts(words: DataFrame, name: str, min_count: int = 2) -> DataFrame:
-    """A concept for every word of a language that occurs ``min_count`` times, counted with partial sums."""
-    rows = words.groupBy("lang", "word").agg(F.count("*").alias("n")).where(F.col("n") >= min_count)
-    return rows.select(F.concat_ws(":", "lang", "word").alias("concept_id"), F.lit(name).alias("ontology"), F.col("word").alias("label"), "lang", F.lit("word").alias("kind"), "n")
+def lexicon_concepts(counted: DataFrame, name: str) -> DataFrame:
+    """A concept for every counted word of a language."""
+    rows = counted.where(~F.col("term").contains(" "))
+    return rows.select(F.concat_ws(":", "lang", "term").alias("concept_id"), F.lit(name).alias("ontology"), F.col("term").alias("label"), "lang", F.lit("word").alias("kind"), "n")
 
 
 def narrows(concepts: DataFrame) -> DataFrame:
@@ -51,10 +56,10 @@ def narrows(concepts: DataFrame) -> DataFrame:
     )
 
 
-def precedes(pairs: DataFrame, concepts: DataFrame, min_docs: int) -> DataFrame:
-    """Each word to the next of the same text, where at least ``min_docs`` texts have the pair."""
-    often = pairs.groupBy("lang", "pair").agg(F.count("*").alias("docs")).where(F.col("docs") >= min_docs)
-    ends = F.split("pair", " ")
+def precedes(counted: DataFrame, concepts: DataFrame) -> DataFrame:
+    """Each word to the next of the same text, for every counted pair of concepts."""
+    often = counted.where(F.col("term").contains(" "))
+    ends = F.split("term", " ")
     rows = often.select(F.concat_ws(":", "lang", F.get(ends, 0)).alias("src"), F.concat_ws(":", "lang", F.get(ends, 1)).alias("dst"))
     known = concepts.select("concept_id")
     rows = rows.join(known.withColumnRenamed("concept_id", "src"), "src", "left_semi").join(known.withColumnRenamed("concept_id", "dst"), "dst", "left_semi")
@@ -63,8 +68,9 @@ def precedes(pairs: DataFrame, concepts: DataFrame, min_docs: int) -> DataFrame:
 
 def lexicon_ontology(df: DataFrame, text: Column, lang: Column, doc: Column, name: str, min_count: int = 2, min_docs: int = 3) -> Ontology:
     """Words of a text table: ``narrows`` along prefixes and ``precedes`` along texts."""
-    concepts = materialise(lexicon_concepts(words_of(df, text, lang, doc), name, min_count), "concepts")
-    relations = materialise(narrows(concepts).unionByName(precedes(word_pairs_of(df, text, lang, doc), concepts, min_docs)), "relations")
+    counted = materialise(counted_words(df, text, lang, doc, min_count, min_docs), "counted")
+    concepts = lexicon_concepts(counted, name)
+    relations = materialise(narrows(concepts).unionByName(precedes(counted, concepts)), "relations")
     return Ontology.of(concepts, relations, name)
 
 
@@ -179,7 +185,10 @@ def union_ontology(name: str, *parts: Ontology) -> Ontology:
 
 
 def perturbed(concept_id: Column, label: Column, level: int = 1) -> Column:
-    """A label misspelt by the md5 of its id: level 1 drops the middle letter of a quarter of them, level 2 of all and doubles the first, 0 leaves them."""
+    """A label misspelt by the md5 of its id: level 1 drops the middle letter of a quarter of them, level 2 of all and doubles the first, 0 leaves them.
+
+    Level 3, which takes other concepts' labels, is :func:`exchanged`.
+    """
     half = F.floor(F.length(label) / 2).cast("int")
     dropped = F.concat(F.substr(label, F.lit(1), half), F.substr(label, half + 2, F.length(label)))
     if level == 0:
@@ -187,3 +196,19 @@ def perturbed(concept_id: Column, label: Column, level: int = 1) -> Column:
     if level == 1:
         return F.when(F.substring(F.md5(concept_id), 3, 1).isin("0", "1", "2", "3"), dropped).otherwise(label)
     return F.concat(F.substring(dropped, 1, 1), dropped)
+
+
+def exchanged(concepts: DataFrame, keys: tuple[str, ...] = ("task",), share: int = 4) -> DataFrame:
+    """Labels of a part of the concepts (``small_id, label``), one in sixteenths ``share``, exchanged for each other's.
+
+    Among those the md5 of the id picks, each takes the label of the next by that md5, the last the
+    first's: spelling is of no use for them, and only the structure around them can tell what they are.
+    """
+    from pyspark.sql import Window
+
+    key = F.md5(F.col("small_id"))
+    rows = concepts.withColumn("_picked", F.conv(F.substring(key, 4, 1), 16, 10).cast("int") < share)
+    order = Window.partitionBy(*keys, "_picked").orderBy(key)  # the concepts of a small ontology
+    first = F.first("label").over(order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
+    other = F.coalesce(F.lead("label").over(order), first)
+    return rows.withColumn("label", F.when(F.col("_picked"), other).otherwise(F.col("label"))).select(*concepts.columns)

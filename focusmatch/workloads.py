@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 from pyspark.sql import Window
 
 from focusmatch.model import Ontology
-from focusmatch.operators.graph import extract_source
+from focusmatch.operators.graph import extract_source, induced
 from focusmatch.operators.matchers import Small
 from focusmatch.runtime import materialise
 from focusmatch.sources import builders as B
@@ -93,7 +93,8 @@ def seeds_of(source: Ontology, tasks: list[Task]) -> DataFrame:
     listed = F.array_compact(F.array(*[F.when(halves[t.purpose] & _in_slice(t.slice), F.struct(F.lit(t.name).alias("task"), F.lit(t.seeds).alias("most"))) for t in tasks]))
     rows = rows.select("concept_id", "key", F.explode(listed).alias("t")).select("concept_id", "key", "t.task", "t.most")
     order = Window.partitionBy("task").orderBy("key")
-    return rows.withColumn("k", F.row_number().over(order)).where("k <= most").select("task", "concept_id")
+    # a literal limit lets Spark keep so many rows a task before it shuffles and sorts
+    return rows.withColumn("k", F.row_number().over(order)).where(F.col("k") <= max(t.seeds for t in tasks)).where("k <= most").select("task", "concept_id")
 
 
 def prefix_ancestors(o: Ontology) -> DataFrame:
@@ -107,9 +108,11 @@ def prefix_ancestors(o: Ontology) -> DataFrame:
 
 
 def small_batch(source: Ontology, seeds: DataFrame, level: int = 1) -> Small:
-    """The tasks' small ontologies, misspelt at ``level``."""
+    """The tasks' small ontologies, misspelt at ``level``; 3 is level 1 with labels exchanged as well."""
     concepts, relations = extract_source(source, seeds, 1, ("task",))
-    concepts = concepts.select("task", F.col("concept_id").alias("small_id"), B.perturbed(F.col("concept_id"), F.col("label"), level).alias("label"), "lang")
+    concepts = concepts.select("task", F.col("concept_id").alias("small_id"), B.perturbed(F.col("concept_id"), F.col("label"), min(level, 2) if level != 3 else 1).alias("label"), "lang")
+    if level == 3:
+        concepts = B.exchanged(concepts)
     return Small(materialise(concepts, "small"), materialise(relations.select("task", "src", "dst", "rel"), "small_rel"))
 
 
@@ -136,6 +139,26 @@ def load_pair(spark: SparkSession, sf_dir: str, pair: str, tasks: list[Task] | N
     return Pair(pair, big, source, seeds, small_batch(source, seeds, level), materialise(gold_of(seeds, big), "gold"))
 
 
+def warehouse_tasks(spark: SparkSession, sf_dir: str, level: int = 1) -> Pair:
+    """Tasks on the star schema: ``wh_region_<k>`` (a region, its nations and their suppliers) and ``wh_parts`` (the nouns and names of parts).
+
+    Labels like those of suppliers differ by a digit, so spelling tells little; the gold is the identity of the concepts.
+    """
+    names = ("region", "nation", "supplier", "customer", "part", "lineitem")
+    whole = B.warehouse_ontology(dict(zip(names, tables(spark, sf_dir, *names))))
+    big = Ontology(materialise(whole.concepts, "warehouse"), materialise(whole.relations, "warehouse"), "warehouse")
+    down = big.relations.where("rel in ('located_in', 'narrows')").select(F.col("src").alias("v"), F.col("dst").alias("w"))
+    regions = big.concepts.where("kind = 'region'").select(F.concat(F.lit("wh_"), F.replace("concept_id", F.lit(":"), F.lit("_"))).alias("task"), "concept_id")
+    nations = regions.join(down, F.col("concept_id") == F.col("w")).select("task", F.col("v").alias("concept_id"))
+    suppliers = nations.join(down.where("startswith(v, 'supplier:')"), F.col("concept_id") == F.col("w")).select("task", F.col("v").alias("concept_id"))
+    parts = big.concepts.where("kind in ('noun', 'name')").select(F.lit("wh_parts").alias("task"), "concept_id")
+    kept = materialise(reduce(DataFrame.unionByName, [regions, nations, suppliers, parts]), "kept")
+    concepts = kept.join(big.concepts, "concept_id").select("task", F.col("concept_id").alias("small_id"), B.perturbed(F.col("concept_id"), F.col("label"), level).alias("label"), "lang")
+    inside = induced(big.relations, kept, ("task",))
+    small = Small(materialise(concepts, "small"), materialise(inside.select("task", "src", "dst", "rel"), "small_rel"))
+    return Pair("wh", big, big, kept, small, kept.select("task", F.col("concept_id").alias("small_id"), F.col("concept_id").alias("big_id")))
+
+
 def task_profile(pair: Pair) -> DataFrame:
     """``task, n_matches, n_concepts, n_relations, degree`` of every small ontology."""
     v = pair.small.concepts.groupBy("task").agg(F.count("*").alias("n_concepts"))

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from focusmatch import reports, sqlapi, toy, udfs, workloads as W
 from focusmatch.operators import matchers as M, pairs as L, relational as R
-from focusmatch.runtime import fresh_path
+from focusmatch.runtime import drop_table, fresh_path
 from focusmatch.sources import builders as B, io
 from focusmatch.streaming import streams
 
@@ -94,6 +94,54 @@ def test_streams(spark, tmp_path):
     assert sorted(seen) == ["manufacturer", "modell"]
 
 
+def test_exchanged_labels_and_warehouse_tasks(spark):
+    rows = [("t", f"w{k}", f"label{k}") for k in range(60)]
+    got = {r.small_id: r.label for r in B.exchanged(spark.createDataFrame(rows, "task string, small_id string, label string")).collect()}
+    moved = {i for i, label in got.items() if label != "label" + i[1:]}
+    assert sorted(got.values()) == sorted(r[2] for r in rows) and 5 < len(moved) < 30
+    pair = W.load_pair(spark, SF, "wd", [W.TASKS[0]], 3)
+    assert pair.small.concepts.count() == W.load_pair(spark, SF, "wd", [W.TASKS[0]], 1).small.concepts.count()
+    wh = W.warehouse_tasks(spark, SF)
+    assert {r.task for r in wh.gold.select("task").distinct().collect()} == {f"wh_region_{k}" for k in range(5)} | {"wh_parts"}
+    assert reports.run_pair(wh, "focused_flood", M.TUNED).count() > 0
+
+
+def test_scratch_deletes_what_is_cut(spark):
+    from focusmatch.runtime import exists, given_within, materialise, scratch
+
+    with scratch(spark) as folder:
+        with given_within() as paths:
+            df = materialise(spark.range(5))
+            other = materialise(spark.range(3))
+            drop_table(other)
+        assert df.count() == 5 and len(paths) == 1 and exists(spark, folder)
+    assert not exists(spark, folder)
+
+
+def test_shared_frames_are_made_anew_when_tables_or_files_go(spark, tmp_path):
+    from focusmatch import queries as Q
+    from focusmatch.runtime import delete
+
+    spark.range(3).write.parquet(str(tmp_path / "a.parquet"))
+    made = []
+
+    def make():
+        made.append(1)
+        return fresh_table()
+
+    def fresh_table():
+        from focusmatch.runtime import materialise
+
+        return materialise(spark.read.parquet(str(tmp_path / "a.parquet")))
+
+    sf = str(tmp_path)
+    assert Q._once(spark, sf, "x", make).count() == 3 and Q._once(spark, sf, "x", make).count() == 3 and len(made) == 1
+    delete(spark, Q._once(spark, sf, "x", make).inputFiles()[0].rsplit("/", 1)[0])
+    assert Q._once(spark, sf, "x", make).count() == 3 and len(made) == 2
+    spark.range(5).write.mode("overwrite").parquet(str(tmp_path / "a.parquet"))
+    assert Q._once(spark, sf, "x", make).count() == 5
+
+
 def test_relational(spark):
     t = lambda m: dt.datetime(2024, 1, 1) + dt.timedelta(minutes=m)
     left = spark.createDataFrame([(1, 7, t(5)), (2, 7, t(0)), (3, 8, t(9))], "event_id long, user_id long, ts timestamp")

@@ -89,10 +89,10 @@ def test_parts_find_what_nested_finds(spark):
     L_limit, L.BROADCAST_LABELS = L.BROADCAST_LABELS, 5
     try:
         assert {(r.big_id, r.small_id) for r in L.pair_similarity(big, small, 0.65).collect()} == plain
-        with pytest.raises(ValueError):
-            L.pair_similarity(big, small, 0.3)
+        every = L.pair_similarity(big, small, 0.55, strategy="nested").collect()  # tile after tile
     finally:
         L.BROADCAST_LABELS = L_limit
+    assert sorted(every) == sorted(L.pair_similarity(big, small, 0.55, strategy="nested").collect())
 
 
 def test_low_threshold_languages_and_other_scorers(spark):
@@ -215,9 +215,79 @@ def test_flood_stored_factored_and_dense(spark, restart):
     assert once == pytest.approx(dense_flood(small, big, start, 1), abs=1e-12)
     grown = {(r.small_id, r.big_id): r.s for r in P.flood(sr, br, init, 2, normalise="none").collect()}
     assert all(grown[k] >= v - 1e-12 for k, v in start.items())
+    if restart == "damped":  # the stop threshold holds in every branch
+        few = P.flood(sr, br, init, 50, eps=10.0, restart=restart).collect()
+        assert {(r.small_id, r.big_id): r.s for r in few} == pytest.approx(dense_flood(small, big, start, 1, restart), abs=1e-12)
     assert P.flood(sr, br, init, 50, eps=10.0).count() == P.flood(sr, br, init, 1).count()
 
 
+def test_flood_until_it_settles_and_with_a_budget(spark):
+    small, big = sorted(set(random_graph(5, 6, 10))), sorted(set(random_graph(6, 12, 25)))
+    rnd = random.Random(8)
+    start = {(f"v{i:02}", f"v{j:02}"): rnd.random() for i in range(6) for j in range(12)}
+    sr = spark.createDataFrame([("t", *e) for e in small], "task string, src string, dst string, rel string")
+    br = spark.createDataFrame([("t", *e) for e in big], "task string, src string, dst string, rel string")
+    init = spark.createDataFrame([("t", a, b, s) for (a, b), s in start.items()], "task string, small_id string, big_id string, s double")
+    k, old = 0, start
+    while True:
+        k += 1
+        new = dense_flood(small, big, start, k)
+        if max(abs(new.get(p, 0) - old.get(p, 0)) for p in {*new, *old}) <= 0.01:
+            break
+        old = new
+    assert 2 < k < 60
+    got = {(r.small_id, r.big_id): r.s for r in P.flood(sr, br, init, 200, eps=0.01).collect()}
+    assert got == pytest.approx(new, abs=1e-9)
+    best = dict(sorted(start.items(), key=lambda x: (-x[1], x[0]))[:10])
+    edges = {((a, x), (b, y)) for a, b, r in small for x, y, s in big if r == s}
+    out = defaultdict(int)
+    for a, b, r in small:
+        for x, y, s in big:
+            out[a, x] += r == s
+    want = defaultdict(float, start)
+    for a, b, r in small:
+        for x, y, s in big:
+            if r == s:
+                want[b, y] += best.get((a, x), 0) / out[a, x]
+                want[a, x] += best.get((b, y), 0) / out[a, x]
+    top = max(want.values())
+    for layout in ("stored", "factored"):
+        got = {(r.small_id, r.big_id): r.s for r in P.flood_once(sr, br, init, 10, layout=layout).collect()}
+        assert got == pytest.approx({k: v / top for k, v in want.items()}, abs=1e-9)
+    assert edges
+
+
+def test_scorers_of_matchers(spark):
+    small, big = toy.ontologies(spark)
+    given = toy.given_pairs(spark, 0.0)
+    pairs = M.lexical_pairs(small, big, replace(toy.SETTINGS, scorer="given"), given=given)
+    assert sorted(pairs.collect()) == sorted(toy.given_pairs(spark).select(pairs.columns).collect())
+    tree = spark.createDataFrame(
+        [("r", None, None), ("vehicle", "r", "Vehicle"), ("car", "vehicle", "Car"), ("auto", "vehicle", "Automobile"), ("thing", "r", "Thing"), ("m", "thing", "Model"), ("c", "thing", "City")], "node string, parent string, word string"
+    )
+    by_tree = {(r.small_id, r.big_id): r.s for r in M.lexical_pairs(small, big, replace(toy.SETTINGS, scorer="tree", alpha=0.1), tree).collect()}
+    assert by_tree["Model", "Model"] == 1 and by_tree["Automobile", "Car"] == pytest.approx(math.log(3 / 7) / math.log(1 / 7)) and ("Information", "Information") not in by_tree
+    blended = {(r.small_id, r.big_id): r.s for r in M.lexical_pairs(small, big, replace(toy.SETTINGS, scorer="blend", alpha=0.4), tree).collect()}
+    edit = 1 / (1 + 0.9)
+    assert blended["Information", "Information"] == 1
+    assert blended["Automobile", "Car"] == pytest.approx((by_tree["Automobile", "Car"] + edit) / 2, abs=0.03)
+    auto = M.find_focus(small, big, replace(toy.SETTINGS, radius="auto"), toy.given_pairs(spark))
+    assert sorted(auto.relevance.collect()) == sorted(M.find_focus(small, big, toy.SETTINGS, toy.given_pairs(spark)).relevance.collect())
+    one = M.one_pass_match(small, big, replace(toy.SETTINGS, initial="all", alpha=0.8))
+    assert one.count() == 4  # every small concept has a score
+    assert M.focused_match(small, big, replace(M.PUBLISHED, alpha=0.3, beta=0.4, gamma=0.05, normalise=False), steps=M.find_focus(small, big, toy.SETTINGS, toy.given_pairs(spark))).count() == 4
+
+
+def test_greedy_choice_of_a_long_chain(spark, monkeypatch):
+    from focusmatch.operators import selection as X
+
+    rows = [("t", f"s{k:03}", f"b{j:03}", 1 - (k + j) / 1000) for k in range(40) for j in (k, k + 1)]
+    s = spark.createDataFrame(rows, "task string, small_id string, big_id string, s double")
+    whole = sorted(map(tuple, select_matches(s, "one_to_one").collect()))
+    monkeypatch.setattr(X, "AT_ONCE", 70)
+    assert sorted(map(tuple, select_matches(s, "one_to_one").collect())) == whole and len(whole) == 40
+
+
 def test_flood_by_component(spark):
     edges = [("t", "a", "b", "r"), ("t", "c", "d", "r")]
     rel = spark.createDataFrame(edges, "task string, src string, dst string, rel string")
