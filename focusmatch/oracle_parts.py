@@ -43,19 +43,21 @@ _BARE = r"regexp_replace(coalesce(html, ''), '<script.*?</script>|<style.*?</sty
 _TEXT = rf"regexp_replace(regexp_replace({_BARE}, '<[^>]*>', ' ', 'g'), '&[a-zA-Z]+;', ' ', 'g')"
 PAGES = lexicon("p", f"(select page_id as doc, nullif(regexp_extract(coalesce(html, ''), '<html lang=\"([a-z]+)\"', 1), '') as lang, {_TEXT} as text from pages)", 2, 2)
 
-TALK = (
-    f"""
+def talk(lexicon_c: str = "d_c") -> str:
+    """CTEs ``t_c`` and ``t_r`` of conversations and benchmark items, their languages by the lexicon given."""
+    return f"""
 t_x as (
   select doc, min(text) as text from (
     select 'c:' || conv_id || ':' || turn || ':' || role as doc, text from conversations union all select 'b:' || item_id, text from benchmark) group by doc
 ),
 t_h as (
   select doc, c.lang, count(*) as n from (select doc, unnest(list_filter(regexp_extract_all({fold("coalesce(text, '')")}, '[a-z]+'), lambda w: length(w) >= 3)) as word from t_x) x
-  join d_c c on c.label = x.word group by doc, c.lang
+  join {lexicon_c} c on c.label = x.word group by doc, c.lang
 ),
-t_l as (select doc, lang from t_h qualify row_number() over (partition by doc order by n desc, lang) = 1),"""
-    + lexicon("t", "(select t_x.doc, text, lang from t_x left join t_l using (doc))", 1, 2)
-)
+t_l as (select doc, lang from t_h qualify row_number() over (partition by doc order by n desc, lang) = 1),""" + lexicon("t", "(select t_x.doc, text, lang from t_x left join t_l using (doc))", 1, 2)
+
+
+TALK = talk()
 
 _w = [
     ("region", "r_regionkey", "r_name", "region", "region"), ("nation", "n_nationkey", "n_name", "nation", "nation"), ("supplier", "s_suppkey", "s_name", "supplier", "supplier"),
@@ -130,8 +132,24 @@ small_r as materialized (
 gold as (select task, concept_id as small_id, concept_id as big_id from seeds where concept_id in (select concept_id from d_c))"""
 
 
-WD = [t for t in TASKS if t.pair == "wd"]
+WD, WM, CD = ([t for t in TASKS if t.pair == p] for p in ("wd", "wm", "cd"))
 BASE = f"{DOCUMENTS},{PAGES},{small(WD)}"
+#: The large ontology of many domains, under the names of the others' large one.
+MANY = (
+    lexicon("x", "(select doc_id as doc, lang, text from documents)", 1, 3) + "," + talk("x_c") + "," + WAREHOUSE + "," + EVENTS
+    + """,
+d_c as materialized (
+  select concept_id, min(label) as label, min(lang) as lang from (
+    select concept_id, label, lang from x_c union all select concept_id, label, lang from t_c union all select concept_id, label, null from w_c
+    union all select distinct 'event:' || event_type, event_type, null from events where event_type is not null) group by concept_id
+),
+d_r as materialized (
+  select distinct src, dst, rel, family from (
+    select src, dst, rel, family from x_r union all select src, dst, rel, family from t_r union all select src, dst, rel, family from w_r
+    union all select 'event:' || src, 'event:' || dst, 'precedes', 'associative' from e_r)
+)"""
+)
+BASES = {"wd": BASE, "wm": f"{MANY},{PAGES},{small(WM)}", "cd": f"{DOCUMENTS},{TALK},{small(CD, 't')}"}
 POOL_BASE = f"{DOCUMENTS},{PAGES},{small(POOL)}"
 
 SIM = "1 / (1 + levenshtein(x, y) / greatest(length(x), length(y)))"
@@ -194,6 +212,23 @@ msg as materialized (
 f0 as materialized (select p.task, p.small_id, p.big_id, p.s from pairs p join focus f on f.task = p.task and f.concept_id = p.big_id)"""
 
 
+#: All pairs of small and focus concepts as the start, whatever their similarity.
+GRAPH_ALL = GRAPH[: GRAPH.index("f0 as")] + f"""f0 as materialized (
+  select c.task, small_id, f.concept_id as big_id, {SIM} as s from focus f join (select concept_id, label as x from d_c) using (concept_id) join (select task, small_id, label as y from small_c) c on c.task = f.task
+)"""
+
+
+def settled(most: int, eps: float) -> str:
+    """CTE ``fx``: the first of ``f1`` to ``f{most}`` that changes by ``eps`` at most, else the last."""
+    gaps = " union all ".join(
+        f"select {i} as k, max(abs(coalesce(a.s, 0) - coalesce(b.s, 0))) as d from f{i} a full join f{i - 1} b using (task, small_id, big_id)" for i in range(1, most + 1)
+    )
+    rows = " union all ".join(f"select {i} as k, * from f{i}" for i in range(1, most + 1))
+    return f"""
+gaps as materialized ({gaps}),
+fx as materialized (select task, small_id, big_id, s from ({rows}) where k = (select coalesce(min(k) filter (where d <= {eps}), {most}) from gaps))"""
+
+
 def rounds(k: int) -> str:
     return "".join(
         f""",
@@ -206,28 +241,36 @@ f{i} as materialized (select task, small_id, big_id, s / max(s) over (partition
     )
 
 
-#: One round over the whole large ontology, without pair edges.
-WIDE = """
+#: Sides of the factored form.
+SIDES = """
 oa as (select task, src as small_id, rel, count(*) as n from (select distinct * from small_r) group by all),
 ob as (select src as big_id, rel, count(*) as n from (select distinct src, dst, rel from d_r) group by all),
 sr as (select distinct task, src, dst, rel from small_r),
-br as (select distinct src, dst, rel from d_r),
-outs as (select task, small_id, big_id, sum(oa.n * ob.n) as n from (select distinct task, small_id, big_id from pairs) join oa using (task, small_id) join ob using (big_id, rel) group by all),
-fwd as (
-  select p.task, sr.dst as small_id, br.dst as big_id, sum(p.s / o.n) as s from pairs p join outs o using (task, small_id, big_id)
+br as (select distinct src, dst, rel from d_r)"""
+
+
+def wide(k: int, source: str = "pairs") -> str:
+    """CTEs of a round over the whole large ontology, without pair edges: ``w{k}`` from ``source``."""
+    return f"""
+outs{k} as (select task, small_id, big_id, sum(oa.n * ob.n) as n from (select distinct task, small_id, big_id from {source}) join oa using (task, small_id) join ob using (big_id, rel) group by all),
+fwd{k} as (
+  select p.task, sr.dst as small_id, br.dst as big_id, sum(p.s / o.n) as s from {source} p join outs{k} o using (task, small_id, big_id)
   join sr on sr.task = p.task and sr.src = p.small_id join br on br.src = p.big_id and br.rel = sr.rel group by all
 ),
-bck0 as (
-  select p.task, sr.src as small_id, br.src as big_id, sum(p.s) as s from pairs p
+bck0{k} as materialized (
+  select p.task, sr.src as small_id, br.src as big_id, sum(p.s) as s from {source} p
   join sr on sr.task = p.task and sr.dst = p.small_id join br on br.dst = p.big_id and br.rel = sr.rel group by all
 ),
-bck as (
-  select b.task, b.small_id, b.big_id, b.s / o.n as s from bck0 b join (
-    select task, small_id, big_id, sum(oa.n * ob.n) as n from (select distinct task, small_id, big_id from bck0) join oa using (task, small_id) join ob using (big_id, rel) group by all
+bck{k} as (
+  select b.task, b.small_id, b.big_id, b.s / o.n as s from bck0{k} b join (
+    select task, small_id, big_id, sum(oa.n * ob.n) as n from (select distinct task, small_id, big_id from bck0{k}) join oa using (task, small_id) join ob using (big_id, rel) group by all
   ) o using (task, small_id, big_id)
 ),
-wide0 as (select task, small_id, big_id, sum(s) as s from (select task, small_id, big_id, s from pairs union all select * from fwd union all select * from bck) group by all),
-wide as materialized (select task, small_id, big_id, s / max(s) over (partition by task) as s from wide0)"""
+wide0{k} as (select task, small_id, big_id, sum(s) as s from (select task, small_id, big_id, s from {source} union all select * from fwd{k} union all select * from bck{k}) group by all),
+w{k} as materialized (select task, small_id, big_id, s / max(s) over (partition by task) as s from wide0{k})"""
+
+
+WIDE = f"{SIDES},{wide(1)},\nwide as (select * from w1)"
 
 
 def ranked(source: str, name: str = "m") -> str:

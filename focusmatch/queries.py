@@ -1,12 +1,14 @@
 """Every method, baseline, measure and report as a query on the given tables, and its SQL.
 
-Task queries run the eight ``wd`` tasks in one batch.  What several queries share
-is cut once a session and folder; :func:`forget` drops it.
+Task queries run all tasks of a pair in one batch: the eight ``wd`` tasks under the plain
+names, the ``wm`` and ``cd`` tasks under names that end so.  What several queries share
+is cut once a session, for as long as tables and files stay; :func:`forget` drops it.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
@@ -60,6 +62,14 @@ def documents(spark: SparkSession, sf: str) -> Ontology:
     return _once(spark, sf, "documents", lambda: B.documents_lexicon(*W.tables(spark, sf, "documents")))
 
 
+def documents_every(spark: SparkSession, sf: str) -> Ontology:
+    return _once(spark, sf, "documents every", lambda: B.documents_lexicon(*W.tables(spark, sf, "documents"), 1))
+
+
+def talk(spark: SparkSession, sf: str) -> Ontology:
+    return _once(spark, sf, "talk", lambda: B.talk_lexicon(*W.tables(spark, sf, "conversations", "benchmark"), documents(spark, sf)))
+
+
 def pages(spark: SparkSession, sf: str) -> Ontology:
     return _once(spark, sf, "pages", lambda: B.pages_lexicon(*W.tables(spark, sf, "pages")))
 
@@ -69,17 +79,26 @@ def warehouse(spark: SparkSession, sf: str) -> Ontology:
     return B.warehouse_ontology(dict(zip(names, W.tables(spark, sf, *names))))
 
 
-def wd(spark: SparkSession, sf: str) -> W.Pair:
+def pair_of(spark: SparkSession, sf: str, name: str = "wd") -> W.Pair:
     def make() -> W.Pair:
-        big, source = documents(spark, sf), pages(spark, sf)
-        seeds = materialise(W.seeds_of(source, O.WD), "seeds")
-        return W.Pair("wd", big, source, seeds, W.small_batch(source, seeds), materialise(W.gold_of(seeds, big), "gold"))
+        if name == "wm":
+            big, source = W.many(spark, sf, documents_every(spark, sf)), pages(spark, sf)
+        elif name == "cd":
+            big, source = documents(spark, sf), talk(spark, sf)
+        else:
+            big, source = documents(spark, sf), pages(spark, sf)
+        seeds = materialise(W.seeds_of(source, [t for t in W.TASKS if t.pair == name]), "seeds")
+        return W.Pair(name, big, source, seeds, W.small_batch(source, seeds), materialise(W.gold_of(seeds, big), "gold"))
+
+    return _once(spark, sf, name, make)
 
-    return _once(spark, sf, "wd", make)
+
+def wd(spark: SparkSession, sf: str) -> W.Pair:
+    return pair_of(spark, sf)
 
 
-def steps(spark: SparkSession, sf: str) -> M.Steps:
-    return _once(spark, sf, "steps", lambda: M.find_focus(wd(spark, sf).small, wd(spark, sf).big))
+def steps(spark: SparkSession, sf: str, pair: str = "wd") -> M.Steps:
+    return _once(spark, sf, f"steps {pair}", lambda: M.find_focus(pair_of(spark, sf, pair).small, pair_of(spark, sf, pair).big))
 
 
 def _with(parts: str, tail: str, recursive: bool = False) -> str:
@@ -108,8 +127,7 @@ def _langs(c: str) -> str:
 )
 def ontology_profile(spark, sf):
     d = documents(spark, sf)
-    talk = B.talk_lexicon(*W.tables(spark, sf, "conversations", "benchmark"), d)
-    every = [d, pages(spark, sf), talk, warehouse(spark, sf), B.web_ontology(*W.tables(spark, sf, "pages")), B.event_ontology(*W.tables(spark, sf, "events"))]
+    every = [d, pages(spark, sf), talk(spark, sf), warehouse(spark, sf), B.web_ontology(*W.tables(spark, sf, "pages")), B.event_ontology(*W.tables(spark, sf, "events"))]
     out = G.profile(every[0])
     for o in every[1:]:
         out = out.unionByName(G.profile(o))
@@ -143,7 +161,7 @@ def lexicon_narrows(spark, sf):
 
 @query(_with(f"{O.DOCUMENTS},{O.TALK}", "select concept_id, label, lang, n from t_c"))
 def talk_concepts(spark, sf):
-    return B.talk_lexicon(*W.tables(spark, sf, "conversations", "benchmark"), documents(spark, sf)).concepts.select("concept_id", "label", "lang", "n")
+    return talk(spark, sf).concepts.select("concept_id", "label", "lang", "n")
 
 
 @query(_with(O.WEB, "select src, dst, rel, family from h_r"))
@@ -244,26 +262,22 @@ def token_similarity_pairs(spark, sf):
     return _names(spark, sf).select("x", "y", F.round(S.token_similarity(F.col("x"), F.col("y")), 6).alias("s"))
 
 
-@query("select a.label as x, b.label as y, round(avg(list_cosine_similarity(cast(a.embedding as double[]), cast(b.embedding as double[]))), 6) as s from embeddings a, embeddings b where a.vec_id < b.vec_id group by all")
+@query("select least(a.label, b.label) as x, greatest(a.label, b.label) as y, round(avg(list_cosine_similarity(cast(a.embedding as double[]), cast(b.embedding as double[]))), 6) as s from embeddings a, embeddings b where a.vec_id < b.vec_id group by all")
 def vector_pairs(spark, sf):
-    from pyspark.sql import Window
-
-    e = W.tables(spark, sf, "embeddings")[0].select("vec_id", "label", F.col("embedding").cast("array<double>").alias("e"))
-    unit = e.select("vec_id", "label", F.transform("e", lambda x: x / F.sqrt(F.aggregate(F.transform("e", lambda y: y * y), F.lit(0.0), lambda s, v: s + v))).alias("u"))
-    # the mean cosine over pairs of two labels needs no pairs: a vector's products with all earlier ones sum to one product
-    parts = unit.select("vec_id", "label", F.posexplode("u").alias("k", "v"))
-    labels = unit.select(F.col("label").alias("x")).distinct()
-    earlier = Window.partitionBy("x", "k").orderBy("vec_id").rowsBetween(Window.unboundedPreceding, -1)
-    mine = F.when(F.col("label") == F.col("x"), F.col("v"))
-    sums = parts.join(F.broadcast(labels), F.lit(True)).withColumns(  # ten labels
-        {"s": F.col("v") * F.coalesce(F.sum(mine).over(earlier), F.lit(0.0)), "c": F.count(mine).over(earlier)}
-    )
-    rows = sums.groupBy("x", F.col("label").alias("y")).agg(F.sum("s").alias("s"), F.sum(F.when(F.col("k") == 0, F.col("c"))).alias("n"))
-    return rows.where("n > 0").select("x", "y", F.round(F.col("s") / F.col("n"), 6).alias("s"))
+    # the mean cosine over all pairs of two labels needs no pairs: it follows from each label's sum of unit vectors
+    e = W.tables(spark, sf, "embeddings")[0].select("label", F.col("embedding").cast("array<double>").alias("e"))
+    size = F.sqrt(F.aggregate("e", F.lit(0.0), lambda s, v: s + v * v))
+    unit = e.select("label", F.posexplode("e").alias("k", "v"), size.alias("size")).select("label", "k", (F.col("v") / F.col("size")).alias("v"))
+    sums = unit.groupBy("label", "k").agg(F.sum("v").alias("v"), F.count("*").alias("n"))
+    other = sums.select(F.col("label").alias("y"), "k", F.col("v").alias("w"), F.col("n").alias("m"))
+    rows = sums.withColumnRenamed("label", "x").join(other, "k").where("x <= y").groupBy("x", "y").agg(F.sum(F.col("v") * F.col("w")).alias("dot"), F.first("n").alias("n"), F.first("m").alias("m"))
+    same = F.col("x") == F.col("y")  # a vector's product with itself is 1 and makes no pair
+    s = F.when(same, F.try_divide(F.col("dot") - F.col("n"), F.col("n") * (F.col("n") - 1))).otherwise(F.col("dot") / (F.col("n") * F.col("m")))
+    return rows.select("x", "y", F.round(s, 6).alias("s")).where("s is not null")
 
 
 def _places(spark, sf) -> DataFrame:
-    rel = warehouse(spark, sf).relations.where("rel = 'located_in' and not startswith(src, 'customer')")
+    rel = warehouse(spark, sf).relations.where("rel = 'located_in'")
     nodes = rel.select(F.col("src").alias("node")).unionByName(rel.select(F.col("dst").alias("node"))).distinct()
     up = rel.select(F.col("src").alias("node"), F.col("dst").alias("parent"))
     tree = nodes.join(up, "node", "left").select("node", F.coalesce("parent", F.lit("root")).alias("parent"))
@@ -273,7 +287,7 @@ def _places(spark, sf) -> DataFrame:
 _TREE = (
     O.WAREHOUSE
     + """,
-lo as (select src, dst from w_r where rel = 'located_in' and not starts_with(src, 'customer')),
+lo as (select src, dst from w_r where rel = 'located_in'),
 tree as (select n as node, coalesce(dst, 'root') as parent from (select src as n from lo union select dst from lo) left join lo on src = n union all select 'root', null),
 anc(node, ancestor) as (select node, node from tree union select a.node, t.parent from anc a join tree t on t.node = a.ancestor where t.parent is not null),
 stat as (select ancestor as node, count(*) as count, count(*) / (select count(*) from tree) as p from anc group by ancestor),
@@ -415,9 +429,7 @@ def focus_ratio(spark, sf):
 
 @query(_with(_THREE, "select task, count(*) as n_focus, round(count(*) / (select count(*) from d_c), 6) as ratio from focus group by task union all select 'mean', round(avg(n), 6), round(avg(n / (select count(*) from d_c)), 6) from (select count(*) as n from focus group by task)", True).replace("count(*) as n_focus", "round(count(*), 6) as n_focus"))
 def report_focus(spark, sf):
-    one = Q.focus_ratio(steps(spark, sf).focus, wd(spark, sf).big.concepts.count())
-    rows = one.rollup("task").agg(F.round(F.avg("n_focus"), 6).alias("n_focus"), F.round(F.avg("ratio"), 6).alias("ratio"))
-    return rows.withColumn("task", F.coalesce("task", F.lit("mean")))
+    return _focus_report(spark, sf, "wd")
 
 
 # --- step 3 -------------------------------------------------------------------------------------------------------
@@ -464,13 +476,13 @@ _FP = f"{_FOUR}{O.rounds(1)},{O.ranked('f1')}"
 _FF = f"{_FOUR}{O.rounds(3)},{O.ranked('f3')}"
 
 
-def _found(spark, sf, name: str) -> DataFrame:
-    p = wd(spark, sf)
+def _found(spark, sf, name: str, pair: str = "wd") -> DataFrame:
+    p = pair_of(spark, sf, pair)
     if name.startswith("focused"):
-        make = lambda: M.focused_match(p.small, p.big, M.Settings(), "flood" if name.endswith("flood") else "one_pass", steps(spark, sf))
+        make = lambda: M.focused_match(p.small, p.big, M.Settings(), "flood" if name.endswith("flood") else "one_pass", steps(spark, sf, pair))
     else:
         make = lambda: M.MATCHERS[name](p.small, p.big)
-    return _once(spark, sf, f"match {name}", lambda: materialise(make(), "matches"))
+    return _once(spark, sf, f"match {name} {pair}", lambda: materialise(make(), "matches"))
 
 
 @query(_with(_LEX, _BEST))
@@ -514,7 +526,20 @@ def delta_matches(spark, sf):
     return select_matches(steps(spark, sf).pairs, "delta", delta=0.02).withColumns(_r("score"))
 
 
-@query()
+_GREEDY = f"""{_ONE},
+ord as materialized (select task, small_id, big_id, round(s, 9) as score, row_number() over (partition by task order by round(s, 9) desc, small_id, big_id) as k from pairs),
+pick(task, k, smalls, bigs, small_id, big_id, score, got) as (
+  select distinct task, cast(0 as bigint), cast([] as varchar[]), cast([] as varchar[]), cast(null as varchar), cast(null as varchar), cast(null as double), false from ord
+  union all
+  select p.task, o.k,
+    case when list_contains(p.smalls, o.small_id) or list_contains(p.bigs, o.big_id) then p.smalls else list_append(p.smalls, o.small_id) end,
+    case when list_contains(p.smalls, o.small_id) or list_contains(p.bigs, o.big_id) then p.bigs else list_append(p.bigs, o.big_id) end,
+    o.small_id, o.big_id, o.score, not (list_contains(p.smalls, o.small_id) or list_contains(p.bigs, o.big_id))
+  from pick p join ord o on o.task = p.task and o.k = p.k + 1
+)"""
+
+
+@query(_with(_GREEDY, "select task, small_id, big_id, round(score, 6) as score, cast(1 as integer) as rank from pick where got", True))
 def one_to_one(spark, sf):
     return select_matches(steps(spark, sf).pairs, "one_to_one").withColumns(_r("score"))
 
@@ -568,10 +593,10 @@ _ACC = (
 )
 
 
-def _accuracies(spark, sf) -> DataFrame:
+def _accuracies(spark, sf, pair: str = "wd") -> DataFrame:
     out = None
     for name in _KINDS:
-        rows = Q.accuracy(_found(spark, sf, name), wd(spark, sf).gold).select(F.lit(name).alias("matcher"), "*")
+        rows = Q.accuracy(_found(spark, sf, name, pair), pair_of(spark, sf, pair).gold).select(F.lit(name).alias("matcher"), "*")
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -608,6 +633,253 @@ def gold_coverage(spark, sf):
     return rows[0].unionByName(rows[1]).unionByName(rows[2])
 
 
+# --- the other two pairs -------------------------------------------------------------------------------------------
+
+
+def _by_pair(name: str, sql: str, make: Callable[[SparkSession, str, str], DataFrame], recursive: bool = True) -> None:
+    """The query ``name`` on the tasks of the pairs ``wm`` and ``cd``; its SQL on the base of either."""
+    for pair in ("wm", "cd"):
+        QUERIES[f"{name}_{pair}"] = lambda spark, sf, pair=pair: make(spark, sf, pair)
+        ORACLES[f"{name}_{pair}"] = sql.replace(_with(O.BASE, "", recursive).rstrip(), _with(O.BASES[pair], "", recursive).rstrip())
+
+
+for _name in _KINDS:
+    _by_pair(f"match_{_name}", ORACLES[f"match_{_name}"], lambda spark, sf, pair, n=_name: _found(spark, sf, n, pair).withColumns(_r("score")), _name.startswith("focused"))
+_by_pair("precision_recall_f1", ORACLES["precision_recall_f1"], lambda spark, sf, pair: _accuracies(spark, sf, pair).withColumns(_r("precision", "recall", "f1")))
+_by_pair("overall_weighted", ORACLES["overall_weighted"], lambda spark, sf, pair: Q.overall(_accuracies(spark, sf, pair), ["matcher"]).withColumns(_r("precision", "recall", "f1")))
+_by_pair("report_tasks", ORACLES["report_tasks"], lambda spark, sf, pair: W.task_profile(pair_of(spark, sf, pair)).withColumns(_r("degree")), False)
+_by_pair("gold_alignment", ORACLES["gold_alignment"], lambda spark, sf, pair: pair_of(spark, sf, pair).gold, False)
+_by_pair("focus_concepts", ORACLES["focus_concepts"], lambda spark, sf, pair: steps(spark, sf, pair).focus)
+
+
+def _focus_report(spark, sf, pair: str) -> DataFrame:
+    one = Q.focus_ratio(steps(spark, sf, pair).focus, pair_of(spark, sf, pair).big.concepts.count())
+    rows = one.rollup("task").agg(F.round(F.avg("n_focus"), 6).alias("n_focus"), F.round(F.avg("ratio"), 6).alias("ratio"))
+    return rows.withColumn("task", F.coalesce("task", F.lit("mean")))
+
+
+_by_pair("report_focus", ORACLES["report_focus"], _focus_report)
+
+
+# --- propagation as published, options and ablations ----------------------------------------------------------------
+
+#: Threshold and most rounds at which these queries stop.
+SETTLE, MOST = 0.1, 40
+_SETTLED = f"{_FOUR}{O.rounds(MOST)},{O.settled(MOST, SETTLE)}"
+_ALL_PAIRS = f"{_THREE},{O.GRAPH_ALL}{O.rounds(MOST)},{O.settled(MOST, SETTLE)},{O.ranked('fx')}"
+
+
+@query(_with(_SETTLED, "select task, small_id, big_id, round(s, 6) as s from fx", True))
+def flood_converged(spark, sf):
+    return P.flood(wd(spark, sf).small.relations, steps(spark, sf).focus_relations, _base(spark, sf), MOST, SETTLE).withColumns(_r("s"))
+
+
+@query(_with(_ALL_PAIRS, _BEST, True))
+def match_focused_flood_all_pairs(spark, sf):
+    p = wd(spark, sf)
+    return _once(spark, sf, "match all pairs", lambda: materialise(M.focused_match(p.small, p.big, replace(M.PUBLISHED, rounds=MOST, eps=SETTLE), steps=steps(spark, sf)), "matches")).withColumns(_r("score"))
+
+
+@query(
+    _with(
+        f"{_ALL_PAIRS},{O.accuracy('(select * from m where rank = 1)')}",
+        f"select round(precision, 6) as precision, round(recall, 6) as recall, round({O.F1}, 6) as f1 from (select sum(n_gold * precision) / sum(n_gold) as precision, sum(n_gold * recall) / sum(n_gold) as recall from acc)",
+        True,
+    )
+)
+def overall_all_pairs(spark, sf):
+    return Q.overall(Q.accuracy(match_focused_flood_all_pairs(spark, sf), wd(spark, sf).gold)).withColumns(_r("precision", "recall", "f1"))
+
+
+@query(_with(f"{_ONE},{O.SIDES},{O.wide(1)},{O.wide(2, 'w1')},{O.wide(3, 'w2')},{O.ranked('w3')}", _BEST))
+def match_full_flood_k3(spark, sf):
+    p = wd(spark, sf)
+    return M.full_flood_match(p.small, p.big).withColumns(_r("score"))
+
+
+_BUDGET = 50
+_SENDERS = f"""{_FOUR},
+snd as (select task, small_id, big_id, s from f0 qualify row_number() over (partition by task order by s desc, small_id, big_id) <= {_BUDGET}),
+b1 as (select task, small_id, big_id, sum(s) as s from (select * from f0 union all select m.task, m.small_id, m.big_id, f.s * m.w from snd f join msg m on m.task = f.task and m.fs = f.small_id and m.fb = f.big_id) group by all)"""
+
+
+@query(_with(_SENDERS, "select task, small_id, big_id, round(s / max(s) over (partition by task), 6) as s from b1", True))
+def flood_once_budget(spark, sf):
+    return P.flood_once(wd(spark, sf).small.relations, steps(spark, sf).focus_relations, _base(spark, sf), _BUDGET).withColumns(_r("s"))
+
+
+@query(_with(_FOUR, "select task, src_small, src_big, rel, dst_small, dst_big, round(1 / count(*) over (partition by task, src_small, src_big, rel), 6) as w from pg", True))
+def pair_weights_per_relation(spark, sf):
+    return P.weighted(pair_graph(spark, sf), "per_relation").withColumns(_r("w"))
+
+
+@query(_with(f"{_FOUR}{O.damped_rounds(3, 0.05)}", "select task, small_id, big_id, round(s, 6) as s from f3", True))
+def flood_damped_k3(spark, sf):
+    return P.flood(wd(spark, sf).small.relations, steps(spark, sf).focus_relations, _base(spark, sf), 3, restart="damped", damping=0.05).withColumns(_r("s"))
+
+
+_LITERAL = """
+l1 as (select task, small_id, big_id, sum(s) as s from (select * from f0 union all select m.task, m.small_id, m.big_id, f.s * m.w from f0 f join msg m on m.task = f.task and m.fs = f.small_id and m.fb = f.big_id) group by all),
+l2 as (select task, small_id, big_id, sum(s) as s from (select * from l1 union all select m.task, m.small_id, m.big_id, f.s * m.w from l1 f join msg m on m.task = f.task and m.fs = f.small_id and m.fb = f.big_id) group by all)"""
+
+
+@query(_with(f"{_FOUR},{_LITERAL}", "select task, small_id, big_id, round(s, 6) as s from l2", True))
+def flood_unnormalised_k2(spark, sf):
+    return P.flood(wd(spark, sf).small.relations, steps(spark, sf).focus_relations, _base(spark, sf), 2, normalise="none").withColumns(_r("s"))
+
+
+@query(_with(f"{_FOUR},{_LITERAL}", "select l1.task, small_id, big_id, round(s / max(s) over (partition by l1.task, piece_id), 6) as s from l1 join piece on piece.task = l1.task and concept_id = big_id", True))
+def flood_by_piece(spark, sf):
+    st = steps(spark, sf)
+    return P.flood(wd(spark, sf).small.relations, st.focus_relations, _base(spark, sf), 1, normalise="component_max", pieces=st.pieces).withColumns(_r("s"))
+
+
+@query(_with(f"{_FOUR},{_LITERAL.split('l2 as')[0].rstrip().rstrip(',')},\nrb as (select task, small_id, big_id, sum(s) as s from (select * from l1 union all select * from f0) group by all)", "select task, small_id, big_id, round(s / max(s) over (partition by task), 6) as s from rb", True))
+def flood_restart_base(spark, sf):
+    return P.flood(wd(spark, sf).small.relations, steps(spark, sf).focus_relations, _base(spark, sf), 1, restart="base").withColumns(_r("s"))
+
+
+@query(_with(_LEX, "select task, small_id, big_id, round(score, 6) as score, rank from m where score > 0.9"))
+def threshold_matches(spark, sf):
+    return select_matches(steps(spark, sf).pairs, "threshold", 0.9).withColumns(_r("score"))
+
+
+@query(_with(_LEX, "select task, small_id, big_id, round(score, 6) as score, rank from m where rank = 1 and score > 0.9"))
+def best_over_threshold(spark, sf):
+    return select_matches(steps(spark, sf).pairs, "best_threshold", 0.9).withColumns(_r("score"))
+
+
+@query(ORACLES["one_to_one"])
+def stable_matches(spark, sf):
+    return select_matches(steps(spark, sf).pairs, "stable").withColumns(_r("score"))
+
+
+@query(_with(_ONE, f"select task, concept_id, round(s, 6) as s from scored where s > 0.3"))
+def candidates_one_call(spark, sf):
+    p = wd(spark, sf)
+    return C.candidates(M.big_labels(p.big), p.small.concepts, M.Settings().alpha, 0.3).withColumns(_r("s"))
+
+
+@query(_with(_ONE, "select b.concept_id, round(coalesce(r.s, 0), 6) as s from d_c b left join (select big_id as concept_id, sum(s) as s from pairs where task = 'wd_p_en' group by big_id) r using (concept_id)"))
+def fold_scores(spark, sf):
+    p = wd(spark, sf)
+    return C.fold_scores(M.big_labels(p.big), p.small.concepts.where("task = 'wd_p_en'"), M.Settings().alpha).withColumns(_r("s"))
+
+
+@query(_with(_ONE.replace("join d_c b on b.label = x group", "join d_c b on b.label = x and b.lang = m.lang group"), "select task, big_id, small_id, round(s, 6) as s from pairs"))
+def pair_scores_same_language(spark, sf):
+    p = wd(spark, sf)
+    return L.pair_similarity(M.big_labels(p.big), p.small.concepts, M.Settings().alpha, lang_policy="same").withColumns(_r("s"))
+
+
+_COMPLEMENT = _ONE.replace(O.SIM, "1 - levenshtein(x, y) / greatest(length(x), length(y))").replace(f"ceil(greatest(length(x), length(y)) * (1 / {O.P.alpha} - 1))", "greatest(length(x), length(y)) * 0.2001")
+
+
+@query(_with(_COMPLEMENT, "select task, big_id, small_id, round(s, 6) as s from pairs"))
+def pair_scores_complement(spark, sf):
+    p = wd(spark, sf)
+    return L.pair_similarity(M.big_labels(p.big), p.small.concepts, M.Settings().alpha, "complement").withColumns(_r("s"))
+
+
+_SIGMA = _TWO.replace("s * exp(-dist * dist) as phi", "s * exp(-dist * dist / 4.0) as phi")
+
+
+@query(_with(_SIGMA, "select task, concept_id, round(phi, 6) as phi, round(r, 6) as r from rel"))
+def relevance_sigma2(spark, sf):
+    p = wd(spark, sf)
+    return M.find_focus(p.small, p.big, M.Settings(sigma=2.0), steps(spark, sf).pairs).relevance.select("task", "concept_id", F.round("phi", 6).alias("phi"), F.round("r", 6).alias("r"))
+
+
+_HOP1 = _THREE.replace("union all select task, a, b, 2 from hop2", "")
+
+
+@query(_with(_HOP1, "select task, concept_id from focus", True))
+def ablate_second_hop(spark, sf):
+    p = wd(spark, sf)
+    return M.find_focus(p.small, p.big, replace(M.Settings(), **M.ABLATIONS["second_hop"]), steps(spark, sf).pairs).focus
+
+
+@query(_with(_THREE.replace("where r >= ", "where s >= "), "select task, concept_id from focus", True))
+def ablate_influence(spark, sf):
+    p = wd(spark, sf)
+    return M.find_focus(p.small, p.big, replace(M.Settings(), **M.ABLATIONS["influence"]), steps(spark, sf).pairs).focus
+
+
+@query(_with(_THREE.replace(f" where round(abs(n_edges / n_vertices - d_small), 9) <= {O.P.tau}", ""), "select task, concept_id from focus", True))
+def ablate_degree_gate(spark, sf):
+    p = wd(spark, sf)
+    return M.find_focus(p.small, p.big, replace(M.Settings(), **M.ABLATIONS["degree_gate"]), steps(spark, sf).pairs).focus
+
+
+_GRID = (0.0, 0.001, 0.01, 0.05, 0.2)
+
+
+@query(_with(_TWO, "select cast(g as double) as gamma, task, count(*) as kept from rel, (select unnest([" + ", ".join(map(str, _GRID)) + "]) as g) where r >= g group by all"))
+def sweep_gamma(spark, sf):
+    grid = spark.createDataFrame([(g,) for g in _GRID], "gamma double")
+    return steps(spark, sf).relevance.join(F.broadcast(grid), F.col("r") >= F.col("gamma")).groupBy("gamma", "task").agg(F.count("*").alias("kept"))  # five rows
+
+
+@query(_with(_ONE, "select cast(g as double) as beta, task, count(*) as kept from scored, (select unnest([" + ", ".join(map(str, _GRID)) + "]) as g) where s > g group by all"))
+def sweep_beta(spark, sf):
+    grid = spark.createDataFrame([(g,) for g in _GRID], "beta double")
+    return steps(spark, sf).scores.join(F.broadcast(grid), F.col("s") > F.col("beta")).groupBy("beta", "task").agg(F.count("*").alias("kept"))  # five rows
+
+
+@query(
+    _with(
+        _FOUR,
+        """select (select sum(a.n * b.m) from (select count(*) as n from d_c) x, (select count(*) as n from small_c) a, (select count(*) as m from d_c) b) as compared, (select count(*) from pairs) as over_alpha,
+  (select sum(a.n * b.n) from (select rel, count(*) as n from small_r group by rel) a join (select rel, count(*) as n from d_r group by rel) b using (rel)) as edges_without, (select count(*) from pg) as edges_with""",
+        True,
+    )
+)
+def work_counters(spark, sf):
+    from focusmatch.reports import work_counters as count
+
+    return count(wd(spark, sf), steps(spark, sf))
+
+
+# --- tasks on the star schema ---------------------------------------------------------------------------------------
+
+_WH = f"""{O.WAREHOUSE},
+d_c as materialized (select concept_id, label, cast(null as varchar) as lang, kind from w_c),
+d_r as materialized (select distinct src, dst, rel, family from w_r),
+dn as (select src as v, dst as w from d_r where rel in ('located_in', 'narrows')),
+rg as (select 'wh_' || replace(concept_id, ':', '_') as task, concept_id from d_c where kind = 'region'),
+nt as (select task, v as concept_id from rg join dn on w = concept_id),
+kept as materialized (
+  select * from rg union all select * from nt union all select task, v from nt join dn on w = concept_id where starts_with(v, 'supplier:')
+  union all select 'wh_parts', concept_id from d_c where kind in ('noun', 'name')
+),
+small_c as materialized (
+  select task, concept_id as small_id, lang,
+    case when substr(md5(concept_id), 3, 1) in ('0', '1', '2', '3') then left(label, length(label) // 2) || substr(label, length(label) // 2 + 2) else label end as label from kept join d_c using (concept_id)
+),
+small_r as materialized (select a.task, r.src, r.dst, r.rel from d_r r join kept a on a.concept_id = r.src join kept b on b.concept_id = r.dst and a.task = b.task),
+gold as (select task, concept_id as small_id, concept_id as big_id from kept)"""
+_WH_ONE = f"{_WH},{O.PAIRS}"
+
+
+def wh(spark: SparkSession, sf: str) -> W.Pair:
+    return _once(spark, sf, "wh", lambda: W.warehouse_tasks(spark, sf))
+
+
+@query(_with(_WH, _TASKS_SQL))
+def report_tasks_wh(spark, sf):
+    return W.task_profile(wh(spark, sf)).withColumns(_r("degree"))
+
+
+@query(_with(f"{_WH_ONE},{O.ranked('pairs')}", _BEST))
+def match_lexical_wh(spark, sf):
+    return M.lexical_match(wh(spark, sf).small, wh(spark, sf).big).withColumns(_r("score"))
+
+
+@query(_with(f"{_WH_ONE},{O.NEAR},{O.FOCUS},{O.GRAPH}{O.rounds(3)},{O.ranked('f3')}", _BEST, True))
+def match_focused_flood_wh(spark, sf):
+    return M.focused_match(wh(spark, sf).small, wh(spark, sf).big).withColumns(_r("score"))
+
+
 # --- worked example -----------------------------------------------------------------------------------------------
 
 _TOY = "m(big, small, s) as (values " + ", ".join(f"('{b}', '{a}', cast({v} as double))" for b, cells in toy.MATRIX.items() for a, v in zip(toy.SMALL, cells)) + "),\n" + (

@@ -63,11 +63,16 @@ def big_and_source(spark: SparkSession, sf_dir: str, pair: str) -> tuple[Ontolog
     if pair == "cd":
         big = B.documents_lexicon(documents)
         return big, B.talk_lexicon(conversations, benchmark, big)
-    every = B.documents_lexicon(documents, 1)
+    return many(spark, sf_dir, B.documents_lexicon(documents, 1)), B.pages_lexicon(pages)
+
+
+def many(spark: SparkSession, sf_dir: str, every: Ontology) -> Ontology:
+    """The large ontology of many domains: ``every`` word of the documents, talk, warehouse and events."""
     names = ("region", "nation", "supplier", "customer", "part", "lineitem")
     warehouse = B.warehouse_ontology(dict(zip(names, tables(spark, sf_dir, *names))))
-    big = B.union_ontology("many", every, B.talk_lexicon(conversations, benchmark, every), warehouse, B.event_ontology(tables(spark, sf_dir, "events")[0]))
-    return Ontology(materialise(big.concepts, "many"), materialise(big.relations, "many"), "many"), B.pages_lexicon(pages)
+    talk = B.talk_lexicon(*tables(spark, sf_dir, "conversations", "benchmark"), every)
+    big = B.union_ontology("many", every, talk, warehouse, B.event_ontology(tables(spark, sf_dir, "events")[0]))
+    return Ontology(materialise(big.concepts, "many"), materialise(big.relations, "many"), "many")
 
 
 def _in_slice(name: str) -> Column:
