@@ -53,8 +53,9 @@ class Settings:
 #: Propagation as published: all pairs have their similarity at first, and rounds go on until none changes by more than the threshold.
 PUBLISHED = Settings(initial="all", rounds=100, eps=1e-3)
 
-#: Best on the tuning pool, but settled with the tasks' results in view (see the README): no candidate is cut, and structure decides between labels that are nearly as alike.
-TUNED = Settings(gamma=0.0, tau=None, restart="damped", damping=0.05)
+#: Best of a grid on the tuning pool alone (``reports.choose_settings``): no candidate is cut by its relevance, the
+#: degree gate stays, and structure decides between labels that are nearly as alike.
+TUNED = Settings(gamma=0.0, restart="damped", damping=0.05)
 
 
 @dataclass

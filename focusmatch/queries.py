@@ -563,24 +563,33 @@ def matcher_agreement(spark, sf):
     return out
 
 
-_TUNED = f"{_ONE},{O.OPEN_FOCUS},{O.GRAPH}{O.damped_rounds(M.TUNED.rounds, M.TUNED.damping)},{O.ranked(f'f{M.TUNED.rounds}')}"
+_TUNED = f"{_TWO},{O.FOCUS.replace(f'r >= {O.P.gamma}', f'r >= {M.TUNED.gamma}')},{O.GRAPH}{O.damped_rounds(M.TUNED.rounds, M.TUNED.damping)},{O.ranked(f'f{M.TUNED.rounds}')}"
 
 
-@query(_with(_TUNED, _BEST))
+def _tuned(spark, sf, pair: str) -> DataFrame:
+    p = pair_of(spark, sf, pair)
+    make = lambda: M.focused_match(p.small, p.big, M.TUNED, steps=M.find_focus(p.small, p.big, M.TUNED, steps(spark, sf, pair).pairs))
+    return _once(spark, sf, f"match tuned {pair}", lambda: materialise(make(), "matches")).withColumns(_r("score"))
+
+
+def _overall_tuned(spark, sf, pair: str) -> DataFrame:
+    return Q.overall(Q.accuracy(_tuned(spark, sf, pair), pair_of(spark, sf, pair).gold)).withColumns(_r("precision", "recall", "f1"))
+
+
+@query(_with(_TUNED, _BEST, True))
 def match_focused_tuned(spark, sf):
-    p = wd(spark, sf)
-    make = lambda: M.focused_match(p.small, p.big, M.TUNED, steps=M.find_focus(p.small, p.big, M.TUNED, steps(spark, sf).pairs))
-    return _once(spark, sf, "match tuned", lambda: materialise(make(), "matches")).withColumns(_r("score"))
+    return _tuned(spark, sf, "wd")
 
 
 @query(
     _with(
         f"{_TUNED},{O.accuracy('(select * from m where rank = 1)')}",
         f"select round(precision, 6) as precision, round(recall, 6) as recall, round({O.F1}, 6) as f1 from (select sum(n_gold * precision) / sum(n_gold) as precision, sum(n_gold * recall) / sum(n_gold) as recall from acc)",
+        True,
     )
 )
 def overall_tuned(spark, sf):
-    return Q.overall(Q.accuracy(match_focused_tuned(spark, sf), wd(spark, sf).gold)).withColumns(_r("precision", "recall", "f1"))
+    return _overall_tuned(spark, sf, "wd")
 
 
 # --- measures and reports -----------------------------------------------------------------------------------------
@@ -647,6 +656,8 @@ for _name in _KINDS:
     _by_pair(f"match_{_name}", ORACLES[f"match_{_name}"], lambda spark, sf, pair, n=_name: _found(spark, sf, n, pair).withColumns(_r("score")), _name.startswith("focused"))
 _by_pair("precision_recall_f1", ORACLES["precision_recall_f1"], lambda spark, sf, pair: _accuracies(spark, sf, pair).withColumns(_r("precision", "recall", "f1")))
 _by_pair("overall_weighted", ORACLES["overall_weighted"], lambda spark, sf, pair: Q.overall(_accuracies(spark, sf, pair), ["matcher"]).withColumns(_r("precision", "recall", "f1")))
+_by_pair("match_focused_tuned", ORACLES["match_focused_tuned"], _tuned)
+_by_pair("overall_tuned", ORACLES["overall_tuned"], _overall_tuned)
 _by_pair("report_tasks", ORACLES["report_tasks"], lambda spark, sf, pair: W.task_profile(pair_of(spark, sf, pair)).withColumns(_r("degree")), False)
 _by_pair("gold_alignment", ORACLES["gold_alignment"], lambda spark, sf, pair: pair_of(spark, sf, pair).gold, False)
 _by_pair("focus_concepts", ORACLES["focus_concepts"], lambda spark, sf, pair: steps(spark, sf, pair).focus)
@@ -948,3 +959,122 @@ def json_props(spark, sf):
 @query("select event_id, user_id from events where cast('0x' || left(md5(cast(user_id as varchar)), 8) as bigint) < cast(floor(0.1 * 4294967296) as bigint)")
 def hash_sampled_events(spark, sf):
     return R.hash_sample(W.tables(spark, sf, "events")[0], "user_id", 0.1).select("event_id", "user_id")
+
+
+def _events(spark, sf) -> DataFrame:
+    return W.tables(spark, sf, "events")[0]
+
+
+@query(
+    """select event_id, rank() over w as rank, dense_rank() over w as dense, ntile(4) over v as quarter, round(percent_rank() over w, 6) as percent, round(cume_dist() over w, 6) as cume,
+  lead(event_id) over v as following, first_value(event_id) over v as first, nth_value(event_id, 2) over (partition by event_type order by user_id, event_id rows between unbounded preceding and unbounded following) as second
+from events window w as (partition by event_type order by user_id), v as (partition by event_type order by user_id, event_id)"""
+)
+def rank_family(spark, sf):
+    from pyspark.sql import Window
+
+    w, v = Window.partitionBy("event_type").orderBy("user_id"), Window.partitionBy("event_type").orderBy("user_id", "event_id")
+    whole = v.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return _events(spark, sf).select(
+        "event_id", F.rank().over(w).cast("long").alias("rank"), F.dense_rank().over(w).cast("long").alias("dense"), F.ntile(4).over(v).cast("long").alias("quarter"), F.round(F.percent_rank().over(w), 6).alias("percent"),
+        F.round(F.cume_dist().over(w), 6).alias("cume"), F.lead("event_id").over(v).alias("following"), F.first("event_id").over(v).alias("first"), F.nth_value("event_id", 2).over(whole).alias("second"),
+    )
+
+
+@query(
+    """select event_id, count(*) over (partition by user_id order by epoch(ts) range between 86400 preceding and current row) as day_before,
+  count(*) over (partition by user_id order by ts, event_id rows between 2 preceding and 1 following) as around from events"""
+)
+def window_frames(spark, sf):
+    from pyspark.sql import Window
+
+    return _events(spark, sf).select(
+        "event_id", F.expr("count(*) over (partition by user_id order by ts range between interval 1 day preceding and current row)").alias("day_before"),
+        F.count("*").over(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(-2, 1)).alias("around"),
+    )
+
+
+@query("select event_id, user_id, event_type from events order by user_id desc, event_id limit 25 offset 50")
+def page_of_events(spark, sf):
+    return _events(spark, sf).orderBy(F.desc("user_id"), "event_id").offset(50).limit(25).select("event_id", "user_id", "event_type")
+
+
+@query(
+    "select coalesce(event_type, 'all') as event_type, coalesce(month, 'all') as month, count(*) as n from (select event_type, strftime(ts, '%Y-%m') as month from events) group by cube (event_type, month)"
+)
+def cube_events(spark, sf):
+    rows = _events(spark, sf).withColumn("month", F.date_format("ts", "yyyy-MM")).cube("event_type", "month").agg(F.count("*").alias("n"))
+    return rows.na.fill("all", ["event_type", "month"])
+
+
+@query("select coalesce(l_returnflag, '-') as flag, coalesce(l_linestatus, '-') as status, count(*) as n, sum(l_quantity) as quantity from lineitem group by grouping sets ((l_returnflag), (l_linestatus), ())")
+def grouping_sets_lines(spark, sf):
+    rows = W.tables(spark, sf, "lineitem")[0].groupingSets([["l_returnflag"], ["l_linestatus"], []], "l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.sum("l_quantity").alias("quantity"))
+    return rows.select(F.coalesce("l_returnflag", F.lit("-")).alias("flag"), F.coalesce("l_linestatus", F.lit("-")).alias("status"), "n", "quantity")
+
+
+@query("select l_returnflag as flag, count(*) filter (where l_linestatus = 'F') as f, count(*) filter (where l_linestatus = 'O') as o from lineitem group by l_returnflag")
+def pivot_lines(spark, sf):
+    rows = W.tables(spark, sf, "lineitem")[0].groupBy(F.col("l_returnflag").alias("flag")).pivot("l_linestatus", ["F", "O"]).count()
+    return rows.select("flag", F.coalesce("F", F.lit(0)).alias("f"), F.coalesce("O", F.lit(0)).alias("o"))
+
+
+@query("select event_type, count(distinct user_id) as users, true as near from events group by event_type")
+def approximate_users(spark, sf):
+    rows = _events(spark, sf).groupBy("event_type").agg(F.count_distinct("user_id").alias("users"), F.approx_count_distinct("user_id", 0.02).alias("about"))
+    return rows.select("event_type", "users", (F.abs(F.col("about") - F.col("users")) <= 0.1 * F.col("users") + 1).alias("near"))
+
+
+_LANGS = "(select nullif(lang, 'fr') as lang, count(*) as n from documents group by 1)"
+
+
+@query(f"select a.lang, a.n, b.n as m from {_LANGS} a join {_LANGS} b on a.lang is not distinct from b.lang")
+def null_safe_join(spark, sf):
+    one = W.tables(spark, sf, "documents")[0].groupBy(F.nullif("lang", F.lit("fr")).alias("lang")).agg(F.count("*").alias("n"))
+    return one.alias("a").join(one.alias("b"), F.col("a.lang").eqNullSafe(F.col("b.lang"))).select("a.lang", "a.n", F.col("b.n").alias("m"))
+
+
+@query("select n.n_name, c.c_custkey, c.c_acctbal from nation n, lateral (select c_custkey, c_acctbal from customer where c_nationkey = n.n_nationkey order by c_acctbal desc, c_custkey limit 3) c")
+def lateral_top_customers(spark, sf):
+    nation, customer = W.tables(spark, sf, "nation", "customer")
+    n = nation.alias("n")
+    mine = customer.where(F.col("c_nationkey") == F.col("n.n_nationkey").outer()).orderBy(F.desc("c_acctbal"), "c_custkey").limit(3).select("c_custkey", "c_acctbal")
+    return n.lateralJoin(mine).select("n_name", "c_custkey", "c_acctbal")
+
+
+_SUBQUERIES = """select c_custkey, c_acctbal from customer c where c_acctbal > (select avg(c_acctbal) from customer d where d.c_nationkey = c.c_nationkey)
+  and exists (select 1 from orders where o_custkey = c_custkey) and c_nationkey in (select n_nationkey from nation where n_regionkey = 1) and c_custkey not in (select o_custkey from orders where o_orderpriority = '1-URGENT' and o_custkey is not null)"""
+
+
+@query(_SUBQUERIES)
+def subqueries(spark, sf):
+    for name, df in zip(("customer", "orders", "nation"), W.tables(spark, sf, "customer", "orders", "nation")):
+        df.createOrReplaceTempView(f"focusmatch_{name}")
+    sql = _SUBQUERIES
+    for name in ("customer", "orders", "nation"):
+        sql = sql.replace(f"from {name}", f"from focusmatch_{name}")
+    return spark.sql(sql)
+
+
+@query(_with(_ONE, "select task, round(min(s), 6) as low, round(quantile_disc(s, 0.5), 6) as middle, round(max(s), 6) as high from pairs group by task"))
+def pair_quantiles(spark, sf):
+    rows = steps(spark, sf).pairs.groupBy("task").agg(F.min("s").alias("low"), F.percentile_approx("s", 0.5, 1_000_000).alias("middle"), F.max("s").alias("high"))
+    return rows.withColumns(_r("low", "middle", "high"))
+
+
+@query("select user_id, array_to_string(list_sort(list(event_type || '=' || n)), ',') as kinds, sum(n) as n from (select user_id, event_type, count(*) as n from events group by all) group by user_id")
+def map_of_types(spark, sf):
+    one = _events(spark, sf).groupBy("user_id", "event_type").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"))  # five types
+    line = F.array_join(F.transform(F.array_sort(F.map_keys("m")), lambda k: F.concat(k, F.lit("="), F.element_at("m", k).cast("string"))), ",")
+    return one.select("user_id", line.alias("kinds"), F.aggregate(F.map_values("m"), F.lit(0).cast("long"), lambda s, v: s + v).alias("n"))
+
+
+@query("select event_type, count(*) as n from events where event_type in ('click', 'purchase') group by event_type")
+def sampled_by_type(spark, sf):
+    return _events(spark, sf).sampleBy("event_type", {"click": 1.0, "purchase": 1.0}, 1).groupBy("event_type").agg(F.count("*").alias("n"))
+
+
+@query("select 'host:' || a.host as a, count(*) as reached from (select distinct url as u, lower(regexp_extract(url, '^[A-Za-z]+://([^/?#:]+)', 1)) as host from pages) a group by a.host")
+def pages_by_host(spark, sf):
+    host = B.host_of(F.col("url"))
+    return W.tables(spark, sf, "pages")[0].select("url", F.concat(F.lit("host:"), host).alias("a")).distinct().groupBy("a").agg(F.count("*").alias("reached"))

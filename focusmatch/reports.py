@@ -117,6 +117,28 @@ def sweep(pair: W.Pair, grid: dict[str, list], base: M.Settings = M.Settings(),
     return _union(rows)
 
 
+def choose_settings(spark: SparkSession, sf_dir: str, grid: Iterable[M.Settings], fine: str = "flood") -> list[tuple[M.Settings, float, int]]:
+    """Every setting with its F1 over the pool and the pool's gold, best first, earlier ones of the grid before equal later ones.
+
+    Only the pool is looked at: its seeds are of no task, so what is chosen here may be reported on the tasks.
+    """
+    pairs = [W.load_pair(spark, sf_dir, name, [t for t in W.WIDE_POOL if t.pair == name]) for name in ("wd", "cd")]
+    kept, out = {}, []
+    for p in grid:
+        rows = []
+        for x in pairs:
+            key = (x.name, p.alpha, p.scorer)
+            if key not in kept:
+                kept[key] = materialise(M.lexical_pairs(x.small, x.big, p), "pairs")
+            focus = (*key, p.beta, p.gamma, p.tau, p.sigma, p.radius, p.influencers)
+            if focus not in kept:
+                kept[focus] = M.find_focus(x.small, x.big, p, kept[key])
+            rows.append(Q.accuracy(M.focused_match(x.small, x.big, p, fine, kept[focus]), x.gold))
+        score = Q.overall(_union(rows)).first()
+        out.append((p, round(score.f1, 6), sum(x.gold.count() for x in pairs)))
+    return sorted(out, key=lambda r: -r[1])
+
+
 def work_counters(pair: W.Pair, steps: M.Steps) -> DataFrame:
     """One row: pairs a nested comparison would look at, pairs above alpha, and edges of the pair graph with and without the focus."""
     from focusmatch.operators.flooding import pair_graph

@@ -49,6 +49,8 @@ TASKS = [
 PAIRS = ("wd", "wm", "cd")
 #: Seeds for choosing thresholds; no task has them.
 POOL = [Task("wd_t_de", 6, "de"), Task("wd_t_fr", 7, "fr"), Task("wd_t_en", 15, "en")]
+#: The same pool as a whole, for two pairs: all seeds that no task may have, by language.
+WIDE_POOL = [Task(f"{pair}_t_{lang}", 1000, lang) for pair in ("wd", "cd") for lang in ("de", "en", "es", "fr")]
 
 
 def tables(spark: SparkSession, sf_dir: str, *names: str) -> list[DataFrame]:

@@ -92,6 +92,48 @@ def test_streams(spark, tmp_path):
     seen = []
     streams.keep_focus(words, lambda df, n: seen.extend(r.label for r in df.collect()), str(tmp_path / "cp")).awaitTermination()
     assert sorted(seen) == ["manufacturer", "modell"]
+    scores = spark.createDataFrame([("t", "a", 0.5), ("t", "b", 0.9), ("u", "a", 0.1)], "task string, concept_id string, s double")
+    scores.coalesce(1).write.parquet(str(tmp_path / "scores"))
+    spark.createDataFrame([("t", "c", 0.7), ("u", "c", 0.4)], scores.schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "scores"))
+    tops = streams.running_top(streams.read_stream(spark, str(tmp_path / "scores"), per_batch=1))
+    q = tops.writeStream.format("memory").queryName("tops").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    found = [tuple(r) for r in spark.table("tops").collect()]
+    assert max(t for k, t in found if k == "t") == 0.9 and max(t for k, t in found if k == "u") == 0.4
+
+
+def test_focus_kept_up_to_date(spark, tmp_path):
+    chain = [(f"c{k}", f"c{k + 1}", "r") for k in range(8)]
+    relations = spark.createDataFrame(chain, "src string, dst string, rel string")
+    small = spark.createDataFrame([("t", "x", "alpha"), ("t", "y", "gamma")], "task string, small_id string, label string")
+    labels = {f"c{k}": w for k, w in enumerate(["alpha", "gamma", "other", "alpha", "alphas", "none", "gamma", "alpha", "gamma"])}
+    keeper = streams.FocusKeeper(spark, str(tmp_path), small, relations)
+    batches = [["c0", "c1", "c2"], ["c6", "c7", "c8", "c5"], ["c3", "c4", "c1"]]
+    for n, ids in enumerate(batches):
+        rows = [(i, "gamma" if i == "c2" else labels[i]) for i in ids]
+        keeper.take(spark.createDataFrame(rows, "big_id string, label string"), n)
+    keeper.take(spark.createDataFrame([("c2", "other")], "big_id string, label string"), 3)  # its score goes
+    again = streams.FocusKeeper(spark, str(tmp_path), small, relations)  # as after a restart
+    again.take(spark.createDataFrame([("c0", "none")], "big_id string, label string"), 3)
+    assert again.version() == 3
+    every = spark.createDataFrame(list(labels.items()), "big_id string, label string")
+    scores = streams.stream_candidates(every, small, 0.8, 0.0)
+    want = {(r.concept_id): (r.s, r.phi) for r in M.I.relevance(scores, M.I.total_influence(M.I.influences(scores, M.G.neighbourhood(M.G.undirected(relations), 2, scores.selectExpr("task", "concept_id as a"), scores.selectExpr("task", "concept_id as b"), ("task",)))), False).collect()}
+    got = {(r.concept_id): (r.s, r.phi) for r in again.relevance().collect()}
+    assert got == want and len(got) == 7
+
+
+def test_times_and_elapsed(spark, monkeypatch):
+    monkeypatch.setattr(W, "TASKS", [t for t in W.TASKS if t.name in ("wd_p_en", "wd_p_fr")])
+    rows = reports.report_times(spark, SF, ["wd"]).collect()
+    assert {r.task for r in rows} == {"wd_p_en", "wd_p_fr"}
+    for r in rows:
+        assert min(r.step1, r.step2, r.step3) > 0 and abs(r.total - r.step1 - r.step2 - r.step3) < 1e-9 and 0 < r.share < 1
+    pair = W.load_pair(spark, SF, "wd", W.TASKS)
+    took = reports.report_elapsed([pair], names=("lexical", "focused_one_pass"))
+    assert set(took) == {("wd", "lexical"), ("wd", "focused_one_pass")} and min(took.values()) > 0
+    best = reports.choose_settings(spark, SF, [M.Settings(), M.TUNED])
+    assert len(best) == 2 and best[0][1] >= best[1][1]
 
 
 def test_exchanged_labels_and_warehouse_tasks(spark):
