@@ -9,8 +9,9 @@ broadcast, and every fingerprint walks those of its shards along the edges withi
 radius; beyond it a tree is walked where it is built.
 
 Near-duplicate texts share a min-hash, and their shards cannot be cut by bits: these
-are dealt out in parts, one tree each, and one member of each group found goes into
-another round; an exact filter finds what remains.
+are dealt out in parts, one tree each, which meet each other up to a number of them; of
+larger shards one member of each group found goes into another round.  An exact
+filter finds what remains.
 """
 
 from __future__ import annotations
@@ -141,13 +142,14 @@ def prefix_of(shingles: np.ndarray, similarity: float, common: np.ndarray) -> np
     return (shingles[: prefix_length(len(shingles), similarity)] >> np.uint64(16)).astype(np.uint32).view(np.int32)
 
 
-def common_shingles(docs: DataFrame, size: int, text_col: str, sample: int = 4000, most: int = 50_000) -> list[int]:
-    """Shingles that a sample shows to be in many texts, at most ``most``.
+def common_shingles(docs: DataFrame, size: int, text_col: str, share: float = 1 / 16, least: int = 4000, most: int = 1_000_000) -> np.ndarray:
+    """Shingles that a sample shows to be in many texts, at most ``most`` (8 MB), in order.
 
-    They only order the shingles, and any order gives the same links: it decides how many pairs are looked at.
+    They only order the shingles, and any order gives the same links: it decides how many pairs are looked at.  The
+    sample grows with the texts, so that how many texts a shingle may be in without being seen does not.
     """
     total = docs.count()
-    seen = docs.select(F.col(text_col).alias("text")).sample(min(1.0, sample / max(total, 1)), 3)
+    seen = docs.select(F.col(text_col).alias("text")).sample(min(1.0, max(share, least / max(total, 1))), 3)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -156,10 +158,10 @@ def common_shingles(docs: DataFrame, size: int, text_col: str, sample: int = 400
                 yield pa.RecordBatch.from_arrays([pa.array(h)], ["h"])
 
     often = seen.mapInArrow(run, "h long").groupBy("h").count().where("count > 2").orderBy(F.desc("count"), "h").limit(most)
-    return [r.h for r in often.collect()]  # bounded by ``most``
+    return np.sort(often.select("h").toPandas()["h"].to_numpy().astype(np.uint64))  # bounded by ``most``
 
 
-def print_frame(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: str = "text", keys: int = 0, similarity: float | None = None, common: list[int] | None = None) -> DataFrame:
+def print_frame(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: str = "text", keys: int = 0, similarity: float | None = None, common: np.ndarray | None = None) -> DataFrame:
     """Fingerprint of every whole text: ``doc_id, print`` (signed 64 bits).
 
     ``keys``: also that many min-hashes of the shingles (``mins``).  ``similarity``: also
@@ -169,7 +171,7 @@ def print_frame(docs: DataFrame, size: int, id_col: str = "doc_id", text_col: st
     import xxhash
 
     whole_sets = similarity is not None
-    ranks = np.sort(np.array(common or [], np.uint64))
+    ranks = common if common is not None else np.zeros(0, np.uint64)
     schema = "doc_id long, print long" + ", mins array<long>" * bool(keys) + ", node long, size int, prefix array<int>" * whole_sets
     mix = np.random.default_rng(7).integers(0, 1 << 63, keys, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
@@ -354,7 +356,7 @@ def _branches(found: list[int]) -> list[tuple[int, int]]:
     return [(found[(k - 1) // 8], found[k]) for k in range(1, len(found))]
 
 
-def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool] | None = None, loads: Callable[[DataFrame], DataFrame] | None = None, part: int = 2048, across: bool = True, turn: int = 0) -> DataFrame:
+def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool] | None = None, loads: Callable[[DataFrame], DataFrame] | None = None, part: int = 2048, most_parts: int | None = None, turn: int = 0) -> DataFrame:
     """Links ``(a, b)`` that join all members within ``radius`` of each other in some shard.
 
     ``members``: ``shard, node, print``.  With ``alike`` a pair must also agree by its
@@ -363,7 +365,8 @@ def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np
     searched.  A tree's members that are joined already are not joined again,
     and the links of a group make a tree of eight branches, so links are as many
     as members and no node gets many of them.  A shard beyond ``part`` members is dealt out in
-    parts by a hash that ``turn`` changes; without ``across`` only members of the same part are compared.
+    parts by a hash that ``turn`` changes, and each part's tree goes to the others' members; with more than
+    ``most_parts`` of them, whose pairs would grow with their square, only members of the same part are compared.
     """
     carried = ["shingles"] if alike else []
     if alike:
@@ -379,11 +382,10 @@ def shard_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np
         kept = kept.join(loads(kept.select("node").distinct()).hint("merge"), "node")
     kept = kept.withColumn("parts", F.ceil(F.col("n") / part).cast("int"))
     kept = kept.withColumn("own", F.pmod(F.xxhash64("node", F.lit(turn)), F.col("parts")).cast("int"))
-    if not across:
-        return _search(kept.select("shard", F.col("own").alias("tree"), F.col("own").alias("searchers"), F.lit(0).alias("role"), "node", "print", *carried), radius, alike)
+    few = F.lit(True) if most_parts is None else F.col("parts") <= most_parts
     # a tree goes to its own part and to every later one, whose members search it
-    as_tree = kept.withColumn("to", F.explode(F.sequence(F.col("own"), F.col("parts") - 1))).select("shard", F.col("own").alias("tree"), F.col("to").alias("searchers"), F.lit(0).alias("role"), "node", "print", *carried)
-    as_searcher = kept.where("own > 0").withColumn("tree", F.explode(F.sequence(F.lit(0), F.col("own") - 1))).select("shard", "tree", F.col("own").alias("searchers"), F.lit(1).alias("role"), "node", "print", *carried)
+    as_tree = kept.withColumn("to", F.explode(F.sequence(F.col("own"), F.when(few, F.col("parts") - 1).otherwise(F.col("own"))))).select("shard", F.col("own").alias("tree"), F.col("to").alias("searchers"), F.lit(0).alias("role"), "node", "print", *carried)
+    as_searcher = kept.where((F.col("own") > 0) & few).withColumn("tree", F.explode(F.sequence(F.lit(0), F.col("own") - 1))).select("shard", "tree", F.col("own").alias("searchers"), F.lit(1).alias("role"), "node", "print", *carried)
     return _search(as_tree.unionByName(as_searcher), radius, alike)
 
 
@@ -442,24 +444,29 @@ def _search(cells: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarr
 def prefix_pairs(nodes: DataFrame, similarity: float) -> DataFrame:
     """Pairs ``(a, b)`` of different components that may be alike by ``similarity``; none that is gets lost.
 
-    ``nodes``: ``node, component, size, prefix``.  Of two sets that are so alike let A's
-    prefix end first: what they share up to there is in both prefixes, and A has
-    only ``size - prefix`` further members, so the count of common prefix members
-    has a lower bound, which unlike texts with a few common passages do not reach.
+    ``nodes``: ``node, component, size, prefix``.  Two sets that are so alike have their first common member, in the
+    order of all, in both prefixes.  What they share is no more than what either has from there on, so that member's
+    places tell whether they can share enough; a pair is made only at members where they can.  Texts with common
+    passages behind their own words, however many, thus make no pairs.
     """
-    rows = nodes.select(F.explode("prefix").alias("token"), "node", "component", "size").repartition("token").sortWithinPartitions("token", "node")
+    rows = nodes.select(F.posexplode("prefix").alias("at", "token"), "node", "component", "size").select("token", "node", "component", "size", (F.col("size") - F.col("at")).alias("rest"))
+    rows = rows.repartition("token").sortWithinPartitions("token", "node")
+    share = similarity / (1 + similarity)
 
-    def pairs(token: np.ndarray, node: np.ndarray, component: np.ndarray, size: np.ndarray) -> Iterator[pa.RecordBatch]:
+    def pairs(token: np.ndarray, node: np.ndarray, component: np.ndarray, size: np.ndarray, rest: np.ndarray) -> Iterator[pa.RecordBatch]:
         edges = np.flatnonzero(np.concatenate([[True], token[1:] != token[:-1], [True]]))
         starts, ends = edges[:-1], edges[1:]
         mixed = np.minimum.reduceat(component, starts) != np.maximum.reduceat(component, starts)
         found_a, found_b, held = [], [], 0
         for start, end in zip(starts[mixed].tolist(), ends[mixed].tolist()):
+            # of two the shorter one must share the larger part, so those that cannot are no first ends
             order = np.argsort(size[start:end], kind="stable") + start
-            n, sizes, comps = node[order], size[order], component[order]
+            n, sizes, comps, rests = node[order], size[order], component[order], rest[order]
             last = np.searchsorted(sizes, np.floor(sizes / similarity + 1e-9), "right")  # longer ones are too long
-            for k in range(len(n) - 1):
-                others = n[k + 1 : last[k]][comps[k + 1 : last[k]] != comps[k]]
+            for k in np.flatnonzero(rests >= np.ceil(2 * sizes * share - 1e-6)).tolist():
+                span = slice(k + 1, last[k])
+                fits = (comps[span] != comps[k]) & (np.minimum(rests[span], rests[k]) >= np.ceil((sizes[span] + sizes[k]) * share - 1e-6))
+                others = n[span][fits]
                 if len(others):
                     found_a.append(np.minimum(n[k], others))
                     found_b.append(np.maximum(n[k], others))
@@ -473,7 +480,7 @@ def prefix_pairs(nodes: DataFrame, similarity: float) -> DataFrame:
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kept = None
         for batch in batches:
-            columns = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(4)]
+            columns = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(5)]
             if kept is not None:
                 columns = [np.concatenate(c) for c in zip(kept, columns)]
             if not len(columns[0]):
@@ -485,12 +492,7 @@ def prefix_pairs(nodes: DataFrame, similarity: float) -> DataFrame:
         if kept is not None:
             yield from pairs(*kept)
 
-    counted = materialise(rows.mapInArrow(run, "a long, b long").groupBy("a", "b").agg(F.count("*").alias("shared")), "pairs")
-    size = nodes.select("node", "size", F.size("prefix").alias("start"))
-    for end in ("a", "b"):
-        counted = counted.join(size.select(F.col("node").alias(end), F.col("size").alias(f"size_{end}"), F.col("start").alias(f"start_{end}")), end)
-    needed = F.ceil((F.col("size_a") + F.col("size_b")) * (similarity / (1 + similarity)) - 1e-6)
-    return counted.where(F.col("shared") + F.greatest(F.col("size_a") - F.col("start_a"), F.col("size_b") - F.col("start_b")) >= needed).select("a", "b")
+    return rows.mapInArrow(run, "a long, b long").distinct()
 
 
 def exact_links(pairs: DataFrame, loads: Callable[[DataFrame], DataFrame], similarity: float) -> DataFrame:
@@ -533,7 +535,7 @@ def fingerprint_components(prints: DataFrame, radius: int = 2, blocks: int = 4,
     return prints.join(materialise(table, "components"), "print")
 
 
-def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 20, keys: int = 6, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8, radius: int = 20, keys: int = 6, id_col: str = "doc_id", text_col: str = "text", part: int = 1024) -> DataFrame:
     """``doc_id, group_id`` where texts of ``similarity`` or more on shingles are one group.
 
     Most links are found where texts share one of ``keys`` min-hashes and BK-trees
@@ -556,7 +558,7 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.
     def alike(a: np.ndarray, b: np.ndarray) -> bool:
         return jaccard_reaches(a, b, similarity)
 
-    quick, labels = quick_links(members, radius, alike, loads)
+    quick, labels = quick_links(members, radius, alike, loads, part)
     placed = materialise(nodes.join(labels, "node", "left").select("node", F.coalesce("component", "node").alias("component"), "size", "prefix"), "placed")
     rest = materialise(exact_links(prefix_pairs(placed, similarity), loads, similarity), "links")
     labels = connected_components(quick.unionByName(rest))
@@ -571,17 +573,18 @@ def near_duplicate_groups(docs: DataFrame, size: int = 5, similarity: float = 0.
     return out
 
 
-def quick_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool], loads: Callable[[DataFrame], DataFrame], part: int = 1024) -> tuple[DataFrame, DataFrame]:
+def quick_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np.ndarray], bool], loads: Callable[[DataFrame], DataFrame], part: int = 1024, most_parts: int = 8) -> tuple[DataFrame, DataFrame]:
     """Links between many of the members that are alike, and the components they make.
 
-    A shard beyond ``part`` members is dealt out in parts that are searched on their
-    own.  One member of each component then stays for it, and they are dealt out anew while that
-    leaves fewer by half: large groups of near copies come together in work that
-    grows with their size, and what is missed is left to an exact step.
+    A shard beyond ``part`` members is dealt out in parts, which meet each other up to
+    ``most_parts`` of them.  Beyond that they are searched on their own; one member of
+    each component then stays for it, and these are dealt out anew while that leaves fewer by a tenth.
+    So large groups of near copies come together in work that grows with their size; what
+    is missed is left to an exact step.
     """
-    links = materialise(shard_links(members, radius, alike, loads, part, across=False), "links")
+    links = materialise(shard_links(members, radius, alike, loads, part, most_parts), "links")
     labels, turn = connected_components(links), 0
-    hot = members.groupBy("shard").agg(F.count("*").alias("n")).where(F.col("n") > part).select("shard")
+    hot = members.groupBy("shard").agg(F.count("*").alias("n")).where(F.col("n") > part * most_parts).select("shard")
     rest = materialise(members.join(hot.hint("merge"), "shard", "left_semi"), "hot")
     before = rest.count()
     while before:
@@ -589,10 +592,10 @@ def quick_links(members: DataFrame, radius: int, alike: Callable[[np.ndarray, np
         rest = rest.join(labels.hint("merge"), "node", "left").groupBy("shard", F.coalesce("component", "node").alias("component")).agg(F.min(F.struct("node", "print")).alias("one"))
         rest = materialise(rest.select("shard", "one.node", "one.print"), "hot")
         now = rest.count()
-        if now * 2 > before:
+        if now * 10 > before * 9:
             break
         before = now
-        links = links.unionByName(materialise(shard_links(rest, radius, alike, loads, part, across=False, turn=turn), "links"))
+        links = links.unionByName(materialise(shard_links(rest, radius, alike, loads, part, most_parts, turn), "links"))
         labels = connected_components(links)
     return links, labels
 

@@ -112,8 +112,9 @@ def test_hot_shard_of_near_copies(spark):
     texts = {k: " ".join(words[:30] + [f"x{k}"] + words[30:]) for k in range(3000)}
     texts |= {k: " ".join([f"y{k}-{j}" for j in range(20)] + words[:12]) for k in range(3000, 3300)}
     docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(8)
-    got = {r.doc_id: r.group_id for r in near_duplicate_groups(docs).collect()}
-    assert got == {k: 0 if k < 3000 else k for k in texts}
+    for part in (1024, 100):  # parts that meet each other, and more than may
+        got = {r.doc_id: r.group_id for r in near_duplicate_groups(docs, part=part).collect()}
+        assert got == {k: 0 if k < 3000 else k for k in texts}
 
 
 def test_columns_with_clashing_names_stay(spark):
