@@ -492,7 +492,15 @@ def prefix_pairs(nodes: DataFrame, similarity: float) -> DataFrame:
         if kept is not None:
             yield from pairs(*kept)
 
-    return rows.mapInArrow(run, "a long, b long").distinct()
+    found = materialise(rows.mapInArrow(run, "a long, b long").distinct(), "met")
+    # beyond the prefix that ends first a set has size - prefix members; hashes that two members of a prefix share count as both
+    twice = F.size("prefix") - F.size(F.array_distinct("prefix"))
+    ends = nodes.select("node", "size", "prefix", (F.col("size") - F.size("prefix")).alias("beyond"), twice.alias("twice"))
+    for end in ("a", "b"):
+        found = found.join(ends.select(*[F.col(c).alias(end if c == "node" else f"{c}_{end}") for c in ends.columns]), end)
+    common = F.size(F.array_intersect("prefix_a", "prefix_b")) + F.least("twice_a", "twice_b")
+    needed = F.ceil((F.col("size_a") + F.col("size_b")) * share - 1e-6)
+    return found.where(common + F.greatest("beyond_a", "beyond_b") >= needed).select("a", "b")
 
 
 def exact_links(pairs: DataFrame, loads: Callable[[DataFrame], DataFrame], similarity: float) -> DataFrame:
