@@ -30,6 +30,8 @@ PIECES = "doc_id long, piece int, start long, length long, ids binary"
 SWEPT = "kind string, uid long, seq long, size int, at int, part int, rank long"
 #: Rows a sweep's task is meant to take; the driver gets a few figures of each such part of the input.
 PER_TASK = 100_000
+#: Texts that a Python worker holds as strings at once.
+AT_ONCE = 256
 
 
 def cut_pieces(docs: DataFrame, tokenizer_path: str, ranks_path: str, length: int = 1024, end_id: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -45,15 +47,15 @@ def cut_pieces(docs: DataFrame, tokenizer_path: str, ranks_path: str, length: in
         encode = shared(RankEncoder, tokenizer_path, ranks_path).encode
         tail = np.asarray([end_id], "<u4")
         out, held = [], 0
-        for batch in batches:
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+        for part in (batch.slice(k, AT_ONCE) for batch in batches for k in range(0, batch.num_rows, AT_ONCE)):
+            for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
                 ids = np.concatenate([encode(text), tail])
                 start, end = 0, len(ids) % length or length
                 for piece in range(-(-len(ids) // length)):
                     out.append((doc_id, piece, start, end - start, ids[start:end].tobytes()))
                     start, end = end, end + length
                 held += 4 * len(ids)
-                if held > 1 << 23 or len(out) > 8192:
+                if held > 1 << 21 or len(out) > 8192:
                     yield _batch(out, PIECES)
                     out, held = [], 0
         if out:

@@ -9,7 +9,7 @@ import pytest
 from focusmatch.llm import packing
 from focusmatch.llm.q_packing import op1_best_fit_packing, pack_documents
 from focusmatch.llm.q_token_files import tokenizer_file
-from focusmatch.llm.tokens import load
+from focusmatch.llm.tokens import RankEncoder, load
 
 
 def best_fit_decreasing(sizes, length=1024):
@@ -106,3 +106,14 @@ def test_nulls_repeats_and_empty_table(spark):
     check_layout(got)
     assert sum(r.length for r in got if r.doc_id != 3) == 5
     assert pack_documents(docs.limit(0)).collect() == []
+
+
+def test_encoder_loads_the_library_for_odd_texts_alone():
+    paths = tokenizer_file("byte_bpe_50k.json"), tokenizer_file("byte_bpe_50k.tiktoken")
+    e, library = RankEncoder(*paths), load(paths[0])
+    plain = ["It's 7 words,\nnot  8.", "déjà-vu ", "x" * 2000, " " * 499 + "a", "\t\r\n", "a " * 900 + "y" * 1999]
+    odd = ["x" * 2001, "a " * 900 + "é" * 3000 + " b", " " * 501 + "a", "你好 a", "a\x1cb", "<|endoftext|>", "\n" * 600]
+    for texts in (plain, odd):
+        for text in texts:
+            assert e.encode(text).tolist() == library.encode(text, add_special_tokens=False).ids
+        assert (e._tokenizer is None) == (texts is plain)
