@@ -221,3 +221,9 @@ def test_large_side_is_not_shuffled_in_step_one(spark):
 
 def test_written_tables_go_to_the_shared_folder(spark):
     assert fresh_path(spark, "x").startswith(("file:", "hdfs:", "/"))
+
+
+def test_gauss_curve_reads_a_table(spark):
+    from focusmatch.queries import QUERIES
+
+    assert any("lineitem" in f for f in QUERIES["gauss_curve"](spark, "/root/testdata/sf0.001").inputFiles())
