@@ -389,3 +389,21 @@ def test_distance_has_no_cap_unless_given(spark):
     edges = spark.createDataFrame(chain + [(b, a) for a, b in chain], "a string, b string")
     assert G.distance(edges, "c00", "c22") == 22
     assert G.distance(edges, "c00", "c03", 2) is None
+
+
+@pytest.mark.parametrize("lang_policy", ["any", "same"])
+def test_best_pairs_without_all_pairs(spark, monkeypatch, lang_policy):
+    from focusmatch.model import Ontology
+    from focusmatch.operators import matchers, pairs, selection
+
+    texts = [None, "", "a", "supplier#0001", "supplier#0002", "supplier#0012", "supplier001", "customer#0001", "house", "houses", "hose", "x" * 30, "x" * 27 + "yzw"]
+    langs = ["en", "de", None]
+    big = spark.createDataFrame([(f"b{i}:{k}", t, langs[(i + k) % 3]) for i, t in enumerate(texts) for k in range(2)], "concept_id string, label string, lang string")
+    rows = [(f"t{i % 2}", f"s{i % 11}", t, langs[i % 3]) for i, t in enumerate(texts + ["suplier#0001", "housse", "x" * 29, "none at all"])]
+    small = matchers.Small(spark.createDataFrame(rows, "task string, small_id string, label string, lang string"), None)
+    p = matchers.Settings(lang_policy=lang_policy)
+    o = Ontology(big, None, "big")
+    plain = sorted(map(tuple, selection.select_matches(matchers.lexical_pairs(small, o, p), "best").select("task", "small_id", "big_id", "score", "rank").collect()))
+    monkeypatch.setattr(pairs, "pair_similarity", None)
+    got = matchers.lexical_match(small, o, p)
+    assert sorted(map(tuple, got.select("task", "small_id", "big_id", "score", "rank").collect())) == plain and len(plain) > 5
