@@ -407,3 +407,19 @@ def test_best_pairs_without_all_pairs(spark, monkeypatch, lang_policy):
     monkeypatch.setattr(pairs, "pair_similarity", None)
     got = matchers.lexical_match(small, o, p)
     assert sorted(map(tuple, got.select("task", "small_id", "big_id", "score", "rank").collect())) == plain and len(plain) > 5
+
+
+def test_neighbourhood_of_shared_sources_is_sought_once(spark, monkeypatch):
+    from focusmatch.operators import graph
+
+    rnd = random.Random(5)
+    one = {(f"n{rnd.randint(0, 30)}", f"n{rnd.randint(0, 30)}") for _ in range(40)}
+    edges = spark.createDataFrame(sorted({(a, b) for a, b in one if a != b} | {(b, a) for a, b in one if a != b}), "a string, b string")
+    sources = spark.createDataFrame([(t, f"n{k}") for t in "xyz" for k in range(12) if rnd.random() < 0.9], "task string, a string")
+    targets = spark.createDataFrame([(t, f"n{k}") for t in "xyz" for k in range(31) if rnd.random() < 0.5], "task string, b string")
+    cut, plain = [], graph.materialise
+    monkeypatch.setattr(graph, "materialise", lambda df, name: (cut.append(df.columns), plain(df, name))[1])
+    got = sorted(map(tuple, graph.neighbourhood(edges, 2, sources, targets, ("task",)).collect()))
+    assert all("task" not in c for c in cut)  # every hop is stored once, not once a task
+    monkeypatch.setattr(graph, "SHARED", 1000)
+    assert got == sorted(map(tuple, graph.neighbourhood(edges, 2, sources, targets, ("task",)).collect())) and len(got) > 50
