@@ -188,10 +188,10 @@ def train(docs: DataFrame, labels: DataFrame, most: int = 1500, passages: int =
     return fit(*training_bags(docs.select(F.col("doc_id").cast("long"), "text"), labels.select(F.col("doc_id").cast("long"), "quality"), most, passages))
 
 
-def score_documents(docs: DataFrame, model: AttentionModel, text_col: str = "text") -> DataFrame:
+def score_documents(docs: DataFrame, model: AttentionModel, text_col: str = "text", at_once: int = 256) -> DataFrame:
     """Add ``score`` to every row, from its whole text (null: empty).
 
-    A very long text is encoded a piece at a time; only attention sums are held.
+    A worker takes ``at_once`` texts together, some 100 times their bytes.  A very long text is encoded a piece at a time; only attention sums are held.
     A column of the name is replaced.
     """
     kept = docs.drop("score")
@@ -202,8 +202,8 @@ def score_documents(docs: DataFrame, model: AttentionModel, text_col: str = "tex
         own = AttentionModel(*weights)
         for whole in batches:
             at = whole.schema.get_field_index(text_col)
-            for low in range(0, whole.num_rows, 256):
-                batch = whole.slice(low, 256)
+            for low in range(0, whole.num_rows, at_once):
+                batch = whole.slice(low, at_once)
                 texts = [t or b"" for t in batch.column(at).cast(pa.binary()).to_pylist()]
                 scores, some, held = np.zeros(len(texts)), [], 0
                 for k, text in enumerate(texts):

@@ -1,6 +1,8 @@
 import re
 from collections import Counter
 
+import pyarrow as pa
+
 import corpus_pipeline as P
 from focusmatch.llm.secrets import base_spans
 from focusmatch.llm.shingles import shingle_hashes
@@ -70,3 +72,20 @@ def test_odd_rows_pass_through(spark):
             assert (len(got) > 0) == (frame is docs), name
     assert len(P.near_duplicates(spark, docs, SF).collect()) == 3
     assert "token=<" not in "".join(r.text or "" for r in P.secrets(spark, docs, SF).collect())
+
+
+def test_workers_get_short_batches_of_long_texts(spark):
+    def sizes(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_pydict({"n": [b.num_rows], "size": [b.nbytes]})
+
+    spark.conf.unset(P.BATCH_KEY)
+    docs = spark.range(0, 2000, 1, 1).selectExpr("id as doc_id", "repeat('some words ', 1000) as text", "'en' as lang", "'s' as source", "11000L as n_chars")
+    found = P.secrets(spark, docs, SF)
+    got = docs.mapInArrow(sizes, "n long, size long").collect()
+    assert sum(r.n for r in got) == found.count() == 2000
+    assert max(r.size for r in got) < 5 << 20  # 22 MB in one batch by Spark's own limit
+    spark.conf.set(P.BATCH_KEY, "1m")
+    P.secrets(spark, docs.limit(1), SF)
+    assert spark.conf.get(P.BATCH_KEY) == "1m"  # the session's own stays
+    spark.conf.unset(P.BATCH_KEY)
