@@ -423,3 +423,22 @@ def test_neighbourhood_of_shared_sources_is_sought_once(spark, monkeypatch):
     assert all("task" not in c for c in cut)  # every hop is stored once, not once a task
     monkeypatch.setattr(graph, "SHARED", 1000)
     assert got == sorted(map(tuple, graph.neighbourhood(edges, 2, sources, targets, ("task",)).collect())) and len(got) > 50
+
+
+def test_few_relations_send_in_one_exchange_what_many_send(spark, monkeypatch):
+    from focusmatch.operators import flooding as P
+
+    small = spark.createDataFrame([(t, f"a{i}", f"a{(i * k + 1) % 7}", r) for t in ("x", "y") for i in range(6) for k, r in ((2, "n"), (3, "p"))], "task string, src string, dst string, rel string")
+    big = spark.createDataFrame([(f"b{i}", f"b{(i * k + 3) % 23}", r) for i in range(20) for k, r in ((2, "n"), (5, "p"), (7, "q"))], "src string, dst string, rel string")
+    base = spark.createDataFrame([(t, f"a{i}", f"b{(i * 5 + k) % 25}", 0.5 + k / 10) for t in ("x", "y", "z") for i in range(7) for k in range(3)], "task string, small_id string, big_id string, s double")
+
+    def run(**how):
+        rows = P.flood(small, big, base, 3, layout="factored", **how).collect()
+        return {(r.task, r.small_id, r.big_id): round(r.s, 9) for r in rows}
+
+    ways = [{}, {"restart": "mixed"}, {"normalise": "none"}, {"senders": base.where("s > 0.6")}]
+    few = [run(**w) for w in ways]
+    plan = P._messages_beside(small, big)(base, base)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 1  # of scores before they spread
+    monkeypatch.setattr(P, "FEW_RELATIONS", -1)
+    assert [run(**w) for w in ways] == few and len(few[0]) > 100
