@@ -191,7 +191,7 @@ def train(docs: DataFrame, labels: DataFrame, most: int = 1500, passages: int =
 def score_documents(docs: DataFrame, model: AttentionModel, text_col: str = "text", at_once: int = 256) -> DataFrame:
     """Add ``score`` to every row, from its whole text (null: empty).
 
-    A worker takes ``at_once`` texts together, some 100 times their bytes.  A very long text is encoded a piece at a time; only attention sums are held.
+    A worker takes ``at_once`` texts together; their features take many times their bytes.  A very long text is encoded a piece at a time; only attention sums are held.
     A column of the name is replaced.
     """
     kept = docs.drop("score")
