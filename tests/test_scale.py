@@ -90,3 +90,16 @@ def test_warehouse_match_by_the_ways_of_large_tables(spark, monkeypatch):
     monkeypatch.setattr(P, "BY_ROWS", 0)
     Q.forget()
     assert same(Q.QUERIES["match_focused_flood_wh"](spark, SF), Q.ORACLES["match_focused_flood_wh"], SF) > 0
+
+
+def test_full_propagation_gives_out_few_scores(spark, monkeypatch):
+    base = spark.createDataFrame(BASE, "task string, small_id string, big_id string, s double")
+    small = M.Small(None, spark.createDataFrame(SMALL, "task string, src string, dst string, rel string"))
+    big = M.Ontology(None, spark.createDataFrame(BIG, "src string, dst string, rel string"), "big")
+    monkeypatch.setattr(M, "starting_pairs", lambda *_: base)
+    plain = P.flood(small.relations, big.relations, base, 3, layout="factored")
+    seen, select = [], M.select_matches
+    monkeypatch.setattr(M, "select_matches", lambda scores, *how: (seen.append(scores), select(scores, *how))[1])
+    got = M.full_flood_match(small, big)
+    assert sorted(map(tuple, got.select("task", "small_id", "big_id", "score").collect())) == sorted(map(tuple, select(plain, "best").select("task", "small_id", "big_id", "score").collect()))
+    assert seen[0].count() < plain.count() / 4
